@@ -5,13 +5,38 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from redundancy_lens.llm import line_dedup
+from redundancy_lens.llm import byte_bpe, line_dedup
 from redundancy_lens.llm.shared import documents
 
 
+#: Folder-independent names of the public vocabulary files; the operators take paths.
+RANK_FILE = "byte_bpe_multi_50k.tiktoken"
+
+
+def vocabulary(name: str) -> str:
+    from redundancy_lens import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from redundancy_lens import _tokenizer_assets
+
+    out = byte_bpe.encode_documents(documents(spark, sf_dir), vocabulary(RANK_FILE), _tokenizer_assets.PATTERN)
+    return out.select(
+        F.col("id").alias("doc_id"),
+        (F.octet_length("ids") / 4).cast("long").alias("n_tokens"),
+        F.sha2("ids", 256).alias("ids_sha256"),
+        F.sha2("decoded", 256).alias("decoded_sha256"),
+    )
+
+
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = line_dedup.dedup_lines(documents(spark, sf_dir).select("doc_id", "text"))
     return out.select("row.doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
 
 
-QUERIES = {"op6_line_dedup": op6_line_dedup}
+QUERIES = {
+    "op3_byte_bpe": op3_byte_bpe,
+    "op6_line_dedup": op6_line_dedup,
+}
