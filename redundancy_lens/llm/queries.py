@@ -5,12 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from redundancy_lens.llm import byte_bpe, line_dedup
+from redundancy_lens.llm import byte_bpe, line_dedup, packing, token_files
 from redundancy_lens.llm.shared import documents
 
 
 #: Folder-independent names of the public vocabulary files; the operators take paths.
 RANK_FILE = "byte_bpe_multi_50k.tiktoken"
+FILE_VOCABULARY = "byte_bpe_50k.json"
+PACK_VOCABULARY = "word_bpe_49k.json"
+END_ID = 2
 
 
 def vocabulary(name: str) -> str:
@@ -36,7 +39,23 @@ def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("row.doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = token_files.tokens_on_disk(spark, documents(spark, sf_dir), vocabulary(FILE_VOCABULARY), END_ID)
+    return out.select(F.col("id").alias("doc_id"), "start", "n_tokens", F.crc32("ids").alias("ids_crc32"))
+
+
+def packed(docs: DataFrame) -> DataFrame:
+    out = packing.pack_documents(docs, vocabulary(PACK_VOCABULARY), END_ID)
+    return out.select(F.col("id").alias("doc_id"), "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
+
+
+def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packed(documents(spark, sf_dir))
+
+
 QUERIES = {
     "op3_byte_bpe": op3_byte_bpe,
     "op6_line_dedup": op6_line_dedup,
+    "op7_token_files": op7_token_files,
+    "op8_packing": op8_packing,
 }
