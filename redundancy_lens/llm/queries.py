@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from redundancy_lens.llm import byte_bpe, line_dedup, packing, token_files
+from redundancy_lens.llm import byte_bpe, line_dedup, packing, pii, secrets, token_files
 from redundancy_lens.llm.shared import documents
 
 
@@ -53,9 +53,23 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packed(documents(spark, sf_dir))
 
 
+def _spelled(out: DataFrame, kinds: tuple[str, ...]) -> DataFrame:
+    return out.select(F.col("id").alias("doc_id"), *(f"n_{k}" for k in kinds), F.sha2("base", 256).alias("base_sha256"), "spans")
+
+
+def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _spelled(pii.scan_personal(documents(spark, sf_dir)), pii.KINDS)
+
+
+def op10_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _spelled(secrets.scan_secrets(documents(spark, sf_dir)), secrets.KINDS)
+
+
 QUERIES = {
+    "op2_personal_data": op2_personal_data,
     "op3_byte_bpe": op3_byte_bpe,
     "op6_line_dedup": op6_line_dedup,
     "op7_token_files": op7_token_files,
     "op8_packing": op8_packing,
+    "op10_secrets": op10_secrets,
 }
