@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from redundancy_lens.llm import byte_bpe, line_dedup, packing, pii, secrets, token_files
+from redundancy_lens.llm import byte_bpe, line_dedup, packing, passages, pii, secrets, token_files
 from redundancy_lens.llm.shared import documents
 
 
@@ -57,6 +57,11 @@ def _spelled(out: DataFrame, kinds: tuple[str, ...]) -> DataFrame:
     return out.select(F.col("id").alias("doc_id"), *(f"n_{k}" for k in kinds), F.sha2("base", 256).alias("base_sha256"), "spans")
 
 
+def op1_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = passages.remove_passages(documents(spark, sf_dir))
+    return out.select(F.col("id").alias("doc_id"), "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _spelled(pii.scan_personal(documents(spark, sf_dir)), pii.KINDS)
 
@@ -66,6 +71,7 @@ def op10_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_passages": op1_passages,
     "op2_personal_data": op2_personal_data,
     "op3_byte_bpe": op3_byte_bpe,
     "op6_line_dedup": op6_line_dedup,
