@@ -15,7 +15,7 @@ from redundancy_lens.llm.byte_bpe import SPACE, coarse_pattern
 from redundancy_lens.llm.shared import os  # noqa: F401  the thread settings must precede the library
 
 #: Pieces in a generation, and the longest piece that is remembered.
-MEMO, LONGEST = 350_000, 64
+MEMO, LONGEST = 600_000, 64
 
 
 class PieceEncoder:
@@ -29,10 +29,38 @@ class PieceEncoder:
         with open(path, encoding="utf-8") as f:
             blanks_go = json.load(f)["pre_tokenizer"]["type"] == "Sequence"
         self.cut = re.compile(f"[^{SPACE}]+") if blanks_go else coarse_pattern()
+        self.mark = "\ue000" if blanks_go else "\n"
+        self.glue = f" {self.mark} " if blanks_go else self.mark
+        self.mark_ids = self.library.encode(self.mark, add_special_tokens=False).ids
         self.dtype = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
         self.new: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
 
+    def _each(self, pieces: list[str]) -> list[bytes]:
+        return [np.array(x.ids, dtype=self.dtype).tobytes() for x in self.library.encode_batch_fast(pieces, add_special_tokens=False)]
+
+    def _glued(self, pieces: list[str]) -> list[bytes]:
+        """One call for many pieces with a mark between them that the splitter always sets apart; each on its own if the marks don't add up."""
+        ids = np.array(self.library.encode_batch_fast([self.glue.join(pieces)], add_special_tokens=False)[0].ids, dtype=self.dtype)
+        size = len(self.mark_ids)
+        hit = np.ones(max(0, len(ids) - size + 1), dtype=bool)
+        for i, x in enumerate(self.mark_ids):
+            hit &= ids[i : i + len(hit)] == x
+        at = np.flatnonzero(hit)
+        if len(at) != len(pieces) - 1:
+            return self._each(pieces)
+        raw, width = ids.tobytes(), self.dtype.itemsize
+        starts, ends = [0, *((at + size) * width).tolist()], [*(at * width).tolist(), len(raw)]
+        return [raw[a:b] for a, b in zip(starts, ends, strict=True)]
+
+    def _coded(self, pieces: list[str]):
+        plain = [p for p in pieces if self.mark not in p and not p.isspace()]
+        rest = [p for p in pieces if self.mark in p or p.isspace()]
+        for lo in range(0, len(plain), 512):
+            yield from zip(plain[lo : lo + 512], self._glued(plain[lo : lo + 512]), strict=True)
+        for lo in range(0, len(rest), 4096):
+            yield from zip(rest[lo : lo + 4096], self._each(rest[lo : lo + 4096]), strict=True)
+
     def encode_many(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian integers of ``dtype``."""
         pieces = [self.cut.findall(t) for t in texts]
@@ -46,11 +74,7 @@ class PieceEncoder:
                 todo.append(piece)
             else:
                 new[piece] = ids
-        dtype = self.dtype
-        for lo in range(0, len(todo), 4096):
-            part = todo[lo : lo + 4096]
-            for piece, coded in zip(part, self.library.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                new[piece] = np.array(coded.ids, dtype=dtype).tobytes()
+        new.update(self._coded(todo))
         out = [b"".join(map(new.__getitem__, p)) for p in pieces]
         for piece in todo:
             if len(piece) > LONGEST:
