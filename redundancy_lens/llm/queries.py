@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from redundancy_lens.llm import byte_bpe, line_dedup, packing, passages, pii, secrets, token_files
+from redundancy_lens.llm import byte_bpe, interleave, line_dedup, near_dups, packing, passages, pii, quality, secrets, token_files
 from redundancy_lens.llm.shared import documents
 
 
@@ -34,6 +34,16 @@ def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op4_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = interleave.documents_as_media(documents(spark, sf_dir))
+    return out.select(F.col("id").alias("doc_id"), "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "pos", "caption")
+
+
+def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = quality.judge_documents(documents(spark, sf_dir))
+    return out.select(F.col("id").alias("doc_id"), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = line_dedup.dedup_lines(documents(spark, sf_dir).select("doc_id", "text"))
     return out.select("row.doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
@@ -70,12 +80,20 @@ def op10_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _spelled(secrets.scan_secrets(documents(spark, sf_dir)), secrets.KINDS)
 
 
+def op9_near_dups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = near_dups.near_duplicates(documents(spark, sf_dir))
+    return out.select(F.col("id").alias("doc_id"), "n_shingles", F.col("component").alias("component_id"), "kept")
+
+
 QUERIES = {
     "op1_passages": op1_passages,
     "op2_personal_data": op2_personal_data,
     "op3_byte_bpe": op3_byte_bpe,
+    "op4_media": op4_media,
+    "op5_quality": op5_quality,
     "op6_line_dedup": op6_line_dedup,
     "op7_token_files": op7_token_files,
     "op8_packing": op8_packing,
+    "op9_near_dups": op9_near_dups,
     "op10_secrets": op10_secrets,
 }
