@@ -8,8 +8,9 @@
    The chance to lose a pair at the threshold is below 2**-30 where nodes are small at the first level and
    below one in a thousand at the last.
 3. Candidate pairs are confirmed on the full sets of whole texts, first a forest of them, then, after the
-   components are known, those that still join two components.  Members of nodes that stay large to the last level are
-   compared across components, so no node is cut short.
+   components are known, those that still join two components.  A large node whose members are one component has no link
+   left to find and is not branched; members of nodes that stay large to the last level are compared across
+   components, so no node is cut short.
 4. Components are found by contraction: every vertex moves to its smallest neighbour, in tables.
 
 Defined results: a null, empty or blank text has no shingles and is a component of its own; a text of fewer words
@@ -38,7 +39,7 @@ SHINGLE, LEAST_PERCENT = 5, 75
 POSITIONS, ROOTS, LEVELS, SMALL_NODE = 64, 16, 6, 24
 
 #: Sketch positions that must agree: over five deviations below the mean of a pair at the threshold.
-LEAST_AGREEING = 28
+LEAST_AGREEING = 30
 
 #: Broadcast the wanted vertices up to this many rows (about 40 bytes each); beyond it, a shuffle join.
 BROADCAST_ROWS = 500_000
@@ -105,9 +106,9 @@ def features(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 def vertices(rows: DataFrame) -> DataFrame:
     """(k, digest, least, id, tie, sig): one row a distinct set. ``k`` is a 64-bit key, or the digest where 64 bits collide."""
     each = rows.where("n > 0").groupBy("digest").agg(
-        F.min("id").alias("least"), F.min(F.struct(F.col("id").isNull().alias("none"), "id", "tie")).alias("held"), F.first("sig").alias("sig")
+        F.min("id").alias("least"), F.min(F.struct(F.col("id").isNull().alias("none"), "id", "tie")).alias("held"), F.first("sig").alias("sig"), F.first("n").alias("n")
     )
-    named = materialise(each.select(F.xxhash64("digest").alias("k"), "digest", "least", "held.id", "held.tie", "sig"), "near-vertices")
+    named = materialise(each.select(F.xxhash64("digest").alias("k"), "digest", "least", "held.id", "held.tie", "sig", "n"), "near-vertices")
     n = named.agg(F.count(F.lit(1)).alias("a"), F.count_distinct("k").alias("b")).first()
     return named if n["a"] == n["b"] else named.withColumn("k", F.col("digest"))
 
@@ -117,38 +118,52 @@ def _child(parent, position, value):
 
 
 def _sized(rows: DataFrame, label: str) -> DataFrame:
-    """Rows of nodes with two members at least, with the node's size and one member of it."""
-    nodes = rows.groupBy("node").agg(F.count(F.lit(1)).alias("size"), F.min("k").alias("lead")).where("size > 1")
-    return materialise(rows.join(nodes, "node"), label)
+    """Rows of nodes with two members at least, with the node's size and its leads: members drawn by four orders, so that stars differ."""
+    if rows.schema["k"].dataType.simpleString() == "bigint":  # an order for each mask: the smallest key after flipping its bits
+        masks = words.seeded(4, 9).astype(np.int64).tolist()
+    else:
+        masks = []
+    draws = [F.min(F.col("k").bitwiseXOR(F.lit(m))).alias(f"d{i}") for i, m in enumerate(masks)] or [F.min("k").alias("d0")]
+    nodes = rows.groupBy("node").agg(F.count(F.lit(1)).alias("size"), *draws).where("size > 1")
+    choices = [F.col(f"d{i}").bitwiseXOR(F.lit(m)) for i, m in enumerate(masks)] or [F.col("d0")]
+    lead = F.element_at(F.array(*choices), (F.pmod("node", F.lit(len(choices))) + 1).cast("int"))
+    return materialise(rows.join(nodes.select("node", "size", lead.alias("lead")), "node"), label)
 
 
-def branch(vertex: DataFrame, small_node: int = SMALL_NODE, levels: int = LEVELS) -> tuple[DataFrame, DataFrame | None]:
-    """(candidate pairs a < b; rows of nodes still large at the last level, or None)."""
-    sig = vertex.select("k", "sig")
-    first = F.array(*(_child(F.lit(-1), F.lit(i), F.col("sig")[i]) for i in range(ROOTS)))
-    rows, pairs, large = sig.select("k", F.explode(first).alias("node")), [], None
-    for level in range(levels):
-        sized = _sized(rows, f"near-level{level}")
-        members = (
-            sized.where(F.col("size") <= small_node).groupBy("node").agg(F.sort_array(F.collect_set("k")).alias("m")).select("m").distinct()
-        )
-        pairs.append(members.select("m", F.explode("m").alias("a")).select("a", F.explode(F.filter("m", lambda x: x > F.col("a"))).alias("b")))
-        large = sized.where(F.col("size") > small_node)
-        pairs.append(large.where(F.col("k") > F.col("lead")).select(F.col("lead").alias("a"), F.col("k").alias("b")))
-        if large.isEmpty():
-            return reduce(DataFrame.union, pairs).distinct(), None
-        pick = lambda salt: F.lit(ROOTS).cast("long") + F.pmod(F.xxhash64("node", F.lit(salt)), F.lit(POSITIONS - ROOTS))
-        chosen = F.when(F.pmod(F.xxhash64("node", F.lit(0)), F.lit(3)) == 0, F.array(pick(1), pick(2))).otherwise(F.array(pick(1)))
-        if level + 1 < levels:
-            deeper = large.select("node", "k").join(sig, "k").select("k", "node", "sig", F.explode(F.array_distinct(chosen)).alias("c"))
-            rows = deeper.select("k", _child(F.col("node"), F.col("c"), F.get("sig", F.col("c").cast("int"))).alias("node"))
-    return reduce(DataFrame.union, pairs).distinct(), large.select("node", "k")
+def _candidates(sized: DataFrame, small_node: int) -> DataFrame:
+    """All pairs of the small nodes, and of the large ones the pairs with the lead."""
+    members = sized.where(F.col("size") <= small_node).groupBy("node").agg(F.sort_array(F.collect_set("k")).alias("m")).select("m").distinct()
+    close = members.select("m", F.explode("m").alias("a")).select("a", F.explode(F.filter("m", lambda x: x > F.col("a"))).alias("b"))
+    star = sized.where((F.col("size") > small_node) & (F.col("k") != F.col("lead"))).select(F.least("k", "lead").alias("a"), F.greatest("k", "lead").alias("b"))
+    return close.union(star).distinct()
+
+
+def first_nodes(vertex: DataFrame) -> DataFrame:
+    roots = F.array(*(_child(F.lit(-1), F.lit(i), F.col("sig")[i]) for i in range(ROOTS)))
+    return vertex.select("k", F.explode(roots).alias("node"))
+
+
+def children(large: DataFrame, vertex: DataFrame) -> DataFrame:
+    """The next level of nodes: one or two positions a node, chosen by its hash."""
+    pick = lambda salt: F.lit(ROOTS).cast("long") + F.pmod(F.xxhash64("node", F.lit(salt)), F.lit(POSITIONS - ROOTS))
+    chosen = F.when(F.pmod(F.xxhash64("node", F.lit(0)), F.lit(3)) == 0, F.array(pick(1), pick(2))).otherwise(F.array(pick(1)))
+    held = large.join(vertex.select("k", "sig"), "k").select("k", "node", "sig", F.explode(F.array_distinct(chosen)).alias("c"))
+    return held.select("k", _child(F.col("node"), F.col("c"), F.get("sig", F.col("c").cast("int"))).alias("node"))
+
+
+def mixed_nodes(large: DataFrame, labels: DataFrame | None) -> DataFrame:
+    """Rows of large nodes whose members do not all lie in one component: only those have links left to find."""
+    if labels is None:
+        return large.select("node", "k")
+    named = large.select("node", "k").join(labels, "k", "left").withColumn("label", F.coalesce("label", "k"))
+    mixed = named.groupBy("node").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("node")
+    return named.join(mixed, "node").select("node", "k")
 
 
 def alike(pairs: DataFrame, vertex: DataFrame, least: int = LEAST_AGREEING) -> DataFrame:
-    """Pairs whose sketches agree in enough positions."""
-    sig = vertex.select("k", "sig")
-    both = pairs.join(sig.select(F.col("k").alias("a"), F.col("sig").alias("sa")), "a").join(sig.select(F.col("k").alias("b"), F.col("sig").alias("sb")), "b")
+    """Pairs whose set sizes allow the threshold and whose sketches agree in enough positions."""
+    a, b = (vertex.select(F.col("k").alias(c), F.col("sig").alias(f"s{c}"), F.col("n").alias(f"n{c}")) for c in "ab")
+    both = pairs.join(a, "a").join(b, "b").where(F.least("na", "nb") * 100 >= F.greatest("na", "nb") * LEAST_PERCENT)
     agreeing = F.aggregate(F.zip_with("sa", "sb", lambda x, y: (x == y).cast("int")), F.lit(0), lambda s, x: s + x)
     return both.where(agreeing >= least).select("a", "b")
 
@@ -161,27 +176,31 @@ def wanted_texts(docs: DataFrame, vertex: DataFrame, pairs: DataFrame, id_col: s
     text = F.coalesce(F.col(text_col), F.lit(""))
     source = docs.select(F.col(id_col).alias("d_id"), F.xxhash64(text).alias("d_tie"), text.alias("text"))
     joined = source.join(F.broadcast(need) if few else need, F.col("d_id").eqNullSafe(F.col("id")) & (F.col("d_tie") == F.col("tie")))
-    return materialise(joined.select("k", "text"), "near-texts")
+    return materialise(joined.select("k", "text").dropDuplicates(["k"]), "near-texts")
+
+
+def _linked(x: np.ndarray, y: np.ndarray) -> bool:
+    low, high = sorted((len(x), len(y)))
+    if not low or 100 * low < LEAST_PERCENT * high:
+        return False
+    shared = len(np.intersect1d(x, y, assume_unique=True))
+    return 100 * shared >= LEAST_PERCENT * (low + high - shared)
 
 
 def _confirming(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        left = [x for part in shingle_sets(batch.column(2)) for x in part]
-        right = [x for part in shingle_sets(batch.column(3)) for x in part]
-        linked = []
-        for x, y in zip(left, right, strict=True):
-            low, high = sorted((len(x), len(y)))
-            shared = len(np.intersect1d(x, y, assume_unique=True)) if 100 * low >= LEAST_PERCENT * high and low else 0
-            linked.append(shared > 0 and 100 * shared >= LEAST_PERCENT * (low + high - shared))
-        mask = pa.array(linked, pa.bool_())
-        yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], names=["a", "b"])
+    """Sets are made for a few pairs at a time, whatever the size of the batch."""
+    for whole in batches:
+        for lo in range(0, len(whole), 64):
+            batch = whole.slice(lo, 64)
+            sides = [[x for part in shingle_sets(batch.column(c)) for x in part] for c in (2, 3)]
+            mask = pa.array([_linked(x, y) for x, y in zip(*sides, strict=True)], pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], names=["a", "b"])
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, label: str) -> DataFrame:
-    """Pairs whose full shingle sets reach the threshold. A vertex's text may be there twice where rows repeat; edges stay the same."""
+    """Pairs whose full shingle sets reach the threshold."""
     kind = pairs.schema["a"].dataType.simpleString()
-    one = texts.dropDuplicates(["k"])
-    both = pairs.join(one.select(F.col("k").alias("a"), F.col("text").alias("ta")), "a").join(one.select(F.col("k").alias("b"), F.col("text").alias("tb")), "b")
+    both = pairs.join(texts.select(F.col("k").alias("a"), F.col("text").alias("ta")), "a").join(texts.select(F.col("k").alias("b"), F.col("text").alias("tb")), "b")
     return materialise(both.select("a", "b", "ta", "tb").mapInArrow(_confirming, f"a {kind}, b {kind}"), label)
 
 
@@ -206,6 +225,11 @@ def components(edges: DataFrame) -> DataFrame | None:
     return materialise(label, "near-labels")
 
 
+def _forest(pairs: DataFrame) -> DataFrame:
+    """One pair for each vertex that has a smaller partner."""
+    return pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b")
+
+
 def _across(pairs: DataFrame, labels: DataFrame | None) -> DataFrame:
     """Pairs that do not yet lie in one component."""
     if labels is None:
@@ -229,15 +253,37 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """(id, tie, n_shingles, component, kept): one row for each input row; ``tie`` is the text's 64-bit fingerprint."""
     rows = materialise(features(docs, id_col, text_col), "near-features")
     vertex = vertices(rows)
-    found, large = branch(vertex, small_node, levels)
-    pairs = materialise(alike(found, vertex), "near-pairs")
-    texts = wanted_texts(docs, vertex, pairs, id_col, text_col)
-    forest = pairs.groupBy("b").agg(F.min("a").alias("a")).select("a", "b")
-    edges = confirmed(forest, texts, "near-forest")
-    labels = components(edges)
-    more = confirmed(_across(pairs, labels), texts, "near-across")
-    if not more.isEmpty():
-        edges = edges.union(more)
+    edges = labels = texts = None
+    found, large = [], None
+    nodes = first_nodes(vertex)
+    for level in range(levels):
+        sized = _sized(nodes, f"near-level{level}")
+        found.append(materialise(alike(_candidates(sized, small_node), vertex), f"near-pairs{level}"))
+        large = sized.where(F.col("size") > small_node)
+        if large.isEmpty():
+            large = None
+            break
+        if level == 0:  # the largest groups of copies are one component by their stars and need no branching
+            texts = wanted_texts(docs, vertex, found[0], id_col, text_col)
+            edges = confirmed(_forest(found[0]), texts, "near-forest")
+            edges = edges.union(confirmed(_across(found[0], components(edges)), texts, "near-across"))
+            labels = components(edges)
+        large = materialise(mixed_nodes(large, labels), f"near-mixed{level}")
+        if large.isEmpty():
+            large = None
+            break
+        nodes = children(large, vertex)
+    pairs = reduce(DataFrame.union, found).distinct()
+    if edges is None:
+        texts = wanted_texts(docs, vertex, pairs, id_col, text_col)
+        edges = confirmed(_forest(pairs), texts, "near-forest")
+        labels = components(edges)
+        pairs = materialise(_across(pairs, labels), "near-open")
+    else:
+        pairs = materialise(_across(reduce(DataFrame.union, found[1:]).distinct(), labels), "near-open") if found[1:] else None
+        texts = wanted_texts(docs, vertex, pairs, id_col, text_col) if pairs is not None else None
+    if pairs is not None and not pairs.isEmpty():
+        edges = edges.union(confirmed(pairs, texts, "near-more"))
         labels = components(edges)
     if large is not None:
         far = materialise(alike(_rest(large, labels), vertex), "near-far")
