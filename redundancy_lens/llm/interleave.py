@@ -195,14 +195,11 @@ def described(store: DataFrame) -> DataFrame:
 def resolve(found: DataFrame, media: DataFrame) -> DataFrame:
     """(id, pos, kind, text, caption, digest, and the columns of ``media``): one row an item, in its place.
 
-    Text items need no media and do not take part in the join. A digest that many documents refer to is one row of
-    ``media``; references are salted so that it does not land in one task.
+    Text items need no media and do not take part in the join. ``media`` is a stored table with one row a digest, so both sides
+    of the join are plain shuffles and the references of a hot digest can be split.
     """
     items = found.select("id", F.explode("sequence").alias("item")).select("id", "item.*")
-    salts = 16
-    refs = items.where("kind = 'media'").withColumn("_salt", F.pmod(F.xxhash64("id", "pos"), F.lit(salts)))
-    spread = media.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)).cast("array<bigint>")))
-    joined = refs.join(spread, ["digest", "_salt"], "left").drop("_salt")
+    joined = items.where("kind = 'media'").join(media, "digest", "left")
     return joined.unionByName(items.where("kind <> 'media'"), allowMissingColumns=True)
 
 
@@ -216,5 +213,5 @@ def document_pages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
 def documents_as_media(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", caption_col: str = "source") -> DataFrame:
     """Store every text as media, interleave a page a document, resolve its reference and describe what is read back."""
-    media = described(media_store(docs, text_col))
+    media = materialise(described(media_store(docs, text_col)), "media-described")
     return resolve(sequences(document_pages(docs, id_col, text_col, caption_col), "id"), media).where("kind = 'media'")
