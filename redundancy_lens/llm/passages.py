@@ -80,15 +80,16 @@ class Block:
         vocabulary = np.unique(self.codes[inside])
         code = np.searchsorted(vocabulary, self.codes)
         known = vocabulary[np.minimum(code, len(vocabulary) - 1)] == self.codes
-        code = np.where(known, code % 1_000_000 + 1, 0)
-        code += (code >= 0xD800) * 0x800  # not into the surrogates
-        stream = code.astype("<u4").tobytes().decode("utf-32-le")
+        code = np.where(known, code % (1 << 21) + 1, 0)
+        # Three symbols a word, each place with an alphabet of its own: no node has more than 128 children and matches start at words.
+        symbols = np.stack([(code >> 14) + 1, (code >> 7 & 127) + 256, (code & 127) + 512], axis=1)
+        stream = symbols.astype("<u4").tobytes().decode("utf-32-le")
         automaton = ahocorasick.Automaton(ahocorasick.STORE_INTS)
         for i, place in enumerate(places[first].tolist()):
-            automaton.add_word(stream[place : place + self.phrase], i)
+            automaton.add_word(stream[3 * place : 3 * (place + self.phrase)], i)
         automaton.make_automaton()
         hits = np.fromiter((x for hit in automaton.iter(stream) for x in hit), dtype=np.int64).reshape(-1, 2)
-        start = hits[:, 0] - self.phrase + 1
+        start = (hits[:, 0] + 1) // 3 - self.phrase
         found[start[self.words.whole(self.phrase)[start] & (self.grams[start] == hashes[hits[:, 1]])]] = True
         return found
 
