@@ -148,10 +148,10 @@ def _packer(tokenizer: str, end_id: int, capacity: int):
 
         for batch in batches:
             kind = batch.schema.field(0).type
-            for lo, texts in piece_ids.groups(batch.column(1)):
-                names = batch.column(0).slice(lo, len(texts)).to_pylist()
-                for name, coded in zip(names, coder.encode_many(texts), strict=True):
-                    values = np.append(np.frombuffer(coded, dtype=coder.dtype), coder.dtype.type(end_id))
+            for lo, coded in coder.encode_column(batch.column(1)):
+                names = batch.column(0).slice(lo, len(coded)).to_pylist()
+                for name, ids in zip(names, coded, strict=True):
+                    values = np.append(np.frombuffer(ids, dtype=coder.dtype), coder.dtype.type(end_id))
                     packer.add((name, len(values)), values)
                 yield from flush()
         packer.finish()

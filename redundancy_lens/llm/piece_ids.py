@@ -1,21 +1,32 @@
 """Ids of whole texts by the tokenizers library, one call for each distinct piece instead of each text.
 
-A text is cut only where the vocabulary's own splitter always cuts, so the ids of the pieces
-joined are the ids of the text.  Pieces seen lately are kept in a memo of two generations of bounded size.
+A text is cut only where the vocabulary's own splitter always cuts, so the ids of the pieces joined are the ids of
+the text.  Cutting, hashing and joining are done on arrays for a slice of texts; the library sees each piece that is not in
+a memo of two generations of bounded size.  Pieces are told apart by 64-bit hashes of their bytes and lengths.
 """
 
 from __future__ import annotations
 
 import json
 import re
+from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 
+from redundancy_lens.llm import words
 from redundancy_lens.llm.byte_bpe import SPACE, coarse_pattern
 from redundancy_lens.llm.shared import os  # noqa: F401  the thread settings must precede the library
 
-#: Pieces in a generation, and the longest piece that is remembered.
-MEMO, LONGEST = 600_000, 64
+#: Pieces in a generation of the memo, the longest piece (bytes) that is remembered, and bytes of text in a slice.
+MEMO, LONGEST, SLICE = 600_000, 128, 4 << 20
+
+#: Blanks beyond ASCII as UTF-8: a slice row that holds one takes the plain path.
+WIDE_BLANK = re.compile("[\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
+_LEADS = np.zeros(256, dtype=bool)
+_LEADS[[0xC2, 0xE1, 0xE2, 0xE3]] = True
+_SECONDS = np.zeros(256, dtype=bool)
+_SECONDS[[0x85, 0xA0, 0x9A, 0x80, 0x81]] = True
 
 
 class PieceEncoder:
@@ -27,14 +38,14 @@ class PieceEncoder:
         self.library = Tokenizer.from_file(path)
         self.library.encode_special_tokens = True
         with open(path, encoding="utf-8") as f:
-            blanks_go = json.load(f)["pre_tokenizer"]["type"] == "Sequence"
-        self.cut = re.compile(f"[^{SPACE}]+") if blanks_go else coarse_pattern()
-        self.mark = "\ue000" if blanks_go else "\n"
-        self.glue = f" {self.mark} " if blanks_go else self.mark
+            self.blanks_go = json.load(f)["pre_tokenizer"]["type"] == "Sequence"
+        self.cut = re.compile(f"[^{SPACE}]+") if self.blanks_go else coarse_pattern()
+        self.mark = "\ue000" if self.blanks_go else "\n"
+        self.glue = f" {self.mark} " if self.blanks_go else self.mark
         self.mark_ids = self.library.encode(self.mark, add_special_tokens=False).ids
         self.dtype = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
-        self.new: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
+        self.new: dict[int, bytes] = {}
+        self.old: dict[int, bytes] = {}
 
     def _each(self, pieces: list[str]) -> list[bytes]:
         return [np.array(x.ids, dtype=self.dtype).tobytes() for x in self.library.encode_batch_fast(pieces, add_special_tokens=False)]
@@ -53,33 +64,105 @@ class PieceEncoder:
         starts, ends = [0, *((at + size) * width).tolist()], [*(at * width).tolist(), len(raw)]
         return [raw[a:b] for a, b in zip(starts, ends, strict=True)]
 
-    def _coded(self, pieces: list[str]):
-        plain = [p for p in pieces if self.mark not in p and not p.isspace()]
-        rest = [p for p in pieces if self.mark in p or p.isspace()]
-        for lo in range(0, len(plain), 512):
-            yield from zip(plain[lo : lo + 512], self._glued(plain[lo : lo + 512]), strict=True)
-        for lo in range(0, len(rest), 4096):
-            yield from zip(rest[lo : lo + 4096], self._each(rest[lo : lo + 4096]), strict=True)
+    def _coded(self, pieces: list[str]) -> list[bytes]:
+        plain = [i for i, p in enumerate(pieces) if self.mark not in p and not p.isspace()]
+        rest = [i for i, p in enumerate(pieces) if self.mark in p or p.isspace()]
+        out: list[bytes] = [b""] * len(pieces)
+        for where, step, code in ((plain, 512, self._glued), (rest, 4096, self._each)):
+            for lo in range(0, len(where), step):
+                part = where[lo : lo + step]
+                for i, ids in zip(part, code([pieces[i] for i in part]), strict=True):
+                    out[i] = ids
+        return out
 
-    def encode_many(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text as little-endian integers of ``dtype``."""
-        pieces = [self.cut.findall(t) for t in texts]
+    def _bounds(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Starts and ends of the pieces of texts whose only blanks are ASCII."""
+        if self.blanks_go:
+            table = words.word_table(data, offsets)
+            return table.starts, table.ends
+        blank = words.BLANK[data]
+        head = np.zeros(len(data) + 1, dtype=bool)
+        head[offsets] = True
+        first, last = head[:-1], head[1:]
+        before, space_before = np.empty_like(blank), np.empty_like(blank)
+        before[0] = space_before[0] = False
+        before[1:], space_before[1:] = blank[:-1], data[:-1] == 0x20
+        solid_next = np.zeros_like(blank)
+        solid_next[:-1] = ~blank[1:]
+        solid_next &= ~last
+        starts = np.flatnonzero(first | (blank & (~before | solid_next)) | (~blank & before & ~space_before))
+        return starts, np.append(starts[1:], len(data))
+
+    def _values(self, hashes: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> list[bytes]:
+        """Ids of distinct pieces, from the memo or the library."""
         if len(self.new) >= MEMO:
             self.old, self.new = self.new, {}
-        new, old = self.new, self.old
+        new, old, keys = self.new, self.old, hashes.tolist()
+        values = list(map(new.get, keys))
         todo = []
-        for piece in set().union(*pieces).difference(new):
-            ids = old.get(piece)
-            if ids is None:
-                todo.append(piece)
+        for i, v in enumerate(values):
+            if v is None:
+                known = values[i] = old.get(keys[i])
+                if known is None:
+                    todo.append(i)
+                else:
+                    new[keys[i]] = known
+        raw = data.tobytes()
+        a, b = starts[todo].tolist(), ends[todo].tolist()
+        for i, x, y, ids in zip(todo, a, b, self._coded([raw[x:y].decode("utf-8") for x, y in zip(a, b, strict=True)]), strict=True):
+            values[i] = ids
+            if y - x <= LONGEST:
+                new[keys[i]] = ids
+        return values
+
+    def _narrow(self, data: np.ndarray, offsets: np.ndarray) -> list[bytes]:
+        rows = len(offsets) - 1
+        if not len(data):
+            return [b""] * rows
+        starts, ends = self._bounds(data, offsets)
+        hashes = words.hash_ranges(data, starts, ends)
+        unique, at, same = np.unique(hashes, return_index=True, return_inverse=True)
+        values = self._values(unique, data, starts[at], ends[at])
+        width = self.dtype.itemsize
+        size = np.fromiter(map(len, values), dtype=np.int64, count=len(values)) // width
+        begin = np.cumsum(size) - size
+        flat = np.frombuffer(b"".join(values), dtype=self.dtype)
+        each = size[same]
+        end = np.cumsum(each)
+        ids = flat[np.repeat(begin[same] - (end - each), each) + np.arange(end[-1] if len(end) else 0)].tobytes()
+        bound = (np.concatenate([np.zeros(1, np.int64), end])[np.searchsorted(starts, offsets)] * width).tolist()
+        return [ids[x:y] for x, y in zip(bound[:-1], bound[1:], strict=True)]
+
+    def _plain(self, text: str) -> bytes:
+        """A text with other blanks than ASCII: cut by the pattern itself."""
+        pieces = self.cut.findall(text)
+        names = list(dict.fromkeys(pieces))
+        known = dict(zip(names, self._coded(names), strict=True))
+        return b"".join([known[p] for p in pieces])
+
+    def encode_column(self, column: pa.Array) -> Iterator[tuple[int, list[bytes]]]:
+        """(first row, ids of successive texts as little-endian integers of ``dtype``); null is the empty text."""
+        data, offsets = words.utf8(column)
+        n, lo = len(offsets) - 1, 0
+        while lo < n:
+            hi = min(n, max(lo + 1, int(np.searchsorted(offsets, offsets[lo] + SLICE, side="right")) - 1))
+            part, cuts = data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
+            suspect = np.flatnonzero(_LEADS[part[:-1]] & _SECONDS[part[1:]]) if len(part) else part
+            wide = [r for r in np.unique(np.searchsorted(cuts, suspect, side="right") - 1).tolist() if WIDE_BLANK.search(column[lo + r].as_py())] if len(suspect) else []
+            if wide:
+                keep = np.ones(hi - lo, dtype=bool)
+                keep[wide] = False
+                size = np.diff(cuts)
+                out = self._narrow(part[np.repeat(keep, size)], np.concatenate([np.zeros(1, np.int64), np.cumsum(size * keep)]))
+                for r in wide:
+                    out[r] = self._plain(column[lo + r].as_py())
             else:
-                new[piece] = ids
-        new.update(self._coded(todo))
-        out = [b"".join(map(new.__getitem__, p)) for p in pieces]
-        for piece in todo:
-            if len(piece) > LONGEST:
-                del new[piece]
-        return out
+                out = self._narrow(part, cuts)
+            yield lo, out
+            lo = hi
+
+    def encode_many(self, texts: list[str]) -> list[bytes]:
+        return [x for _, part in self.encode_column(pa.array(texts, pa.string())) for x in part]
 
 
 _LOADED: dict[str, PieceEncoder] = {}
@@ -89,16 +172,3 @@ def loaded(path: str) -> PieceEncoder:
     if path not in _LOADED:
         _LOADED[path] = PieceEncoder(path)
     return _LOADED[path]
-
-
-def groups(texts, target: int = 1 << 20):
-    """Row ranges of about ``target`` characters with their texts; null is the empty text."""
-    lo, size, held = 0, 0, []
-    for i, t in enumerate(texts):
-        held.append(t.as_py() or "")
-        size += len(held[-1])
-        if size >= target:
-            yield lo, held
-            lo, size, held = i + 1, 0, []
-    if held:
-        yield lo, held

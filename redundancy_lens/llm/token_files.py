@@ -41,14 +41,13 @@ def _writer(folder: str, tokenizer: str, end_id: int):
         end = np.array([end_id], dtype=coder.dtype).tobytes()
         ids, valid, sizes, out = [], [], [], None
         for batch in batches:
-            for lo, texts in piece_ids.groups(batch.column(1)):
+            for lo, coded in coder.encode_column(batch.column(1)):
                 if out is None:
                     system.create_dir(root, recursive=True)
                     out = system.open_output_stream(f"{root}/{name}.bin")
-                names = batch.column(0).slice(lo, len(texts))
+                names = batch.column(0).slice(lo, len(coded))
                 valid.append(np.array(names.is_valid().to_pylist(), dtype=np.uint8))
                 ids.append(names.cast(pa.int64()).fill_null(0).to_numpy(zero_copy_only=False).astype("<i8"))
-                coded = coder.encode_many(texts)
                 sizes.append(np.array([len(c) for c in coded], dtype="<u8") // coder.dtype.itemsize + 1)
                 out.write(b"".join([x for c in coded for x in (c, end)]))
         if out is not None:
