@@ -9,8 +9,8 @@
    below one in a thousand at the last.
 3. Candidate pairs are confirmed on the full sets of whole texts, first a forest of them, then, after the
    components are known, those that still join two components.  A large node whose members are one component has no link
-   left to find and is not branched; members of nodes that stay large to the last level are compared across
-   components, so no node is cut short.
+   left to find and is not branched; where few members are outside the main component, and at the last level, those
+   are compared with all members of the node in tiles, so no node is cut short.
 4. Components are found by contraction: every vertex moves to its smallest neighbour, in tables.
 
 Defined results: a null, empty or blank text has no shingles and is a component of its own; a text of fewer words
@@ -151,15 +151,6 @@ def children(large: DataFrame, vertex: DataFrame) -> DataFrame:
     return held.select("k", _child(F.col("node"), F.col("c"), F.get("sig", F.col("c").cast("int"))).alias("node"))
 
 
-def mixed_nodes(large: DataFrame, labels: DataFrame | None) -> DataFrame:
-    """Rows of large nodes whose members do not all lie in one component: only those have links left to find."""
-    if labels is None:
-        return large.select("node", "k")
-    named = large.select("node", "k").join(labels, "k", "left").withColumn("label", F.coalesce("label", "k"))
-    mixed = named.groupBy("node").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("node")
-    return named.join(mixed, "node").select("node", "k")
-
-
 def alike(pairs: DataFrame, vertex: DataFrame, least: int = LEAST_AGREEING) -> DataFrame:
     """Pairs whose set sizes allow the threshold and whose sketches agree in enough positions."""
     a, b = (vertex.select(F.col("k").alias(c), F.col("sig").alias(f"s{c}"), F.col("n").alias(f"n{c}")) for c in "ab")
@@ -238,15 +229,55 @@ def _across(pairs: DataFrame, labels: DataFrame | None) -> DataFrame:
     return pairs.join(a, "a", "left").join(b, "b", "left").where(F.coalesce("la", "a") != F.coalesce("lb", "b")).select("a", "b")
 
 
-def _rest(large: DataFrame, labels: DataFrame | None) -> DataFrame:
-    """Pairs across components inside nodes that stayed large: members outside a node's main component against all others of the node."""
-    known = large if labels is None else large.join(labels, "k", "left")
-    row = known.withColumn("label", F.coalesce("label", "k") if labels is not None else F.col("k"))
-    main = row.groupBy("node", "label").agg(F.count(F.lit(1)).alias("n")).groupBy("node").agg(F.max(F.struct("n", "label")).alias("m")).select("node", F.col("m.label").alias("main"))
-    placed = row.join(main, "node")
-    outside = placed.where("label <> main").select("node", F.col("k").alias("x"), F.col("label").alias("lx"))
-    met = outside.join(placed.select("node", F.col("k").alias("y"), F.col("label").alias("ly")), "node").where("lx <> ly")
-    return met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+def _named(large: DataFrame, labels: DataFrame | None) -> DataFrame:
+    """(node, k, label, main, inside, size): members of large nodes with the node's most frequent component and its share."""
+    row = large.select("node", "k")
+    row = row.withColumn("label", F.col("k")) if labels is None else row.join(labels, "k", "left").withColumn("label", F.coalesce("label", "k"))
+    parts = row.groupBy("node", "label").agg(F.count(F.lit(1)).alias("n"))
+    main = parts.groupBy("node").agg(F.sum("n").alias("size"), F.max(F.struct("n", "label")).alias("m"))
+    return row.join(main.select("node", "size", F.col("m.n").alias("inside"), F.col("m.label").alias("main")), "node")
+
+
+TILE = 2048
+
+
+def _across_tiles(kind: pa.DataType):
+    """Pairs of a tile of outside members and a tile of a node's members that lie in two components and may reach the threshold."""
+
+    def run(table: pa.Table) -> pa.Table:
+        out = table.column("outside").to_numpy()
+        sig = np.array(table.column("sig").to_pylist(), dtype=np.int32).reshape(len(table), POSITIONS)
+        n, keys, label = table.column("n").to_numpy(), table.column("k").to_pylist(), np.unique(np.array(table.column("label").to_pylist(), dtype=object).astype(str), return_inverse=True)[1]
+        a, b = np.flatnonzero(out), np.flatnonzero(~out)
+        agreeing = np.zeros((len(a), len(b)), dtype=np.uint8)
+        for i in range(POSITIONS):
+            agreeing += sig[a, i][:, None] == sig[b, i][None, :]
+        low, high = np.minimum(n[a][:, None], n[b][None, :]), np.maximum(n[a][:, None], n[b][None, :])
+        x, y = np.nonzero((agreeing >= LEAST_AGREEING) & (100 * low >= LEAST_PERCENT * high) & (label[a][:, None] != label[b][None, :]))
+        pairs = [(min(keys[p], keys[q]), max(keys[p], keys[q])) for p, q in zip(a[x].tolist(), b[y].tolist(), strict=True)]
+        return pa.Table.from_arrays([pa.array([p[i] for p in pairs], kind) for i in (0, 1)], names=["a", "b"])
+
+    return run
+
+
+def across_components(named: DataFrame, vertex: DataFrame) -> DataFrame:
+    """Candidate pairs between members outside a node's main component and all its members, compared by sketch in tiles.
+
+    Members are dealt into tiles of about two thousand; a task holds two tiles and gives out only pairs that may be links.
+    """
+    from pyspark.sql.pandas.types import to_arrow_type
+
+    kind = vertex.schema["k"].dataType
+    outside = F.col("label") != F.col("main")
+    tiles = lambda count: F.greatest(F.ceil(count / TILE), F.lit(1)).cast("int")
+    held = named.join(vertex.select("k", "sig", "n"), "k")
+    place = lambda count: F.pmod(F.xxhash64("k", "node"), tiles(count)).cast("int")
+    rest, size = F.col("size") - F.col("inside"), F.col("size")
+    spread = lambda count: F.explode(F.sequence(F.lit(0), tiles(count) - 1))
+    left = held.where(outside).select("node", place(rest).alias("x"), spread(size).alias("y"), "k", "label", "sig", "n", F.lit(True).alias("outside"))
+    right = held.select("node", spread(rest).alias("x"), place(size).alias("y"), "k", "label", "sig", "n", F.lit(False).alias("outside"))
+    name = kind.simpleString()
+    return left.union(right).groupBy("node", "x", "y").applyInArrow(_across_tiles(to_arrow_type(kind)), f"a {name}, b {name}").distinct()
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", small_node: int = SMALL_NODE, levels: int = LEVELS) -> DataFrame:
@@ -254,25 +285,27 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     rows = materialise(features(docs, id_col, text_col), "near-features")
     vertex = vertices(rows)
     edges = labels = texts = None
-    found, large = [], None
+    found = []
     nodes = first_nodes(vertex)
     for level in range(levels):
         sized = _sized(nodes, f"near-level{level}")
         found.append(materialise(alike(_candidates(sized, small_node), vertex), f"near-pairs{level}"))
         large = sized.where(F.col("size") > small_node)
         if large.isEmpty():
-            large = None
             break
         if level == 0:  # the largest groups of copies are one component by their stars and need no branching
             texts = wanted_texts(docs, vertex, found[0], id_col, text_col)
             edges = confirmed(_forest(found[0]), texts, "near-forest")
             edges = edges.union(confirmed(_across(found[0], components(edges)), texts, "near-across"))
             labels = components(edges)
-        large = materialise(mixed_nodes(large, labels), f"near-mixed{level}")
-        if large.isEmpty():
-            large = None
+        named = materialise(_named(large, labels).where("inside < size"), f"near-mixed{level}")
+        main = (F.col("size") - F.col("inside")) * 8 <= F.col("size")  # mostly one component: the few outside meet all members
+        last = level + 1 == levels
+        found.append(materialise(across_components(named if last else named.where(main), vertex), f"near-across{level}"))
+        large = named.where(~main)
+        if last or large.isEmpty():
             break
-        nodes = children(large, vertex)
+        nodes = children(large.select("node", "k"), vertex)
     pairs = reduce(DataFrame.union, found).distinct()
     if edges is None:
         texts = wanted_texts(docs, vertex, pairs, id_col, text_col)
@@ -285,11 +318,6 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     if pairs is not None and not pairs.isEmpty():
         edges = edges.union(confirmed(pairs, texts, "near-more"))
         labels = components(edges)
-    if large is not None:
-        far = materialise(alike(_rest(large, labels), vertex), "near-far")
-        if not far.isEmpty():
-            edges = edges.union(confirmed(far, wanted_texts(docs, vertex, far, id_col, text_col), "near-far-edges"))
-            labels = components(edges)
     known = vertex.select("k", "digest", "least")
     if labels is not None:
         whole = labels.join(known.select("k", "least"), "k").groupBy("label").agg(F.min("least").alias("component"))
