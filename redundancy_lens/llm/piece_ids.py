@@ -19,7 +19,7 @@ from redundancy_lens.llm.byte_bpe import SPACE, coarse_pattern
 from redundancy_lens.llm.shared import os  # noqa: F401  the thread settings must precede the library
 
 #: Pieces in a generation of the memo, the longest piece (bytes) that is remembered, and bytes of text in a slice.
-MEMO, LONGEST, SLICE = 600_000, 128, 4 << 20
+MEMO, LONGEST, SLICE = 250_000, 128, 2 << 20
 
 #: Blanks beyond ASCII as UTF-8: a slice row that holds one takes the plain path.
 WIDE_BLANK = re.compile("[\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")

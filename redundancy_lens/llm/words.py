@@ -44,19 +44,20 @@ class _Hasher:
     def __init__(self) -> None:
         self.bases = (0x5851F42D4C957F2D, 0xD1342543DE82EF95)
         self.codes = [seeded(256, s) for s in (11, 23)]
-        self.powers: list[np.ndarray] = []
-        self.inverses: list[np.ndarray] = []
+        self.made: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
     def tables(self, stream: int) -> tuple[np.ndarray, np.ndarray]:
-        if not self.powers:
-            for base in self.bases:
-                for values, b in ((self.powers, base), (self.inverses, pow(base, -1, 1 << 64))):
-                    with np.errstate(over="ignore"):
-                        out = np.full(SLICE + 1, b, dtype=_U)
-                        out[0] = 1
-                        np.multiply.accumulate(out, out=out)
-                    values.append(out)
-        return self.powers[stream], self.inverses[stream]
+        """Powers of the stream's multiplier and of its inverse."""
+        if stream not in self.made:
+            both = []
+            for b in (self.bases[stream], pow(self.bases[stream], -1, 1 << 64)):
+                with np.errstate(over="ignore"):
+                    out = np.full(SLICE + 1, b, dtype=_U)
+                    out[0] = 1
+                    np.multiply.accumulate(out, out=out)
+                both.append(out)
+            self.made[stream] = (both[0], both[1])
+        return self.made[stream]
 
     def __call__(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, stream: int = 0) -> np.ndarray:
         out = np.empty(len(starts), dtype=_U)
