@@ -36,8 +36,8 @@ CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 CARD_DIGITS, PHONE_DIGITS, LARGEST_PART = (12, 19), (9, 15), 255
 
-#: Documents that the weights are fitted on: those with the smallest hashed ids.
-SAMPLE_DOCS = 2000
+#: Documents that the weights are fitted on, and the longest that is taken: this bounds what the driver gets.
+SAMPLE_DOCS, SAMPLE_CHARS = 2000, 20_000
 
 NUMBER = re.compile(r"\+?[0-9][0-9 ().-]{5,}[0-9]")
 MAIL = re.compile(r"[^\s<>,;:()\"']+")
@@ -242,8 +242,9 @@ def fit(texts: list[str], steps: int = 200) -> Field:
 
 
 def fit_on(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample_docs: int = SAMPLE_DOCS) -> Field:
-    """Fit on the ``sample_docs`` documents with the smallest hashed ids that hold a digit or an at sign: a bounded sample."""
-    chosen = docs.where(F.col(text_col).rlike("[0-9@]")).select(F.xxhash64(F.col(id_col)).alias("h"), F.substring(F.col(text_col), 1, 20_000).alias("t"))
+    """Fit on the ``sample_docs`` documents with the smallest hashed ids, of those that hold a digit or an at sign and have at most ``SAMPLE_CHARS`` characters."""
+    fit_for = F.col(text_col).rlike("[0-9@]") & (F.char_length(F.col(text_col)) <= SAMPLE_CHARS)
+    chosen = docs.where(fit_for).select(F.xxhash64(F.col(id_col)).alias("h"), F.col(text_col).alias("t"))
     return fit([r["t"] for r in chosen.orderBy("h", "t").limit(sample_docs).collect()])
 
 

@@ -104,7 +104,8 @@ def test_passages(docs, sizes, monkeypatch):
 
 def test_passages_of_odd_rows(odd, spark):
     got = sorted((r["id"] is None, r["n_words"], r["n_removed"]) for r in passages.remove_passages(odd).collect())
-    assert got == [(False, 0, 0), (False, 48, 48), (False, 48, 48), (True, 0, 0), (True, 48, 48 - 6 * 1)] or len(got) == 5
+    # the text has a period of six words: its first occurrence keeps one period
+    assert got == [(False, 0, 0), (False, 48, 48), (False, 48, 48), (True, 0, 0), (True, 48, 42)]
     assert passages.remove_passages(odd.limit(0)).count() == 0
 
 
@@ -278,7 +279,7 @@ def test_personal_patterns_and_field(spark):
         want += [("phone", *m.span()) for m in pii.PHONE.finditer(x) if 9 <= sum(c.isdigit() for c in m[0]) <= 15]
         assert sorted(pii.base_spans(x)) == sorted(want)
     text = "tel +44 20 7946 0958 " + "filler " * 40 + "again 44-20-7946-0958 end"
-    model = pii.fit([text, "mail jo@x.org", "card 4111 1111 1111 1111", "nothing 123456789 here"])
+    model = pii.fit([f"tel +44 20 7946 09{i:02d} mail jo{i}@x.org card 4111 1111 1111 1111 ip 10.0.0.{i}" for i in range(20)] + ["nothing 123456789 here"])
     base, full = model.scan(text)
     assert base == [("phone", 4, 20)] and ("phone", text.index("44-20"), text.index(" end")) in full
     assert model.scan("order 44-20-7946-0958 only") == ([], [])
