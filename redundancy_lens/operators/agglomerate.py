@@ -37,6 +37,7 @@ class MergeSequence:
     names: list[str]
     info: float = 0.0
     merges: list[Merge] = field(default_factory=list)
+    start: list[tuple[str, ...]] = field(default_factory=list)
 
     @property
     def max_loss(self) -> float:
@@ -45,8 +46,8 @@ class MergeSequence:
 
     def cut(self, k: int) -> dict[str, int]:
         """Labels 0.. of the clustering with ``k`` clusters, numbered by smallest member."""
-        groups = {n: (n,) for n in self.names}
-        for m in self.merges[: max(0, len(self.names) - k)]:
+        groups = {n: g for g in (self.start or [(n,) for n in self.names]) for n in g}
+        for m in self.merges[: max(0, len(set(groups.values())) - k)]:
             for n in m.merged:
                 groups[n] = m.merged
         order = {g: i for i, g in enumerate(sorted(set(groups.values())))}
@@ -54,7 +55,7 @@ class MergeSequence:
 
     def tight_sets(self, eps: float = 1e-9) -> list[tuple[str, ...]]:
         """Maximal sets merged at no more than ``eps`` each time."""
-        best: dict[tuple[str, ...], bool] = {(n,): True for n in self.names}
+        best: dict[tuple[str, ...], bool] = {g: True for g in (self.start or [(n,) for n in self.names])}
         out: set[tuple[str, ...]] = set()
         for m in self.merges:
             flat = m.loss <= eps and best.get(m.left, False) and best.get(m.right, False)
@@ -70,7 +71,7 @@ class MergeSequence:
 
     def render(self) -> str:
         """An indented text of the dendrogram, the last merge first."""
-        node = {(n,): n for n in self.names}
+        node = {g: ",".join(g) for g in (self.start or [(n,) for n in self.names])}
         lines: list[str] = []
         tree: dict[tuple[str, ...], Merge] = {m.merged: m for m in self.merges}
 
@@ -82,7 +83,7 @@ class MergeSequence:
                 walk(m.right, depth + 1)
 
         inner = {g for m in self.merges for g in (m.left, m.right)}
-        for top in [*(m.merged for m in self.merges if m.merged not in inner), *((n,) for n in self.names if (n,) not in inner)]:
+        for top in [*(m.merged for m in self.merges if m.merged not in inner), *(g for g in node if g not in inner)]:
             walk(top, 0)
         return "\n".join(lines)
 
@@ -102,6 +103,7 @@ def agglomerate(summaries: dict[str, dict[str, float]], k: int = 1, members: dic
     label: list[tuple[str, ...]] = [tuple(sorted(members[n])) if members else (n,) for n in names]
     if members:
         seq.names = sorted(m for g in label for m in g)
+        seq.start = list(label)
 
     def row(i: int, live: np.ndarray) -> np.ndarray:
         out = np.full(len(p), np.inf)

@@ -31,9 +31,23 @@ def attribute_summaries(f: DataFrame) -> DataFrame:
     return fused.join(F.broadcast(m)).groupBy(F.col("attr").alias("cluster"), "coord").agg(F.sum(F.col("w") / F.col("m")).alias("joint"))
 
 
-def attribute_dendrogram(f: DataFrame) -> agg.MergeSequence:
-    """The full merge sequence of the attributes in the matrix, down to one cluster; empty without duplicate groups."""
-    return agg.agglomerate(agg.collect_summaries(attribute_summaries(f)))
+def attribute_dendrogram(f: DataFrame, phi_a: float = 0.0) -> agg.MergeSequence:
+    """The full merge sequence of the attributes in the matrix, down to one cluster; empty without duplicate groups.
+
+    ``phi_a`` above zero first puts attributes into leaves of that threshold; merges then run over the leaves.
+    """
+    held = agg.collect_summaries(attribute_summaries(f))
+    if phi_a <= 0 or not held:
+        return agg.agglomerate(held)
+    from redundancy_lens.operators.leaves import FlatIndex
+
+    info = agg.agglomerate(held).info
+    index = FlatIndex(phi_a * info / len(held))
+    members: dict[int, list[str]] = {}
+    for name in sorted(held):
+        members.setdefault(index.insert(sum(held[name].values()), 1, held[name]), []).append(name)
+    summaries = {f"leaf{i:04d}": joint for i, joint in enumerate(index.joint)}
+    return agg.agglomerate(summaries, members={f"leaf{i:04d}": names for i, names in members.items()})
 
 
 def dendrogram_of(df: DataFrame, key: Sequence[str], phi_v: float = 0.0, labels: DataFrame | None = None, scope: str = "qualified", attrs: Sequence[str] | None = None) -> agg.MergeSequence:

@@ -351,6 +351,11 @@ def planted_tuple_recall(spark, d):
     return _recall_grid(spark, d, (0.1, 0.3), changes=(1, 4, 10))
 
 
+@query()
+def planted_tuple_recall_twenty(spark, d):
+    return _recall_grid(spark, d, (0.1, 0.2), counts=(20,), changes=(2, 6))
+
+
 @query()
 def planted_tuple_recall_scaled(spark, d):
     return _recall_grid(spark, d, (0.1,), changes=(2, 6), scale=2.0)
@@ -569,6 +574,28 @@ def tight_attribute_pairs(spark, d):
     return f.select("attr").distinct().join(both.groupBy("attr").agg(F.min("i").alias("entity")), "attr", "left").select("attr", F.coalesce("entity", "attr").alias("entity"))
 
 
+@query()
+def attribute_dendrogram_phi(spark, d):
+    seq = attributes.attribute_dendrogram(w1_matrix(spark, d), 0.2)
+    return seq.to_frame(spark).select("step", F.concat_ws(",", "merged").alias("merged"), clean(F.col("loss")).alias("loss"))
+
+
+@query()
+def overloaded_attribute_grouping(spark, d):
+    df = w.overloaded(spark, d, (80, 40, 30, 15)).drop("origin").withColumn("whole", F.lit("all"))
+    return w.part_dendrograms(df, ["rid"], "whole")
+
+
+@query()
+def part_attribute_grouping(spark, d):
+    return w.part_dendrograms(w.overloaded(spark, d, (60, 40, 30, 15)), ["rid"], "origin", 0.5, 0.2)
+
+
+@query()
+def run_stats(spark, d):
+    return w.run_stats(w3s_cells(spark, d), 0.3, 1).drop("seconds")
+
+
 @query()
 def tight_attribute_sets(spark, d):
     return spark.createDataFrame([(",".join(x), len(x)) for x in w.w1_sequence(spark, d).tight_sets(1e-3)], "attrs string, n int")
@@ -899,6 +926,12 @@ def json_value_groups(spark, d):
     return load(spark, d, "events").groupBy(parsed.alias("k")).agg(F.count(F.lit(1)).alias("n"), F.count_distinct("event_type").alias("n_types"))
 
 
+@query("""WITH p AS (SELECT page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host, list_distinct(list_filter(string_split(regexp_extract(url, '^[a-z]+://[^/]+(/[^?#]*)?', 1), '/'), lambda x: x <> '')) AS parts FROM pages),
+c AS (SELECT page_id, unnest(list_append(parts, '//' || host)) AS vid FROM p) SELECT vid, count(*) AS n FROM c GROUP BY 1""")
+def path_value_counts(spark, d):
+    return baselines.path_cells(load(spark, d, "pages")).groupBy("vid").agg(F.count(F.lit(1)).alias("n"))
+
+
 @query("SELECT regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host, count(*) AS n FROM pages GROUP BY 1")
 def url_part_groups(spark, d):
     return load(spark, d, "pages").groupBy(F.try_parse_url("url", F.lit("HOST")).alias("host")).agg(F.count(F.lit(1)).alias("n"))
@@ -984,7 +1017,7 @@ def stream_sessions(spark, d):
 
 @query("SELECT user_id, count(*) AS n FROM events GROUP BY 1")
 def stream_stateful_summary(spark, d):
-    out = ev.run_to_table(ev.stateful_summary(_stream(spark, d)), "update")
+    out = ev.run_to_table(ev.stateful_summary(_stream(spark, d), "40 days"), "update")
     return out.groupBy("user_id").agg(F.max("n").alias("n"))
 
 

@@ -119,3 +119,39 @@ def value_errors_truth(truth: DataFrame, rows: DataFrame, attrs: Sequence[str])
 
 def values_of(df: DataFrame, key: Sequence[str], scope: str = "qualified") -> DataFrame:
     return values.exact_value_groups(encode.cells(encode.with_tuple_id(df, key), scope=scope, attrs=list(df.columns)))
+
+
+def run_stats(cell: DataFrame, phi: float = 0.0, parts: int = 8) -> DataFrame:
+    """One row (objects, leaves, passes, pairs_all, pairs_shared, seconds): the cost of summarising a relation.
+
+    ``pairs_shared`` are the pairs that share a coordinate, which is what the join enumerates, against all pairs of a plain run.
+    """
+    import time
+
+    from redundancy_lens.functions import info
+    from redundancy_lens.operators import leaves
+
+    began = time.time()
+    i = info.tuple_information(cell).first()
+    built = leaves.build_leaves(leaves.object_rows(cell), i["info"], i["n"], phi, parts=parts).count()
+    seconds = time.time() - began
+    n = int(i["n"])
+    held = cell.select("tid", "vid").distinct()
+    shared = held.groupBy("vid").agg(F.count(F.lit(1)).alias("c")).agg(F.coalesce(F.sum(F.col("c") * (F.col("c") - 1) / 2), F.lit(0.0)).cast("bigint").alias("p")).first()["p"]
+    return cell.sparkSession.createDataFrame([(n, built, 3, n * (n - 1) // 2, shared, seconds)], "objects long, leaves long, passes int, pairs_all long, pairs_shared long, seconds double")
+
+
+def part_dendrograms(df: DataFrame, key: Sequence[str], part: str, phi_t: float = 0.5, phi_v: float = 0.0) -> DataFrame:
+    """(part, step, merged, loss): attribute grouping of each part by double clustering; attributes that are all NULL in a part stay in."""
+    out = []
+    for value in sorted(r[part] for r in df.select(part).distinct().collect()):
+        rows = df.where(F.col(part) == value).drop(part)
+        cell = encode.cells(encode.with_tuple_id(rows, key), attrs=[c for c in rows.columns if c not in key])
+        from redundancy_lens.sources.tables import kept
+
+        cell = kept(cell, "part-cells")
+        labels = values.tuple_leaf_labels(cell, phi_t, 1)
+        duplicate, _ = values.split_groups(values.value_groups(cell, phi_v, labels, 1))
+        seq = attributes.attribute_dendrogram(attributes.attribute_matrix(duplicate))
+        out += [(str(value), m.step, ",".join(m.merged), m.loss) for m in seq.merges]
+    return df.sparkSession.createDataFrame(out, "part string, step int, merged string, loss double")

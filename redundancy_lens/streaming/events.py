@@ -79,21 +79,26 @@ def drift(now: DataFrame, before: DataFrame) -> DataFrame:
     return names.join(shared, "cluster", "left").select("cluster", settled(F.lit(1.0) - F.coalesce("s", F.lit(0.0))).alias("loss"))
 
 
-def stateful_summary(stream: DataFrame, timeout: str = "1 hour") -> DataFrame:
-    """(user_id, n, total) of each user, kept in state between batches and given out when it changes; idle users time out."""
+def stateful_summary(stream: DataFrame, delay: str = "1 hour", idle_ms: int = 3_600_000) -> DataFrame:
+    """(user_id, n, total) of each user, kept in state between batches and given out when it changes.
+
+    A user idle for ``idle_ms`` of event time is forgotten once the watermark has passed, so state is bounded by the active users.
+    """
 
     def update(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
             state.remove()
             return
-        n, total = state.get if state.exists else (0, 0.0)
+        n, total, last = state.get if state.exists else (0, 0.0, 0)
         for pdf in frames:
             n, total = n + len(pdf), total + float(pdf["value"].sum())
-        state.update((n, total))
-        state.setTimeoutDuration(3_600_000)
+            last = max(last, int(pdf["ts"].max().timestamp() * 1000))
+        state.update((n, total, last))
+        state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + idle_ms)
         yield pd.DataFrame([(key[0], n, total)], columns=["user_id", "n", "total"])
 
-    return stream.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long, total double", "n long, total double", "update", GroupStateTimeout.ProcessingTimeTimeout)
+    marked = stream.withWatermark("ts", delay).select("user_id", "ts", "value")
+    return marked.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long, total double", "n long, total double, last long", "update", GroupStateTimeout.EventTimeTimeout)
 
 
 def late_rows(query: StreamingQuery) -> int:
