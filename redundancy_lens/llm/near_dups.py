@@ -38,15 +38,16 @@ SHINGLE, LEAST_PERCENT = 5, 75
 #: Sketch positions; root positions (trees of one or two first positions each); levels; largest node compared exhaustively.
 POSITIONS, ROOTS, LEVELS, SMALL_NODE = 64, 16, 6, 24
 
-#: Sketch positions that must agree: over five deviations below the mean of a pair at the threshold.
-LEAST_AGREEING = 30
+#: Positions of the comparison sketch (the first ``POSITIONS`` in full, the others by one byte) and how many must agree: five
+#: deviations below the mean of a pair at the threshold.
+WIDTH, LEAST_AGREEING = 256, 157
 
 #: Broadcast the wanted vertices up to this many rows (about 40 bytes each); beyond it, a shuffle join.
 BROADCAST_ROWS = 500_000
 
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-_FACTORS = words.seeded(POSITIONS, 5) | np.uint64(1)
+_FACTORS = words.seeded(WIDTH, 5) | np.uint64(1)
 
 
 def shingle_sets(texts: pa.Array, k: int = SHINGLE) -> Iterator[list[np.ndarray]]:
@@ -67,15 +68,28 @@ def shingle_sets(texts: pa.Array, k: int = SHINGLE) -> Iterator[list[np.ndarray]
 
 
 def sketch(values: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-    """Minimum of each position's hash over each non-empty range, folded to 32 bits: an array (ranges, positions)."""
-    out = np.empty((len(bounds), POSITIONS), dtype=np.int32)
-    for i in range(POSITIONS):
+    """Minimum of each position's hash over each non-empty range, folded to 32 bits: an array (ranges, ``WIDTH``)."""
+    out = np.empty((len(bounds), WIDTH), dtype=np.int32)
+    for i in range(WIDTH):
         least = np.minimum.reduceat(values * _FACTORS[i], bounds)
         out[:, i] = words.mix(least).astype(np.uint32).view(np.int32)
     return out
 
 
-FEATURES = "id {kind}, tie long, n long, digest binary, sig array<int>"
+def compact(full: np.ndarray) -> np.ndarray:
+    """Bytes of the comparison sketch, a row a set: 32 bits of the first positions, 8 of the others."""
+    head = np.ascontiguousarray(full[:, :POSITIONS]).view(np.uint8)
+    return np.concatenate([head, (full[:, POSITIONS:] & 255).astype(np.uint8)], axis=1)
+
+
+def unpacked(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The two parts of compact sketches: (rows, POSITIONS) and (rows, WIDTH - POSITIONS)."""
+    size = 4 * POSITIONS + WIDTH - POSITIONS
+    raw = np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint8).reshape(-1, size)
+    return np.ascontiguousarray(raw[:, : 4 * POSITIONS]).view("<u4"), raw[:, 4 * POSITIONS :]
+
+
+FEATURES = "id {kind}, tie long, n long, digest binary, sig array<int>, cmp binary"
 
 
 def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -85,14 +99,16 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             size = np.array([len(x) for x in sets], dtype=np.int64)
             held = np.flatnonzero(size)
             sigs: list = [None] * len(sets)
+            cmps: list = [None] * len(sets)
             if len(held):
                 bounds = np.concatenate([np.zeros(1, np.int64), np.cumsum(size[held])[:-1]])
-                for i, row in zip(held.tolist(), sketch(np.concatenate([sets[i] for i in held]), bounds), strict=True):
-                    sigs[i] = row
+                full = sketch(np.concatenate([sets[i] for i in held]), bounds)
+                for i, row, short in zip(held.tolist(), full, compact(full), strict=True):
+                    sigs[i], cmps[i] = row[:POSITIONS], short.tobytes()
             digests = [hashlib.blake2b(x.tobytes(), digest_size=16).digest() if len(x) else None for x in sets]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0).slice(at, len(sets)), batch.column(1).slice(at, len(sets)), pa.array(size), pa.array(digests, pa.binary()), pa.array(sigs, pa.list_(pa.int32()))],
-                names=["id", "tie", "n", "digest", "sig"],
+                [batch.column(0).slice(at, len(sets)), batch.column(1).slice(at, len(sets)), pa.array(size), pa.array(digests, pa.binary()), pa.array(sigs, pa.list_(pa.int32())), pa.array(cmps, pa.binary())],
+                names=["id", "tie", "n", "digest", "sig", "cmp"],
             )
             at += len(sets)
 
@@ -106,9 +122,9 @@ def features(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 def vertices(rows: DataFrame) -> DataFrame:
     """(k, digest, least, id, tie, sig): one row a distinct set. ``k`` is a 64-bit key, or the digest where 64 bits collide."""
     each = rows.where("n > 0").groupBy("digest").agg(
-        F.min("id").alias("least"), F.min(F.struct(F.col("id").isNull().alias("none"), "id", "tie")).alias("held"), F.first("sig").alias("sig"), F.first("n").alias("n")
+        F.min("id").alias("least"), F.min(F.struct(F.col("id").isNull().alias("none"), "id", "tie")).alias("held"), F.first("sig").alias("sig"), F.first("cmp").alias("cmp"), F.first("n").alias("n")
     )
-    named = materialise(each.select(F.xxhash64("digest").alias("k"), "digest", "least", "held.id", "held.tie", "sig", "n"), "near-vertices")
+    named = materialise(each.select(F.xxhash64("digest").alias("k"), "digest", "least", "held.id", "held.tie", "sig", "cmp", "n"), "near-vertices")
     n = named.agg(F.count(F.lit(1)).alias("a"), F.count_distinct("k").alias("b")).first()
     return named if n["a"] == n["b"] else named.withColumn("k", F.col("digest"))
 
@@ -151,12 +167,19 @@ def children(large: DataFrame, vertex: DataFrame) -> DataFrame:
     return held.select("k", _child(F.col("node"), F.col("c"), F.get("sig", F.col("c").cast("int"))).alias("node"))
 
 
-def alike(pairs: DataFrame, vertex: DataFrame, least: int = LEAST_AGREEING) -> DataFrame:
+def _agreeing(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        (xa, ya), (xb, yb) = unpacked(batch.column(2)), unpacked(batch.column(3))
+        mask = pa.array((xa == xb).sum(axis=1) + (ya == yb).sum(axis=1) >= LEAST_AGREEING)
+        yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], names=["a", "b"])
+
+
+def alike(pairs: DataFrame, vertex: DataFrame) -> DataFrame:
     """Pairs whose set sizes allow the threshold and whose sketches agree in enough positions."""
-    a, b = (vertex.select(F.col("k").alias(c), F.col("sig").alias(f"s{c}"), F.col("n").alias(f"n{c}")) for c in "ab")
+    a, b = (vertex.select(F.col("k").alias(c), F.col("cmp").alias(f"s{c}"), F.col("n").alias(f"n{c}")) for c in "ab")
     both = pairs.join(a, "a").join(b, "b").where(F.least("na", "nb") * 100 >= F.greatest("na", "nb") * LEAST_PERCENT)
-    agreeing = F.aggregate(F.zip_with("sa", "sb", lambda x, y: (x == y).cast("int")), F.lit(0), lambda s, x: s + x)
-    return both.where(agreeing >= least).select("a", "b")
+    kind = vertex.schema["k"].dataType.simpleString()
+    return both.select("a", "b", "sa", "sb").mapInArrow(_agreeing, f"a {kind}, b {kind}")
 
 
 def wanted_texts(docs: DataFrame, vertex: DataFrame, pairs: DataFrame, id_col: str, text_col: str, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
@@ -246,12 +269,13 @@ def _across_tiles(kind: pa.DataType):
 
     def run(table: pa.Table) -> pa.Table:
         out = table.column("outside").to_numpy()
-        sig = np.array(table.column("sig").to_pylist(), dtype=np.int32).reshape(len(table), POSITIONS)
+        wide, narrow = unpacked(table.column("cmp"))
         n, keys, label = table.column("n").to_numpy(), table.column("k").to_pylist(), np.unique(np.array(table.column("label").to_pylist(), dtype=object).astype(str), return_inverse=True)[1]
         a, b = np.flatnonzero(out), np.flatnonzero(~out)
-        agreeing = np.zeros((len(a), len(b)), dtype=np.uint8)
-        for i in range(POSITIONS):
-            agreeing += sig[a, i][:, None] == sig[b, i][None, :]
+        agreeing = np.zeros((len(a), len(b)), dtype=np.uint16)
+        for part in (wide, narrow):
+            for i in range(part.shape[1]):
+                agreeing += part[a, i][:, None] == part[b, i][None, :]
         low, high = np.minimum(n[a][:, None], n[b][None, :]), np.maximum(n[a][:, None], n[b][None, :])
         x, y = np.nonzero((agreeing >= LEAST_AGREEING) & (100 * low >= LEAST_PERCENT * high) & (label[a][:, None] != label[b][None, :]))
         pairs = [(min(keys[p], keys[q]), max(keys[p], keys[q])) for p, q in zip(a[x].tolist(), b[y].tolist(), strict=True)]
@@ -270,19 +294,19 @@ def across_components(named: DataFrame, vertex: DataFrame) -> DataFrame:
     kind = vertex.schema["k"].dataType
     outside = F.col("label") != F.col("main")
     tiles = lambda count: F.greatest(F.ceil(count / TILE), F.lit(1)).cast("int")
-    held = named.join(vertex.select("k", "sig", "n"), "k")
+    held = named.join(vertex.select("k", "cmp", "n"), "k")
     place = lambda count: F.pmod(F.xxhash64("k", "node"), tiles(count)).cast("int")
     rest, size = F.col("size") - F.col("inside"), F.col("size")
     spread = lambda count: F.explode(F.sequence(F.lit(0), tiles(count) - 1))
-    left = held.where(outside).select("node", place(rest).alias("x"), spread(size).alias("y"), "k", "label", "sig", "n", F.lit(True).alias("outside"))
-    right = held.select("node", spread(rest).alias("x"), place(size).alias("y"), "k", "label", "sig", "n", F.lit(False).alias("outside"))
+    left = held.where(outside).select("node", place(rest).alias("x"), spread(size).alias("y"), "k", "label", "cmp", "n", F.lit(True).alias("outside"))
+    right = held.select("node", spread(rest).alias("x"), place(size).alias("y"), "k", "label", "cmp", "n", F.lit(False).alias("outside"))
     name = kind.simpleString()
     return left.union(right).groupBy("node", "x", "y").applyInArrow(_across_tiles(to_arrow_type(kind)), f"a {name}, b {name}").distinct()
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", small_node: int = SMALL_NODE, levels: int = LEVELS) -> DataFrame:
     """(id, tie, n_shingles, component, kept): one row for each input row; ``tie`` is the text's 64-bit fingerprint."""
-    rows = materialise(features(docs, id_col, text_col), "near-features")
+    rows = materialise(features(docs, id_col, text_col), "near-features")  # counts, digests and sketches of every row
     vertex = vertices(rows)
     edges = labels = texts = None
     found = []
