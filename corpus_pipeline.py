@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from redundancy_lens.llm import line_dedup, near_dups, quality, secrets
-from redundancy_lens.llm.queries import packed
+from redundancy_lens.llm.queries import SHARED_MEMO, packed
 from redundancy_lens.llm.shared import documents, materialise
 from redundancy_lens.shipping import ship
 
@@ -50,7 +50,7 @@ def secret_spans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of token sequences."""
     ship(spark)
-    return packed(docs)
+    return packed(docs, SHARED_MEMO)
 
 
 STAGES = [

@@ -128,11 +128,11 @@ class LevelPacker:
             self._close(window)
 
 
-def _packer(tokenizer: str, end_id: int, capacity: int):
+def _packer(tokenizer: str, end_id: int, capacity: int, memo: int):
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        coder = piece_ids.loaded(tokenizer)
+        coder = piece_ids.loaded(tokenizer, memo)
         packer = LevelPacker(capacity, TaskContext.get().partitionId() << 32)
         kind = None
 
@@ -160,7 +160,7 @@ def _packer(tokenizer: str, end_id: int, capacity: int):
     return pack
 
 
-def pack_documents(docs: DataFrame, tokenizer: str, end_id: int, capacity: int = 4096, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, doc_tokens, start, length, sequence_id, offset, ids): one row a piece; ids as little-endian 32-bit bytes."""
+def pack_documents(docs: DataFrame, tokenizer: str, end_id: int, capacity: int = 4096, id_col: str = "doc_id", text_col: str = "text", memo: int = piece_ids.MEMO) -> DataFrame:
+    """(id, doc_tokens, start, length, sequence_id, offset, ids): one row a piece; ids as little-endian 32-bit bytes. ``memo`` pieces are remembered a generation."""
     source = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    return source.mapInArrow(_packer(tokenizer, end_id, capacity), f"id {source.schema['id'].dataType.simpleString()}, {PIECES}")
+    return source.mapInArrow(_packer(tokenizer, end_id, capacity, memo), f"id {source.schema['id'].dataType.simpleString()}, {PIECES}")

@@ -32,7 +32,7 @@ _SECONDS[[0x85, 0xA0, 0x9A, 0x80, 0x81]] = True
 class PieceEncoder:
     """Encoder for one vocabulary file of the tokenizers library."""
 
-    def __init__(self, path: str) -> None:
+    def __init__(self, path: str, memo: int = MEMO) -> None:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
@@ -44,6 +44,7 @@ class PieceEncoder:
         self.glue = f" {self.mark} " if self.blanks_go else self.mark
         self.mark_ids = self.library.encode(self.mark, add_special_tokens=False).ids
         self.dtype = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
+        self.memo = memo
         self.new: dict[int, bytes] = {}
         self.old: dict[int, bytes] = {}
 
@@ -95,7 +96,7 @@ class PieceEncoder:
 
     def _values(self, hashes: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> list[bytes]:
         """Ids of distinct pieces, from the memo or the library."""
-        if len(self.new) >= MEMO:
+        if len(self.new) >= self.memo:
             self.old, self.new = self.new, {}
         new, old, keys = self.new, self.old, hashes.tolist()
         values = list(map(new.get, keys))
@@ -168,7 +169,8 @@ class PieceEncoder:
 _LOADED: dict[str, PieceEncoder] = {}
 
 
-def loaded(path: str) -> PieceEncoder:
+def loaded(path: str, memo: int = MEMO) -> PieceEncoder:
+    """One encoder a worker process and file; the first call sets its memo's size."""
     if path not in _LOADED:
-        _LOADED[path] = PieceEncoder(path)
+        _LOADED[path] = PieceEncoder(path, memo)
     return _LOADED[path]

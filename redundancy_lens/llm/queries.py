@@ -15,6 +15,9 @@ FILE_VOCABULARY = "byte_bpe_50k.json"
 PACK_VOCABULARY = "word_bpe_49k.json"
 END_ID = 2
 
+#: Pieces remembered in a generation where packing has the workers to itself; in the pipeline it shares them with other stages.
+PACK_MEMO, SHARED_MEMO = 600_000, 250_000
+
 
 def vocabulary(name: str) -> str:
     from redundancy_lens import _tokenizer_assets
@@ -54,13 +57,13 @@ def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select(F.col("id").alias("doc_id"), "start", "n_tokens", F.crc32("ids").alias("ids_crc32"))
 
 
-def packed(docs: DataFrame) -> DataFrame:
-    out = packing.pack_documents(docs, vocabulary(PACK_VOCABULARY), END_ID)
+def packed(docs: DataFrame, memo: int) -> DataFrame:
+    out = packing.pack_documents(docs, vocabulary(PACK_VOCABULARY), END_ID, memo=memo)
     return out.select(F.col("id").alias("doc_id"), "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
 
 
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packed(documents(spark, sf_dir))
+    return packed(documents(spark, sf_dir), PACK_MEMO)
 
 
 def _spelled(out: DataFrame, kinds: tuple[str, ...]) -> DataFrame:

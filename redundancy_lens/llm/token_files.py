@@ -23,6 +23,9 @@ from pyspark.sql import functions as F
 from redundancy_lens.llm import piece_ids
 from redundancy_lens.llm.shared import materialise, shared_path
 
+#: Pieces in a generation of the encoder's memo: this operator does little else, so it may take more.
+MEMO = 500_000
+
 MANIFEST = "part int, file string, width int, n_docs long, n_tokens long"
 
 
@@ -34,7 +37,7 @@ def _writer(folder: str, tokenizer: str, end_id: int):
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        coder = piece_ids.loaded(tokenizer)
+        coder = piece_ids.loaded(tokenizer, MEMO)
         system, root = _opened(folder)
         part = TaskContext.get().partitionId()
         name = f"{part:08d}-{uuid.uuid4().hex}"
