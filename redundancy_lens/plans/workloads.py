@@ -124,7 +124,7 @@ def values_of(df: DataFrame, key: Sequence[str], scope: str = "qualified") -> Da
 def run_stats(cell: DataFrame, phi: float = 0.0, parts: int = 8) -> DataFrame:
     """One row (objects, leaves, passes, pairs_all, pairs_shared, seconds): the cost of summarising a relation.
 
-    ``pairs_shared`` are the pairs that share a coordinate, which is what the join enumerates, against all pairs of a plain run.
+    ``pairs_shared`` are the rows of the join on coordinates (a pair counts once for each coordinate it shares), against all pairs of a plain run.
     """
     import time
 
