@@ -1,6 +1,7 @@
 """Secret scanning with a recursive decoding worklist.
 
-A text is scanned for secrets, then for encoded regions: tokens with URL or Unicode escapes and runs of
+A text is scanned for secrets, then for encoded regions: the whole text and each token with its URL or Unicode escapes
+decoded (a secret may hold blanks), and runs of
 base64 (which may hold a compressed layer).  Each decoded layer goes on a worklist and is scanned in turn until
 nothing new comes out; layers already seen for the same region end the recursion.  Spans found in
 a layer are mapped back to code points of the original text.
@@ -162,7 +163,8 @@ def decoded_layers(text: str) -> list[Layer]:
     """Every layer that one step of decoding gives."""
     out = []
     if "%" in text or "\\" in text:
-        for m in TOKEN.finditer(text):
+        out += [_unescaped(text, 0, PERCENT, _percent), _unescaped(text, 0, SLASHED, _slashed)]
+        for m in TOKEN.finditer(text) if any(out) else ():
             token, at = m[0], m.start()
             if "%" in token or "\\" in token:
                 out += [_unescaped(token, at, PERCENT, _percent), _unescaped(token, at, SLASHED, _slashed)]

@@ -375,3 +375,12 @@ def test_pipeline_stages(spark, docs):
             kept = {i for i, v in brute_components([(r["doc_id"], r["text"]) for r in before.collect()]).items() if v[2]}
             assert {r["doc_id"] for r in rows.collect()} == kept
     assert corpus_pipeline.STAGES[-1][1](spark, rows, "").select("doc_id").distinct().count() == rows.count()
+
+
+@pytest.mark.parametrize("text, covered", [
+    ('{\\u0022password\\u0022: \\u0022hunter22xyz\\u0022}', 'password\\u0022: \\u0022hunter22xyz'), ("api_key%3A abcdef123456", "api_key%3A abcdef123456"), ("password\\u003d hunter22", "password\\u003d hunter22"),
+    ("token%22 : %22abcdef99", "token%22 : %22abcdef99"), ("é %70assword \\u003d hunter22", "%70assword \\u003d hunter22"), ("token: %70assword%3Dhunter22", "%70assword%3Dhunter22"),
+])
+def test_secrets_whose_decoded_form_holds_blanks(text, covered):
+    at = text.index(covered)
+    assert ("assign", at, at + len(covered)) in secrets.scan(text)[1]
