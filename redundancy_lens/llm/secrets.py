@@ -13,14 +13,15 @@ stay, decoded ones are added.
 from __future__ import annotations
 
 import base64
-import binascii
 import bz2
 import hashlib
+import io
 import lzma
 import re
 import zlib
 from bisect import bisect_right
 from collections import deque
+from collections.abc import Iterator
 
 import zstandard
 
@@ -37,7 +38,12 @@ LEAST_VALUE, LEAST_ACCESS = 6, 20
 TOKEN = re.compile(r"\S+")
 PERCENT = re.compile(r"(?:%[0-9A-Fa-f]{2})+")
 SLASHED = re.compile(r"\\u([0-9A-Fa-f]{4})|\\x([0-9A-Fa-f]{2})|\\U([0-9A-Fa-f]{8})")
-RUN = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
+#: Base64 in one line or wrapped; the last line of it may be short.
+RUN = re.compile(r"[A-Za-z0-9+/_-]{16,}(?:[\x20\t]*\r?\n[\x20\t]*[A-Za-z0-9+/_-]{16,})*(?:[\x20\t]*\r?\n[\x20\t]*[A-Za-z0-9+/_-]+)?={0,2}")
+LINE = re.compile(r"[A-Za-z0-9+/=_-]+")
+#: How gzip, bzip2, xz, zstandard and zlib start in base64.
+PACKED = re.compile(r"(?=H4sI|Qlpo|/Td6WFoA|KLUv/|eA[E-H]|eF[4-7]|eJ[w-z]|eN[o-r])")
+UNBROKEN = b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_-= \t\r\n"
 
 
 def base_spans(text: str) -> list[tuple[str, int, int]]:
@@ -88,70 +94,164 @@ def _unescaped(token: str, at: int, pattern: re.Pattern, decode) -> Layer | None
 
 
 def _percent(m: re.Match) -> str:
-    return bytes.fromhex(m[0].replace("%", "")).decode("utf-8")
+    return bytes.fromhex(m[0].replace("%", "")).decode("utf-8", "surrogateescape")
 
 
 def _slashed(m: re.Match) -> str:
     return chr(int(m[1] or m[2] or m[3], 16))
 
 
-#: A compressed layer that expands beyond this many bytes is left alone: the guard against decompression bombs.
-LARGEST_LAYER = 64 << 20
+#: Bytes of an inflated layer that are scanned at once; a longer one is scanned in windows that overlap by ``OVERLAP``.
+LARGEST_LAYER, OVERLAP, FEED = 64 << 20, 64 << 10, 1 << 16
+
+
+def _stream(data: bytes):
+    """The decompressor for what ``data`` starts with, or None."""
+    if data[:4] == b"\x28\xb5\x2f\xfd":
+        return zstandard.ZstdDecompressor()
+    if data[:2] == b"\x1f\x8b":
+        return zlib.decompressobj(31)
+    if data[:3] == b"BZh":
+        return bz2.BZ2Decompressor()
+    if data[:6] == b"\xfd7zXZ\x00":
+        return lzma.LZMADecompressor()
+    if len(data) > 1 and data[0] == 0x78 and (data[0] << 8 | data[1]) % 31 == 0:
+        return zlib.decompressobj()
+    return None
+
+
+_BROKEN = (zlib.error, OSError, EOFError, ValueError, lzma.LZMAError, zstandard.ZstdError)
 
 
 def inflate(data: bytes, largest: int = LARGEST_LAYER) -> bytes | None:
-    """The whole content of a gzip, zlib, bzip2, xz or zstandard layer, or None."""
+    """The whole content of a gzip, zlib, bzip2, xz or zstandard layer, or None where it is broken or beyond ``largest``."""
     try:
-        if data[:4] == b"\x28\xb5\x2f\xfd":
-            out = zstandard.ZstdDecompressor().stream_reader(data).read(largest + 1)
-            return out if len(out) <= largest else None
-        if data[:2] == b"\x1f\x8b":
-            stream = zlib.decompressobj(31)
-        elif data[:3] == b"BZh":
-            stream = bz2.BZ2Decompressor()
-        elif data[:6] == b"\xfd7zXZ\x00":
-            stream = lzma.LZMADecompressor()
-        elif len(data) > 2 and data[0] == 0x78 and (data[0] << 8 | data[1]) % 31 == 0:
-            stream = zlib.decompressobj()
-        else:
+        stream = _stream(data)
+        if stream is None:
             return None
+        if isinstance(stream, zstandard.ZstdDecompressor):
+            out = stream.stream_reader(data).read(largest + 1)
+            return out if len(out) <= largest else None
         out = stream.decompress(data, largest + 1)
         return out if stream.eof and len(out) <= largest else None
-    except (zlib.error, OSError, EOFError, ValueError, lzma.LZMAError, zstandard.ZstdError):
+    except _BROKEN:
         return None
 
 
-def _readable(data: bytes) -> str | None:
+def _inflated(data: bytes) -> Iterator[tuple[bytes, int]]:
+    """(content, bytes of ``data`` used so far) in pieces of bounded size, member after member; what precedes a fault is given too."""
+    at = 0
     try:
-        text = data.decode("utf-8")
-    except UnicodeDecodeError:
-        return None
-    return text if text and all(c.isprintable() or c in "\t\r\n" for c in text) else None
+        while (stream := _stream(data[at : at + 8])) is not None:
+            if isinstance(stream, zstandard.ZstdDecompressor):
+                reader = stream.stream_reader(io.BytesIO(data[at:]), read_across_frames=True)
+                while piece := reader.read(1 << 20):
+                    yield piece, len(data)
+                return
+            start, more = at, b""
+            while not stream.eof:
+                fed = more
+                if not fed and getattr(stream, "needs_input", True):
+                    fed = data[at : at + FEED]
+                    at += len(fed)
+                    if not fed:
+                        if hasattr(stream, "flush"):
+                            yield stream.flush(), at
+                        return
+                piece = stream.decompress(fed, 1 << 20)
+                more = getattr(stream, "unconsumed_tail", b"")
+                if stream.eof:
+                    at -= len(stream.unused_data)
+                if piece:
+                    yield piece, at
+            if at == start:
+                return
+    except _BROKEN:
+        return
+
+
+def _faulty(head: bytes) -> bool:
+    """Whether a zlib layer breaks off in its head, as what only looks like one soon does."""
+    try:
+        if head[:1] == b"x":
+            zlib.decompressobj().decompress(head, 1 << 20)
+    except zlib.error:
+        return True
+    return False
+
+
+def _windows(data: bytes, largest: int) -> Iterator[tuple[str, int]]:
+    """(text, bytes of ``data`` used) of a compressed layer: whole up to ``largest`` bytes, else in windows that overlap.
+
+    A window starts again at the blanks and base64 characters that end the one before, so that none is split, and ``OVERLAP`` before them.
+    """
+    held, size, used, total = [], 0, 0, 0
+    for piece, used in _inflated(data):
+        held.append(piece)
+        size += len(piece)
+        if size >= largest:
+            total = total or deque(_inflated(data), maxlen=1)[0][1]
+            whole = b"".join(held)
+            yield whole.decode("utf-8", "surrogateescape"), total
+            open_from = len(whole.rstrip(UNBROKEN))
+            held = [whole[max(0, open_from - OVERLAP) if open_from > largest // 2 else max(0, len(whole) - OVERLAP) :]]
+            size = len(held[0])
+    if size:
+        yield b"".join(held).decode("utf-8", "surrogateescape"), total or used
+
+
+class Run:
+    """A run of base64, its lines joined. ``body`` is spelled with + and /; ``places`` are (index in ``full``, place in the text) of its lines."""
+
+    def __init__(self, m: re.Match) -> None:
+        lines = [(x.start(), x[0]) for x in LINE.finditer(m[0])]
+        self.full = "".join(x for _, x in lines).replace("-", "+").replace("_", "/")
+        self.body = self.full.rstrip("=")
+        self.at, self.places, size = [], [], 0
+        for start, x in lines:
+            self.at.append(size)
+            self.places.append(m.start() + start)
+            size += len(x)
+
+    def place(self, i: int) -> int:
+        k = bisect_right(self.at, i) - 1
+        return self.places[k] + i - self.at[k]
+
+    def decoded(self, start: int, end: int | None = None) -> bytes:
+        """What the characters from ``start`` on decode to; a character that is left over is dropped."""
+        body = self.body[start:end]
+        body = body[: len(body) - (len(body) % 4 == 1)]
+        return base64.b64decode(body + "=" * (-len(body) % 4))
+
+    def span(self, first: int, past: int) -> tuple[int, int]:
+        """The range of the text that holds the characters, clipped to the run."""
+        return self.place(first), self.place(min(past, len(self.full)) - 1) + 1
+
+
+class Armoured:
+    """A layer in base64 read from ``start`` on: groups of four characters map to three bytes."""
+
+    def __init__(self, run: Run, start: int) -> None:
+        self.run, self.start, self.text = run, start, run.decoded(start).decode("utf-8", "surrogateescape")
 
+    def origin(self, start: int, end: int) -> tuple[int, int]:
+        low = len(self.text[:start].encode("utf-8", "surrogateescape"))
+        high = low + len(self.text[start:end].encode("utf-8", "surrogateescape"))
+        return self.run.span(self.start + 4 * (low // 3), self.start + 4 * ((high - 1) // 3) + 4)
 
-def _unarmoured(run: str, at: int) -> Layer | None:
-    """The text in a base64 run; groups of four characters map to three bytes, a compressed layer to the whole run."""
-    body = run.rstrip("=").replace("-", "+").replace("_", "/")
-    if len(body) % 4 == 1:
-        return None
-    try:
-        data = base64.b64decode(body + "=" * (-len(body) % 4))
-    except (binascii.Error, ValueError):
-        return None
-    content = inflate(data)
-    if content is not None:
-        text = _readable(content)
-        return text and Layer(text, [0], [(at, at + len(run))], [False])
-    text = _readable(data)
-    if not text:
-        return None
-    cuts, ranges, byte = [], [], 0
-    for i, c in enumerate(text):
-        width = len(c.encode("utf-8"))
-        cuts.append(i)
-        ranges.append((at + 4 * (byte // 3), min(at + len(run), at + 4 * ((byte + width - 1) // 3) + 4)))
-        byte += width
-    return Layer(text, cuts, ranges, [False] * len(cuts))
+
+def _unarmoured(run: Run, largest: int) -> Iterator[Layer | Armoured]:
+    """The layers in a run: read at all four alignments, for what precedes the base64 shifts it, and from every head of a compressed layer.
+
+    Bytes that are no UTF-8 become one lone surrogate each; no pattern matches those.
+    """
+    for start in range(4):
+        yield Armoured(run, start)
+    for m in PACKED.finditer(run.body):
+        head = run.decoded(m.start(), m.start() + 4096)
+        for text, used in _windows(head if _faulty(head) else run.decoded(m.start()), largest):
+            end = m.start() + 4 * -(-used // 3)
+            yield Layer(text, [0], [run.span(m.start(), end)], [False])
 
 
 def _suspect(word: str) -> bool:
@@ -159,28 +259,34 @@ def _suspect(word: str) -> bool:
     return len(word) >= 16 and not (word.isalpha() and (word[1:].islower() or word.isupper()))
 
 
-def decoded_layers(text: str) -> list[Layer]:
+def decoded_layers(text: str, largest: int = LARGEST_LAYER) -> Iterator[Layer | Armoured]:
     """Every layer that one step of decoding gives."""
-    out = []
     if "%" in text or "\\" in text:
-        out += [_unescaped(text, 0, PERCENT, _percent), _unescaped(text, 0, SLASHED, _slashed)]
-        for m in TOKEN.finditer(text) if any(out) else ():
+        whole = [x for x in (_unescaped(text, 0, PERCENT, _percent), _unescaped(text, 0, SLASHED, _slashed)) if x]
+        yield from whole
+        for m in TOKEN.finditer(text) if whole else ():
             token, at = m[0], m.start()
             if "%" in token or "\\" in token:
-                out += [_unescaped(token, at, PERCENT, _percent), _unescaped(token, at, SLASHED, _slashed)]
+                yield from (x for x in (_unescaped(token, at, PERCENT, _percent), _unescaped(token, at, SLASHED, _slashed)) if x)
     if any(_suspect(w) for w in [w for w in text.split() if len(w) > 15]):
-        out += [_unarmoured(m[0], m.start()) for m in RUN.finditer(text) if _suspect(m[0])]
-    return [x for x in out if x]
+        for m in RUN.finditer(text):
+            if any(_suspect(w) for w in m[0].split()):
+                yield from _unarmoured(Run(m), largest)
 
 
-def scan(text: str) -> tuple[list, list]:
+def scan(text: str, largest: int = LARGEST_LAYER) -> tuple[list, list]:
     """(base spans, all spans) of a text."""
     base = base_spans(text)
     found = set(base)
-    work = deque((layer, (layer,)) for layer in decoded_layers(text))
+    work = [(decoded_layers(text, largest), ())]
     seen = set()
     while work:
-        layer, path = work.popleft()
+        layers, above = work[-1]
+        layer = next(layers, None)
+        if layer is None:
+            work.pop()
+            continue
+        path = (*above, layer)
         span = (0, len(layer.text))
         for up in reversed(path):
             span = up.origin(*span)
@@ -192,7 +298,7 @@ def scan(text: str) -> tuple[list, list]:
             for up in reversed(path):
                 a, b = up.origin(a, b)
             found.add((kind, a, b))
-        work.extend((inner, (*path, inner)) for inner in decoded_layers(layer.text))
+        work.append((decoded_layers(layer.text, largest), path))
     return base, list(found)
 
 

@@ -384,3 +384,34 @@ def test_pipeline_stages(spark, docs):
 def test_secrets_whose_decoded_form_holds_blanks(text, covered):
     at = text.index(covered)
     assert ("assign", at, at + len(covered)) in secrets.scan(text)[1]
+
+
+def _coded(text, pack=lambda x: x):
+    return base64.b64encode(pack(text.encode())).decode()
+
+
+def test_secrets_in_layers_of_any_form():
+    secret, rng = "password=hunter2hunter2", random.Random(4)
+    noise = " ".join(f"{rng.getrandbits(64):x}"[:9] for _ in range(60))
+    cases = [_coded(f"{mark} {secret} é", pack) for mark in (" ", "　", "‍", "­", "﻿", "\x0c", "\x00") for pack in (lambda x: x, gzip.compress)]
+    cases += [base64.b64encode(b"\xff\xfe " + secret.encode()).decode(), base64.b64encode(gzip.compress(noise.encode() + b" " + secret.encode())[:-9]).decode()]
+    cases += [head + _coded(f"xx {secret} yy", pack) for head in ("https://h.example/x/", "key-", "key_", "ab", "abc") for pack in (lambda x: x, gzip.compress, zlib.compress)]
+    for end in ("\n", "\r\n"):
+        for wide in (64, 76):
+            for code in (_coded(noise[:41] + secret + noise), _coded(f"{noise} {secret}", gzip.compress), _coded(f"{noise} {secret}", zlib.compress)):
+                cases.append(end.join(code[i : i + wide] for i in range(0, len(code), wide)))
+    for code in cases:
+        text = f"vor é {code} nach"
+        full = [s for s in secrets.scan(text)[1] if s[0] == "assign"]
+        assert len(full) == 1 and text.index(code) <= full[0][1] < full[0][2] <= text.index(code) + len(code), code
+
+
+def test_secrets_in_a_layer_larger_than_a_window():
+    secret = "password=hunter2hunter2"
+    for at in (1 << 20) - 5, 3 << 20, (5 << 20) - 30:
+        large = ("a, " * (2 << 20))[:at] + f" {secret} " + "b, " * 200_000
+        code = _coded(large, gzip.compress)
+        assert {s for s in secrets.scan(f"x {code} y", 1 << 20)[1] if s[0] == "assign"} == {("assign", 2, 2 + len(code))}
+    inner = _coded(f"{secret} " + " ".join(str(i * i) for i in range(9000)), gzip.compress)
+    code = _coded("a, " * 349_000 + inner + " b," * 200_000, gzip.compress)
+    assert {s for s in secrets.scan(f"x {code} y", 1 << 20)[1] if s[0] == "assign"} == {("assign", 2, 2 + len(code))}
