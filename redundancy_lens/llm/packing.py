@@ -132,7 +132,7 @@ def _packer(tokenizer: str, end_id: int, capacity: int, memo: int):
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        coder = piece_ids.loaded(tokenizer, memo)
+        coder = piece_ids.loaded(tokenizer, memo, added=True)
         packer = LevelPacker(capacity, TaskContext.get().partitionId() << 32)
         kind = None
 

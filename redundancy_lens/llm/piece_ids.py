@@ -3,6 +3,9 @@
 A text is cut only where the vocabulary's own splitter always cuts, so the ids of the pieces joined are the ids of
 the text.  Cutting, hashing and joining are done on arrays for a slice of texts; the library sees each piece that is not in
 a memo of two generations of bounded size.  Pieces are told apart by 64-bit hashes of their bytes and lengths.
+
+With ``added`` the library keeps its defaults: a text that holds an added token of the vocabulary is encoded by it whole.
+Without, such a token is read as any other text.
 """
 
 from __future__ import annotations
@@ -13,6 +16,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 from redundancy_lens.llm import words
 from redundancy_lens.llm.byte_bpe import SPACE, coarse_pattern
@@ -32,11 +36,14 @@ _SECONDS[[0x85, 0xA0, 0x9A, 0x80, 0x81]] = True
 class PieceEncoder:
     """Encoder for one vocabulary file of the tokenizers library."""
 
-    def __init__(self, path: str, memo: int = MEMO) -> None:
+    def __init__(self, path: str, memo: int = MEMO, added: bool = False) -> None:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.library.encode_special_tokens = True
+        self.library.encode_special_tokens = not added
+        tokens = self.library.get_added_tokens_decoder().values() if added else ()
+        #: A token that is sought in the normalised text can't be told from the text itself: every text goes whole.
+        self.added = [""] if any(t.normalized for t in tokens) else [t.content for t in tokens]
         with open(path, encoding="utf-8") as f:
             self.blanks_go = json.load(f)["pre_tokenizer"]["type"] == "Sequence"
         self.cut = re.compile(f"[^{SPACE}]+") if self.blanks_go else coarse_pattern()
@@ -141,22 +148,33 @@ class PieceEncoder:
         known = dict(zip(names, self._coded(names), strict=True))
         return b"".join([known[p] for p in pieces])
 
+    def _holders(self, column: pa.Array) -> np.ndarray:
+        """Whether each text holds an added token."""
+        out = np.zeros(len(column), dtype=bool)
+        for token in self.added:
+            out |= pc.fill_null(pc.match_substring(column, token), False).to_numpy(zero_copy_only=False)
+        return out
+
     def encode_column(self, column: pa.Array) -> Iterator[tuple[int, list[bytes]]]:
         """(first row, ids of successive texts as little-endian integers of ``dtype``); null is the empty text."""
         data, offsets = words.utf8(column)
         n, lo = len(offsets) - 1, 0
+        holders = self._holders(column)
         while lo < n:
             hi = min(n, max(lo + 1, int(np.searchsorted(offsets, offsets[lo] + SLICE, side="right")) - 1))
             part, cuts = data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
             suspect = np.flatnonzero(_LEADS[part[:-1]] & _SECONDS[part[1:]]) if len(part) else part
             wide = [r for r in np.unique(np.searchsorted(cuts, suspect, side="right") - 1).tolist() if WIDE_BLANK.search(column[lo + r].as_py())] if len(suspect) else []
-            if wide:
+            whole = np.flatnonzero(holders[lo:hi]).tolist()
+            if wide or whole:
                 keep = np.ones(hi - lo, dtype=bool)
-                keep[wide] = False
+                keep[wide + whole] = False
                 size = np.diff(cuts)
                 out = self._narrow(part[np.repeat(keep, size)], np.concatenate([np.zeros(1, np.int64), np.cumsum(size * keep)]))
                 for r in wide:
                     out[r] = self._plain(column[lo + r].as_py())
+                for r in whole:
+                    out[r] = self._each([column[lo + r].as_py()])[0]
             else:
                 out = self._narrow(part, cuts)
             yield lo, out
@@ -166,11 +184,11 @@ class PieceEncoder:
         return [x for _, part in self.encode_column(pa.array(texts, pa.string())) for x in part]
 
 
-_LOADED: dict[str, PieceEncoder] = {}
+_LOADED: dict[tuple[str, bool], PieceEncoder] = {}
 
 
-def loaded(path: str, memo: int = MEMO) -> PieceEncoder:
-    """One encoder a worker process and file; the first call sets its memo's size."""
-    if path not in _LOADED:
-        _LOADED[path] = PieceEncoder(path, memo)
-    return _LOADED[path]
+def loaded(path: str, memo: int = MEMO, added: bool = False) -> PieceEncoder:
+    """One encoder a worker process, file and reading of added tokens; the first call sets its memo's size."""
+    if (path, added) not in _LOADED:
+        _LOADED[path, added] = PieceEncoder(path, memo, added)
+    return _LOADED[path, added]

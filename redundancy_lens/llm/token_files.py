@@ -37,7 +37,7 @@ def _writer(folder: str, tokenizer: str, end_id: int):
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        coder = piece_ids.loaded(tokenizer, MEMO)
+        coder = piece_ids.loaded(tokenizer, MEMO, added=True)
         system, root = _opened(folder)
         part = TaskContext.get().partitionId()
         name = f"{part:08d}-{uuid.uuid4().hex}"

@@ -415,3 +415,25 @@ def test_secrets_in_a_layer_larger_than_a_window():
     inner = _coded(f"{secret} " + " ".join(str(i * i) for i in range(9000)), gzip.compress)
     code = _coded("a, " * 349_000 + inner + " b," * 200_000, gzip.compress)
     assert {s for s in secrets.scan(f"x {code} y", 1 << 20)[1] if s[0] == "assign"} == {("assign", 2, 2 + len(code))}
+
+
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_piece_ids_equal_the_untouched_library(spark, name, texts):
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path(name)
+    library = Tokenizer.from_file(path)
+    own, rng = piece_ids.loaded(path, added=True), random.Random(6)
+    odd = ["".join(rng.choice(["a", "É", "ß", " ", "  ", "\n", "　", "'S", "漢", "9", "<|", "|>", "<|endoftext|>", "<|startoftext|>", "<|ENDOFTEXT|>", "endoftext"]) for _ in range(rng.randint(0, 12))) for _ in range(2000)]
+    every = [t or "" for t in texts] + odd
+    want = [x.ids for x in library.encode_batch_fast(every, add_special_tokens=False)]
+    assert [np.frombuffer(x, own.dtype).tolist() for x in own.encode_many(every)] == want
+    rows = [(1, "a <|endoftext|> b"), (2, "<|startoftext|>x"), (3, None), (4, "plain")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = {i: [*library.encode(t or "", add_special_tokens=False).ids, 2] for i, t in rows}
+    got = by_id(token_files.tokens_on_disk(spark, docs, path, 2))
+    assert {i: np.frombuffer(got[i]["ids"], "<u4").tolist() for i in want} == want
+    packed = collections.defaultdict(list)
+    for p in sorted(packing.pack_documents(docs, path, 2).collect(), key=lambda p: p["start"]):
+        packed[p["id"]] += np.frombuffer(p["ids"], "<u4").tolist()
+    assert packed == want
