@@ -10,7 +10,8 @@ The weights are fitted on a bounded sample of documents, whose base spans are th
 the base patterns by themselves are left out, so the fit tells what the surroundings say.
 
 Defined results: a null or empty text has no spans; base spans always stay; a candidate is added where its
-belief in one label is at least ``least_belief`` and it touches no base span.
+belief in one label is at least ``least_belief``, it touches no base span and a path of skip links joins it to one.  Shape
+and neighbours alone add nothing, whatever else stands in the document.
 """
 
 from __future__ import annotations
@@ -158,6 +159,23 @@ def links_of(nodes: list[Node]) -> list[tuple[int, int, int]]:
     return links
 
 
+def backed(nodes: list[Node], links: list[tuple[int, int, int]]) -> list[bool]:
+    """Whether a path of skip links joins each node to a base span."""
+    near: list[list[int]] = [[] for _ in nodes]
+    for i, j, kind in links:
+        if kind:
+            near[i].append(j)
+            near[j].append(i)
+    out = [bool(n.given) for n in nodes]
+    work = [i for i, given in enumerate(out) if given]
+    while work:
+        for j in near[work.pop()]:
+            if not out[j]:
+                out[j] = True
+                work.append(j)
+    return out
+
+
 @dataclass
 class Field:
     """Fitted weights: unary by feature and label, and one log-odds for sharing a label by kind of link."""
@@ -198,16 +216,20 @@ class Field:
         return p / p.sum(axis=1, keepdims=True) if n else p
 
     def scan(self, text: str) -> tuple[list, list]:
-        """(base spans, all spans). Without a base span there is no evidence to carry, so nothing can be added."""
+        """(base spans, all spans). Only what skip links join to a base span can be added, so a text without one is done."""
         base = base_spans(text)
         if not base:
             return base, base
         nodes = nodes_of(text, base)
         if len(nodes) == len(base):
             return base, base
-        beliefs = self.beliefs(nodes, links_of(nodes))
+        links = links_of(nodes)
+        joined = backed(nodes, links)
+        if sum(joined) == len(base):
+            return base, base
+        beliefs = self.beliefs(nodes, links)
         best = beliefs.argmax(axis=1)
-        added = [(KINDS[b - 1], x.start, x.end) for x, b, p in zip(nodes, best, beliefs.max(axis=1), strict=True) if not x.given and b and p >= self.least_belief]
+        added = [(KINDS[b - 1], x.start, x.end) for x, b, p, ok in zip(nodes, best, beliefs.max(axis=1), joined, strict=True) if ok and not x.given and b and p >= self.least_belief]
         return base, base + added
 
 

@@ -437,3 +437,13 @@ def test_piece_ids_equal_the_untouched_library(spark, name, texts):
     for p in sorted(packing.pack_documents(docs, path, 2).collect(), key=lambda p: p["start"]):
         packed[p["id"]] += np.frombuffer(p["ids"], "<u4").tolist()
     assert packed == want
+
+
+def test_a_lone_candidate_is_treated_alike_in_all_documents():
+    sure = np.zeros((pii.N_FEATURES, len(pii.LABELS)))
+    sure[0, pii.LABELS.index("phone")] = 5.0
+    model, lone = pii.Field(sure, (0.0, 3.0, 3.0)), "phone 030-12345678"
+    for other in ("", " filler" * 30 + " mail jo@x.org", " host 10.0.0.1"):
+        base, full = model.scan(lone + other)
+        assert full == base and not any(x[0] == "phone" for x in base)
+    assert ("phone", 6, 18) in model.scan(lone + " filler" * 30 + " or +49 030 12345678")[1]
