@@ -33,12 +33,23 @@ def equality_dedup(df: DataFrame, attrs: Sequence[str] | None = None) -> DataFra
     return df.dropDuplicates(list(attrs) if attrs else None)
 
 
-def edit_distance_pairs(df: DataFrame, column: str, max_distance: int, block: int = 4) -> DataFrame:
-    """(a, b, distance): distinct values within an edit distance, compared inside blocks of an equal prefix. For contrast only: it looks inside values."""
-    values = df.select(F.col(column).alias("v")).where(F.col(column).isNotNull()).distinct().withColumn("k", F.substring("v", 1, block))
-    a, b = values.select(F.col("v").alias("a"), "k"), values.select(F.col("v").alias("b"), "k")
-    close = a.join(b, "k").where((F.col("a") < F.col("b")) & (F.abs(F.length("a") - F.length("b")) <= max_distance))
-    return close.select("a", "b", F.levenshtein("a", "b").alias("distance")).where(F.col("distance") <= max_distance)
+def edit_distance_pairs(df: DataFrame, column: str, max_distance: int) -> DataFrame:
+    """(a, b, distance): all pairs of distinct values within an edit distance. For contrast only: it looks inside values.
+
+    A value is split into ``max_distance`` + 1 segments. That many edits leave one of them whole and shift it by so many
+    places at most, so a join of segments with substrings of values as long or longer finds every pair; distances are then computed.
+    """
+    d = max_distance
+    values = df.select(F.col(column).alias("v")).where(F.col(column).isNotNull()).distinct().withColumn("n", F.length("v"))
+    cut = lambda n, i: F.floor(n * i / (d + 1)).cast("int")
+    parts = F.explode(F.array(*(F.lit(i) for i in range(d + 1)))).alias("i")
+    size = cut(F.col("l"), F.col("i") + 1) - cut(F.col("l"), F.col("i"))
+    held = values.select(F.col("v").alias("x"), F.col("n").alias("l"), parts).select("x", "l", "i", F.col("x").substr(cut(F.col("l"), F.col("i")) + 1, size).alias("part"))
+    probes = values.select("v", "n", F.explode(F.sequence(F.greatest(F.col("n") - d, F.lit(0)), "n")).alias("l")).select("v", "n", "l", parts)
+    probes = probes.select("v", "n", "l", "i", F.explode(F.sequence(F.lit(-d), F.lit(d))).alias("shift")).withColumn("p", cut(F.col("l"), F.col("i")) + F.col("shift"))
+    probes = probes.where((F.col("p") >= 0) & (F.col("p") + size <= F.col("n"))).select("l", "i", F.col("v").substr(F.col("p") + 1, size).alias("part"), F.col("v").alias("y")).distinct()
+    pairs = held.join(probes, ["l", "i", "part"]).where("x != y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    return pairs.select("a", "b", F.levenshtein("a", "b").alias("distance")).where(F.col("distance") <= d)
 
 
 def vector_cells(df: DataFrame, key: str, vector: str) -> DataFrame:

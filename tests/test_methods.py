@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import itertools
+import random
 
 import numpy as np
 import pytest
@@ -190,3 +191,20 @@ def test_every_query_has_a_unique_name_and_known_oracles():
     from redundancy_lens.plans import catalogue
 
     assert len(catalogue.QUERIES) > 110 and set(catalogue.ORACLES) <= set(catalogue.QUERIES)
+
+
+def test_edit_distance_pairs_equal_all_pairs(spark):
+    rng = random.Random(5)
+    names = {"SMALL PLATED TIN", "SMLL PLATED TIN", "XSMALL PLATED TIN", "", "a", "ab", "abc", "漢字 é"}
+    for _ in range(60):
+        x = list(rng.choice(["SMALL PLATED TIN", "LARGE BRUSHED", "abc", "wxyz"]))
+        for _ in range(rng.randint(1, 4)):
+            at = rng.randint(0, len(x))
+            x[at : at + rng.randint(0, 1)] = rng.choice(["", "q", "S", "é"])
+        names.add("".join(x))
+    df = spark.createDataFrame([(x,) for x in [*names, None, "a"]], "name string")
+    df.select("name").distinct().createOrReplaceTempView("edit_names")
+    for d in (0, 1, 3):
+        want = {tuple(r) for r in spark.sql(f"SELECT a.name, b.name, levenshtein(a.name, b.name) AS k FROM edit_names a JOIN edit_names b ON a.name < b.name WHERE levenshtein(a.name, b.name) <= {d}").collect()}
+        assert {tuple(r) for r in baselines.edit_distance_pairs(df, "name", d).collect()} == want
+    assert ("SMALL PLATED TIN", "SMLL PLATED TIN", 1) in want
