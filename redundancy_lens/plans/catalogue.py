@@ -860,12 +860,23 @@ def asof_events(spark, d):
     return relational.asof_join(left, right, "ts", ["user_id"], ["value"]).select("event_id", F.round("last_value", 6).alias("last_value"))
 
 
+def _events_within(e, begins):
+    """(iid, n): the events in the ten minutes from each of ``begins`` on."""
+    spans = begins.select(F.col("event_id").alias("iid"), F.col("ts").alias("a"), (F.col("ts") + F.expr("INTERVAL 10 MINUTES")).alias("b"))
+    return relational.interval_join(e.select("ts"), spans, "ts", "a", "b", 600.0).groupBy("iid").agg(F.count(F.lit(1)).alias("n"))
+
+
 @query("""WITH i AS (SELECT event_id AS iid, ts AS a, ts + INTERVAL 10 MINUTE AS b FROM events WHERE event_id % 100 = 0)
 SELECT iid, count(*) AS n FROM events JOIN i ON ts >= a AND ts < b GROUP BY iid""")
 def interval_events(spark, d):
     e = ev.instants(load(spark, d, "events"))
-    spans = e.where("event_id % 100 = 0").select(F.col("event_id").alias("iid"), F.col("ts").alias("a"), (F.col("ts") + F.expr("INTERVAL 10 MINUTES")).alias("b"))
-    return relational.interval_join(e.select("ts"), spans, "ts", "a", "b", 600.0).groupBy("iid").agg(F.count(F.lit(1)).alias("n"))
+    return _events_within(e, e.where("event_id % 100 = 0"))
+
+
+@query()
+def interval_events_all(spark, d):
+    e = ev.instants(load(spark, d, "events"))
+    return _events_within(e, e)
 
 
 @query("SELECT a.n_name AS a, b.n_name AS b FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey")

@@ -208,3 +208,13 @@ def test_edit_distance_pairs_equal_all_pairs(spark):
         want = {tuple(r) for r in spark.sql(f"SELECT a.name, b.name, levenshtein(a.name, b.name) AS k FROM edit_names a JOIN edit_names b ON a.name < b.name WHERE levenshtein(a.name, b.name) <= {d}").collect()}
         assert {tuple(r) for r in baselines.edit_distance_pairs(df, "name", d).collect()} == want
     assert ("SMALL PLATED TIN", "SMLL PLATED TIN", 1) in want
+
+
+def test_interval_events_all_has_every_event(spark):
+    from redundancy_lens.plans import catalogue
+
+    e = catalogue.ev.instants(tables.load(spark, TINY, "events")).selectExpr("event_id", "unix_micros(ts) AS t").collect()
+    at = np.sort(np.array([r["t"] for r in e]))
+    want = {r["event_id"]: int(np.searchsorted(at, r["t"] + 600_000_000) - np.searchsorted(at, r["t"])) for r in e}
+    got = catalogue.QUERIES["interval_events_all"](spark, TINY).collect()
+    assert len(got) == len(e) and {r["iid"]: r["n"] for r in got} == want
