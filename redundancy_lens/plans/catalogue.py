@@ -348,17 +348,17 @@ def _recall_grid(spark, d, phis, counts=(5,), changes=(1, 2, 4, 6, 10), scale=1.
 
 @query()
 def planted_tuple_recall(spark, d):
-    return _recall_grid(spark, d, (0.1, 0.3), changes=(1, 4, 10))
+    return _recall_grid(spark, d, (0.1, 0.3))
 
 
 @query()
 def planted_tuple_recall_twenty(spark, d):
-    return _recall_grid(spark, d, (0.1, 0.2), counts=(20,), changes=(2, 6))
+    return _recall_grid(spark, d, (0.1, 0.2), counts=(20,))
 
 
 @query()
 def planted_tuple_recall_scaled(spark, d):
-    return _recall_grid(spark, d, (0.1,), changes=(2, 6), scale=2.0)
+    return _recall_grid(spark, d, (0.1,), scale=2.0)
 
 
 @query()

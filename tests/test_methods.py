@@ -218,3 +218,12 @@ def test_interval_events_all_has_every_event(spark):
     want = {r["event_id"]: int(np.searchsorted(at, r["t"] + 600_000_000) - np.searchsorted(at, r["t"])) for r in e}
     got = catalogue.QUERIES["interval_events_all"](spark, TINY).collect()
     assert len(got) == len(e) and {r["iid"]: r["n"] for r in got} == want
+
+
+def test_planted_tuple_recall_covers_the_grid(spark):
+    from redundancy_lens.plans import catalogue
+
+    for name, n, phis in (("planted_tuple_recall", 5, (0.1, 0.3)), ("planted_tuple_recall_twenty", 20, (0.1, 0.2)), ("planted_tuple_recall_scaled", 5, (0.1,))):
+        rows = catalogue.QUERIES[name](spark, TINY).collect()
+        assert sorted((r["n_tuples"], r["n_values"], r["phi"]) for r in rows) == sorted((n, m, p) for m in (1, 2, 4, 6, 10) for p in phis)
+        assert all(r["planted"] == n and r["found"] <= n for r in rows)
