@@ -39,7 +39,7 @@ def line_table(docs: DataFrame, id_col: str, text_col: str, min_chars: int) -> D
     return lines.withColumn("_key", key).select(
         "_id", "_print", F.when(F.col("_pos") == 0, F.col("_row")).alias("_row"), "_pos", "_line",
         F.when(F.col("_key").isNotNull(), F.xxhash64("_key")).alias("_h1"),
-        F.when(F.col("_key").isNotNull(), F.xxhash64(F.col("_key"), F.lit(1), F.char_length("_key"))).alias("_h2"),
+        F.when(F.col("_key").isNotNull(), F.xxhash64(F.lit(1), F.col("_key"))).alias("_h2"),
     )
 
 
@@ -51,7 +51,7 @@ def frequent_keys(docs: DataFrame, id_col: str, text_col: str, min_chars: int, m
     )
     each = docs.select(F.col(id_col).alias("_id"), F.explode(keys).alias("_key"))
     return (
-        each.select("_id", F.xxhash64("_key").alias("_h1"), F.xxhash64(F.col("_key"), F.lit(1), F.char_length("_key")).alias("_h2"))
+        each.select("_id", F.xxhash64("_key").alias("_h1"), F.xxhash64(F.lit(1), F.col("_key")).alias("_h2"))
         .groupBy("_h1", "_h2")
         .agg(F.count(F.lit(1)).alias("_docs"), F.max("_id").alias("_owner"))
         .where(F.col("_docs") >= min_docs)

@@ -2,7 +2,8 @@
 
 A text is cut only where the vocabulary's own splitter always cuts, so the ids of the pieces joined are the ids of
 the text.  Cutting, hashing and joining are done on arrays for a slice of texts; the library sees each piece that is not in
-a memo of two generations of bounded size.  Pieces are told apart by 64-bit hashes of their bytes and lengths.
+a memo of two generations of bounded size.  The memo is keyed by the bytes of a piece; within a slice equal pieces are found
+by hashes and compared by their bytes.
 
 With ``added`` the library keeps its defaults: a text that holds an added token of the vocabulary is encoded by it whole.
 Without, such a token is read as any other text.
@@ -52,8 +53,8 @@ class PieceEncoder:
         self.mark_ids = self.library.encode(self.mark, add_special_tokens=False).ids
         self.dtype = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
         self.memo = memo
-        self.new: dict[int, bytes] = {}
-        self.old: dict[int, bytes] = {}
+        self.new: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
 
     def _each(self, pieces: list[str]) -> list[bytes]:
         return [np.array(x.ids, dtype=self.dtype).tobytes() for x in self.library.encode_batch_fast(pieces, add_special_tokens=False)]
@@ -101,11 +102,12 @@ class PieceEncoder:
         starts = np.flatnonzero(first | (blank & (~before | solid_next)) | (~blank & before & ~space_before))
         return starts, np.append(starts[1:], len(data))
 
-    def _values(self, hashes: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> list[bytes]:
+    def _values(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> list[bytes]:
         """Ids of distinct pieces, from the memo or the library."""
         if len(self.new) >= self.memo:
             self.old, self.new = self.new, {}
-        new, old, keys = self.new, self.old, hashes.tolist()
+        raw = data.tobytes()
+        new, old, keys = self.new, self.old, [raw[a:b] for a, b in zip(starts.tolist(), ends.tolist(), strict=True)]
         values = list(map(new.get, keys))
         todo = []
         for i, v in enumerate(values):
@@ -115,11 +117,9 @@ class PieceEncoder:
                     todo.append(i)
                 else:
                     new[keys[i]] = known
-        raw = data.tobytes()
-        a, b = starts[todo].tolist(), ends[todo].tolist()
-        for i, x, y, ids in zip(todo, a, b, self._coded([raw[x:y].decode("utf-8") for x, y in zip(a, b, strict=True)]), strict=True):
+        for i, ids in zip(todo, self._coded([keys[i].decode("utf-8") for i in todo]), strict=True):
             values[i] = ids
-            if y - x <= LONGEST:
+            if len(keys[i]) <= LONGEST:
                 new[keys[i]] = ids
         return values
 
@@ -128,9 +128,8 @@ class PieceEncoder:
         if not len(data):
             return [b""] * rows
         starts, ends = self._bounds(data, offsets)
-        hashes = words.hash_ranges(data, starts, ends)
-        unique, at, same = np.unique(hashes, return_index=True, return_inverse=True)
-        values = self._values(unique, data, starts[at], ends[at])
+        at, same = words.distinct(data, starts, ends)
+        values = self._values(data, starts[at], ends[at])
         width = self.dtype.itemsize
         size = np.fromiter(map(len, values), dtype=np.int64, count=len(values)) // width
         begin = np.cumsum(size) - size

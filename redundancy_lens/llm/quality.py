@@ -16,9 +16,11 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from redundancy_lens.llm.quality_features import COUNTS, with_counts
 from redundancy_lens.llm.shared import materialise
+from redundancy_lens.shipping import ship
 
 #: Buckets grow by this factor: a quantile is right within one per cent of its value.
 GROWTH = 1.02
@@ -116,15 +118,17 @@ def judged(counted: DataFrame, bounds: DataFrame, rule: Limits = Limits(), lang:
     return joined.withColumn("base_failed", failed).withColumn("kept", F.when(failed, False).otherwise(F.coalesce(inside, F.lit(True))))
 
 
-def counted_rows(docs: DataFrame, columns: list[str], text_col: str = "text") -> DataFrame:
-    """The given columns (not the text) with the counts of each row's text."""
+def counted_rows(docs: DataFrame, columns: list[str], text_col: str = "text", keep_text: bool = False) -> DataFrame:
+    """The given columns, the text as ``_text`` where it is kept, and the counts of each row's text."""
     source = docs.select(*columns, F.col(text_col).alias("_text"))
-    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[:-1])
-    return source.mapInArrow(lambda it: with_counts(it, len(columns)), f"{kinds}, " + ", ".join(f"{c} long" for c in COUNTS))
+    n = len(columns)
+    schema = T.StructType([*source.schema.fields[: n + keep_text], *(T.StructField(c, T.LongType()) for c in COUNTS)])
+    return source.mapInArrow(lambda it: with_counts(it, n, keep_text), schema)
 
 
 def judge_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang: str = "lang", source: str = "source", rule: Limits = Limits()) -> DataFrame:
     """(id, counts, base_failed, kept) of every row. Counts are written once and feed both the sketches and the verdict."""
+    ship(docs.sparkSession)
     narrow = docs.select(F.col(id_col).alias("id"), F.col(lang).alias("lang"), F.col(source).alias("source"), F.col(text_col).alias("text"))
     counted = materialise(counted_rows(narrow, ["id", "lang", "source"]), "quality-counts")
     return judged(counted, materialise(limits(counted, rule), "quality-limits"), rule).select("id", *COUNTS, "base_failed", "kept")
@@ -132,8 +136,10 @@ def judge_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 def keep_good(docs: DataFrame, text_col: str = "text", lang: str = "lang", source: str = "source", rule: Limits = Limits()) -> DataFrame:
     """The rows of ``docs`` that the verdict keeps, with all their columns. Counts are made twice so that no text is shuffled or stored."""
+    ship(docs.sparkSession)
     narrow = docs.select(F.col(lang).alias("lang"), F.col(source).alias("source"), F.col(text_col).alias("text"))
     bounds = materialise(limits(counted_rows(narrow, ["lang", "source"]), rule), "quality-limits")
-    whole = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("_row"), F.col(lang).alias("_l"), F.col(source).alias("_s"), F.col(text_col).alias("text"))
-    verdict = judged(counted_rows(whole, ["_row", "_l", "_s"]), bounds, rule, "_l", "_s")
-    return verdict.where("kept").select("_row.*")
+    others = F.struct(*(F.col(f"`{c}`") for c in docs.columns if c != text_col))
+    whole = docs.select(others.alias("_row"), F.col(lang).alias("_l"), F.col(source).alias("_s"), F.col(text_col).alias("text"))
+    verdict = judged(counted_rows(whole, ["_row", "_l", "_s"], keep_text=True), bounds, rule, "_l", "_s")
+    return verdict.where("kept").select(*(F.col("_text").alias(c) if c == text_col else F.col(f"_row.`{c}`").alias(c) for c in docs.columns))

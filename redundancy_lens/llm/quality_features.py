@@ -52,7 +52,8 @@ def count_column(texts: pa.Array) -> list[pa.Array]:
     return [pa.array(np.concatenate([p[c] for p in parts]) if parts else np.zeros(0, np.int64), pa.int64()) for c in COUNTS]
 
 
-def with_counts(batches: Iterator[pa.RecordBatch], text_at: int) -> Iterator[pa.RecordBatch]:
-    """The columns before ``text_at``, then the counts of the text column."""
+def with_counts(batches: Iterator[pa.RecordBatch], text_at: int, keep_text: bool = False) -> Iterator[pa.RecordBatch]:
+    """The columns before ``text_at``, the text column where it is kept, then its counts."""
+    held = text_at + keep_text
     for batch in batches:
-        yield pa.RecordBatch.from_arrays([*batch.columns[:text_at], *count_column(batch.column(text_at))], names=[*batch.schema.names[:text_at], *COUNTS])
+        yield pa.RecordBatch.from_arrays([*batch.columns[:held], *count_column(batch.column(text_at))], names=[*batch.schema.names[:held], *COUNTS])

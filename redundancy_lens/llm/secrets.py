@@ -1,13 +1,15 @@
 """Secret scanning with a recursive decoding worklist.
 
 A text is scanned for secrets, then for encoded regions: the whole text and each token with its URL or Unicode escapes
-decoded (a secret may hold blanks), and runs of
-base64 (which may hold a compressed layer).  Each decoded layer goes on a worklist and is scanned in turn until
-nothing new comes out; layers already seen for the same region end the recursion.  Spans found in
+decoded (a secret may hold blanks), runs of
+base64, and compressed streams in the bytes of a layer, wherever they start.  Each decoded layer goes on a worklist and is scanned in turn until
+nothing new comes out; layers already seen for the same region end the recursion.  Bytes that are no UTF-8 stay in a
+layer as lone surrogates, so that a compressed stream within it is found whole.  Spans found in
 a layer are mapped back to code points of the original text.
 
 Defined results: a null or empty text has no spans; every layer is scanned whole; base spans always
-stay, decoded ones are added.
+stay, decoded ones are added.  A run of base64 has 16 characters at least: fewer decode to fewer than the twelve that the shortest
+secret has.  An escape sign escaped five times over or more is read at once, with all its levels but one taken off.
 """
 
 from __future__ import annotations
@@ -41,8 +43,13 @@ SLASHED = re.compile(r"\\u([0-9A-Fa-f]{4})|\\x([0-9A-Fa-f]{2})|\\U([0-9A-Fa-f]{8
 #: Base64 in one line or wrapped; the last line of it may be short.
 RUN = re.compile(r"[A-Za-z0-9+/_-]{16,}(?:[\x20\t]*\r?\n[\x20\t]*[A-Za-z0-9+/_-]{16,})*(?:[\x20\t]*\r?\n[\x20\t]*[A-Za-z0-9+/_-]+)?={0,2}")
 LINE = re.compile(r"[A-Za-z0-9+/=_-]+")
-#: How gzip, bzip2, xz, zstandard and zlib start in base64.
-PACKED = re.compile(r"(?=H4sI|Qlpo|/Td6WFoA|KLUv/|eA[E-H]|eF[4-7]|eJ[w-z]|eN[o-r])")
+#: How a zlib stream starts in base64, and how gzip, bzip2, xz and zstandard streams start in bytes.
+PACKED = re.compile(r"(?=eA[E-H]|eF[4-7]|eJ[w-z]|eN[o-r])")
+MAGIC = re.compile(rb"(?=\x1f\x8b\x08|BZh[1-9](?:1AY&SY|\x17rE8P\x90)|\xfd7zXZ\x00|\x28\xb5\x2f\xfd)")
+#: Bytes that are no UTF-8, as they stand in a layer.
+RAW = re.compile("[\udc80-\udcff]")
+#: An escape sign that is itself escaped, again and again.
+NESTED = re.compile(r"%(?:25){4,}|\\(?:u005[cC]){4,}|\\(?:x5[cC]){4,}")
 UNBROKEN = b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_-= \t\r\n"
 
 
@@ -241,11 +248,11 @@ class Armoured:
 
 
 def _unarmoured(run: Run, largest: int) -> Iterator[Layer | Armoured]:
-    """The layers in a run: read at all four alignments, for what precedes the base64 shifts it, and from every head of a compressed layer.
+    """The layers in a run: read at all four alignments, for what precedes the base64 shifts it, and from every head of a zlib layer.
 
     Bytes that are no UTF-8 become one lone surrogate each; no pattern matches those.
     """
-    for start in range(4):
+    for start in range(4):  # compressed streams within are found when the layer is decoded in its turn
         yield Armoured(run, start)
     for m in PACKED.finditer(run.body):
         head = run.decoded(m.start(), m.start() + 4096)
@@ -254,24 +261,39 @@ def _unarmoured(run: Run, largest: int) -> Iterator[Layer | Armoured]:
             yield Layer(text, [0], [run.span(m.start(), end)], [False])
 
 
-def _suspect(word: str) -> bool:
-    """Long enough for base64 and not plain prose: mixed case after the first letter, digits or symbols."""
-    return len(word) >= 16 and not (word.isalpha() and (word[1:].islower() or word.isupper()))
+def _streams(text: str, largest: int) -> Iterator[Layer]:
+    """The content of compressed streams in the bytes of a layer: anywhere by their signs, of zlib at its start."""
+    raw = text.encode("utf-8", "surrogateescape")
+    heads = [m.start() for m in MAGIC.finditer(raw)]
+    if raw[:1] == b"x" and _stream(raw[:2]) is not None and not _faulty(raw[:4096]):
+        heads.insert(0, 0)
+    for head in heads:
+        first = len(raw[:head].decode("utf-8", "surrogateescape"))
+        for content, used in _windows(raw[head:], largest):
+            past = first + len(raw[head : head + used].decode("utf-8", "surrogateescape"))
+            yield Layer(content, [0], [(first, min(max(past, first + 1), len(text)))], [False])
+
+
+def _flattened(m: re.Match) -> str:
+    return {"%": "%25", "u": "\\u005c", "x": "\\x5c"}[m[0][0] if m[0][0] == "%" else m[0][1]]
 
 
 def decoded_layers(text: str, largest: int = LARGEST_LAYER) -> Iterator[Layer | Armoured]:
     """Every layer that one step of decoding gives."""
-    if "%" in text or "\\" in text:
+    if ("%" in text or "\\" in text) and NESTED.search(text):
+        yield _unescaped(text, 0, NESTED, _flattened)
+    elif "%" in text or "\\" in text:
         whole = [x for x in (_unescaped(text, 0, PERCENT, _percent), _unescaped(text, 0, SLASHED, _slashed)) if x]
         yield from whole
         for m in TOKEN.finditer(text) if whole else ():
             token, at = m[0], m.start()
             if "%" in token or "\\" in token:
                 yield from (x for x in (_unescaped(token, at, PERCENT, _percent), _unescaped(token, at, SLASHED, _slashed)) if x)
-    if any(_suspect(w) for w in [w for w in text.split() if len(w) > 15]):
+    if RAW.search(text) or text[:1] == "x":
+        yield from _streams(text, largest)
+    if any(len(w) > 15 for w in text.split()):
         for m in RUN.finditer(text):
-            if any(_suspect(w) for w in m[0].split()):
-                yield from _unarmoured(Run(m), largest)
+            yield from _unarmoured(Run(m), largest)
 
 
 def scan(text: str, largest: int = LARGEST_LAYER) -> tuple[list, list]:

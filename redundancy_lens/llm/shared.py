@@ -19,12 +19,8 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder all machines see: ``spark.checkpoint.dir``, or a folder in the temp area when unset (tests)."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = "file:///tmp/checkpoints"
-        spark.conf.set("spark.checkpoint.dir", root)
-    return root.rstrip("/")
+    """The folder all machines see: ``spark.checkpoint.dir``, or a folder in the temp area when unset (tests on one machine)."""
+    return (spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints").rstrip("/")
 
 
 def shared_path(spark: SparkSession, label: str) -> str:

@@ -2,7 +2,8 @@
 
 Words are maximal runs of bytes other than space and the five ASCII controls from tab to carriage return.
 All hashing is done on numpy arrays for a slice of documents at a time, so memory follows the
-slice (about a megabyte of text, or one longer document) and not the Arrow batch.
+slice (about a megabyte of text, or one longer document) and not the Arrow batch.  Words that are told apart by
+hashes have equal ones with a chance of 2**-64 a pair; :func:`distinct` compares bytes.
 """
 
 from __future__ import annotations
@@ -38,49 +39,73 @@ def seeded(n: int, seed: int) -> np.ndarray:
     return mix(np.arange(1, n + 1, dtype=_U) * _U(0x9E3779B97F4A7C15) + _U(seed * 0x632BE59BD9B4E019 & _MASK))
 
 
-class _Hasher:
-    """Polynomial hashing of byte ranges with random byte codes; one multiplier for each of two streams."""
-
-    def __init__(self) -> None:
-        self.bases = (0x5851F42D4C957F2D, 0xD1342543DE82EF95)
-        self.codes = [seeded(256, s) for s in (11, 23)]
-        self.made: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-
-    def tables(self, stream: int) -> tuple[np.ndarray, np.ndarray]:
-        """Powers of the stream's multiplier and of its inverse."""
-        if stream not in self.made:
-            both = []
-            for b in (self.bases[stream], pow(self.bases[stream], -1, 1 << 64)):
-                with np.errstate(over="ignore"):
-                    out = np.full(SLICE + 1, b, dtype=_U)
-                    out[0] = 1
-                    np.multiply.accumulate(out, out=out)
-                both.append(out)
-            self.made[stream] = (both[0], both[1])
-        return self.made[stream]
-
-    def __call__(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, stream: int = 0) -> np.ndarray:
-        out = np.empty(len(starts), dtype=_U)
-        power, inverse = self.tables(stream)
-        i, n = 0, len(starts)
-        while i < n:
-            base = int(starts[i])
-            j = int(np.searchsorted(ends, base + SLICE, side="right"))
-            if j <= i:  # one word longer than a slice
-                out[i] = xxhash.xxh64_intdigest(data[base : int(ends[i])].tobytes(), seed=stream)
-                i += 1
-                continue
-            part = data[base : int(ends[j - 1])]
-            total = np.empty(len(part) + 1, dtype=_U)
-            total[0] = 0
-            np.cumsum(self.codes[stream][part] * power[: len(part)], out=total[1:])
-            a, b = starts[i:j] - base, ends[i:j] - base
-            out[i:j] = mix((total[b] - total[a]) * inverse[a] + (b - a).astype(_U) * _U(0x9E3779B97F4A7C15))
-            i = j
-        return out
-
-
-hash_ranges = _Hasher()
+#: Ranges of more bytes than this are hashed by the library, one by one.
+LONG = 128
+
+_TAILS = np.array([(1 << 8 * i) - 1 for i in range(9)], dtype=_U)
+
+
+class Bytes:
+    """Groups of eight bytes read anywhere in a buffer, as little-endian integers."""
+
+    def __init__(self, data: np.ndarray) -> None:
+        padded = np.zeros(len(data) + 8, dtype=np.uint8)
+        padded[: len(data)] = data
+        self.view = np.ndarray((len(data) + 1,), dtype="<u8", buffer=padded, strides=(1,))
+
+    def at(self, places: np.ndarray, left: np.ndarray) -> np.ndarray:
+        """Eight bytes from each place, those beyond ``left`` as zeros."""
+        return self.view[places] & _TAILS[np.minimum(left, 8)]
+
+
+def hash_ranges(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, stream: int = 0) -> np.ndarray:
+    """64-bit hash of each byte range; streams are independent.
+
+    Eight bytes at a time go through a bijective finaliser, so ranges of one length up to eight bytes never collide and
+    no structure of a text (repeats, complements) survives from one step to the next.
+    """
+    size = ends - starts
+    seed = _U((2 * stream + 1) * 0xD1342543DE82EF95 & _MASK)
+    if not len(starts):
+        return np.empty(0, dtype=_U)
+    read = Bytes(data)
+    out = mix(size.astype(_U) * _U(0x9E3779B97F4A7C15) + seed ^ read.at(starts, size))
+    rest, done = np.flatnonzero((size > 8) & (size <= LONG)), 8
+    while len(rest):
+        left = size[rest] - done
+        out[rest] = mix(out[rest] ^ read.at(starts[rest] + done, left))
+        rest, done = rest[left > 8], done + 8
+    for i in np.flatnonzero(size > LONG).tolist():
+        out[i] = xxhash.xxh3_64_intdigest(data[int(starts[i]) : int(ends[i])].tobytes(), seed=stream + 1)
+    return out
+
+
+def same_bytes(data: np.ndarray, starts: np.ndarray, size: np.ndarray, others: np.ndarray) -> bool:
+    """Whether each range holds the bytes of the range of the same size that starts at ``others``."""
+    rest, done = np.flatnonzero(starts != others), 0
+    if not len(rest):
+        return True
+    read = Bytes(data)
+    while len(rest):
+        left = size[rest] - done
+        if (read.at(starts[rest] + done, left) != read.at(others[rest] + done, left)).any():
+            return False
+        rest, done = rest[left > 8], done + 8
+    return True
+
+
+def distinct(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(index of the first range of each kind, kind of each range): ranges are of a kind only if their bytes are equal.
+
+    Hashes group the ranges and a comparison of the bytes proves it; should it fail, the ranges are grouped by their bytes.
+    """
+    _, first, kind = np.unique(hash_ranges(data, starts, ends), return_index=True, return_inverse=True)
+    size, head = ends - starts, first[kind]
+    if (size == size[head]).all() and same_bytes(data, starts, size, starts[head]):
+        return first, kind
+    raw, names = data.tobytes(), {}
+    kind = np.array([names.setdefault(raw[a:b], len(names)) for a, b in zip(starts.tolist(), ends.tolist(), strict=True)], dtype=np.int64)
+    return np.unique(kind, return_index=True)[1], kind
 
 
 def ngram(h: np.ndarray, k: int, seed: int = 1) -> np.ndarray:

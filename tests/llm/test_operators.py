@@ -447,3 +447,105 @@ def test_a_lone_candidate_is_treated_alike_in_all_documents():
         base, full = model.scan(lone + other)
         assert full == base and not any(x[0] == "phone" for x in base)
     assert ("phone", 6, 18) in model.scan(lone + " filler" * 30 + " or +49 030 12345678")[1]
+
+
+def thue_morse(levels: int) -> tuple[str, str]:
+    """A word of two letters and its complement: equal under any polynomial hash modulo a power of two."""
+    bits = [0]
+    for _ in range(levels):
+        bits += [1 - b for b in bits]
+    return "".join("ab"[b] for b in bits), "".join("ba"[b] for b in bits)
+
+
+@pytest.mark.parametrize("levels", [3, 4, 6, 7, 8, 11])
+def test_words_of_opposite_structure_differ(levels):
+    x, y = thue_morse(levels)
+    s = next(words.slices(pa.array([f"{x} {y} {x}"])))
+    for stream in (0, 1):
+        h = s.hashes(stream)
+        assert h[0] == h[2] != h[1]
+    assert len(set(s.hashes(0)) & set(s.hashes(1))) == 0
+
+
+def test_operators_tell_words_of_opposite_structure_apart(spark):
+    x, y = thue_morse(11)
+    rows = [(1, f"{x} b c d e f"), (2, f"{y} b c d e f"), (3, f"{x} b c d e f")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r["id"]: r["component"] for r in near_dups.near_duplicates(df).collect()} == {i: v[1] for i, v in brute_components(rows).items()} == {1: 1, 2: 2, 3: 1}
+    filler = " ".join(f"w{i}" for i in range(19))
+    rows = [(1, f"{x} {filler}"), (2, f"{y} {filler}"), (3, f"{x} {filler}")]
+    got = {r["id"]: r["n_removed"] for r in passages.remove_passages(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: 0, 2: 0, 3: 20}
+    text = f"{x} a b c d\n{y} a b c d"
+    assert [c[0].as_py() for c in quality_features.count_column(pa.array([text]))] == list(brute_counts(text))
+
+
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_pieces_of_opposite_structure(name):
+    from tokenizers import Tokenizer
+
+    library, own = Tokenizer.from_file(_tokenizer_assets.path(name)), piece_ids.PieceEncoder(_tokenizer_assets.path(name), added=True)
+    texts = [t for n in (3, 6, 10, 11) for t in thue_morse(n)]
+    texts += [" ".join(texts), " ".join(reversed(texts))]
+    assert [np.frombuffer(x, own.dtype).tolist() for x in own.encode_many(texts)] == [library.encode(t, add_special_tokens=False).ids for t in texts]
+
+
+def test_ranges_of_one_kind_have_equal_bytes(monkeypatch):
+    rng = random.Random(9)
+    names = ["".join(rng.choice("abé漢") for _ in range(rng.randint(1, 60))) for _ in range(50)]
+    said = [rng.choice(names) for _ in range(600)]
+    s = next(words.slices(pa.array([" ".join(said)])))
+    for broken in (False, True):
+        if broken:  # hashes that collide: the bytes decide
+            monkeypatch.setattr(words, "hash_ranges", lambda data, starts, ends, stream=0: (ends - starts).astype(np.uint64))
+        first, kind = words.distinct(s.data, s.starts, s.ends)
+        assert len(first) == len(set(said)) and all((a == b) == (x == y) for a, x in zip(said, kind, strict=True) for b, y in zip(said[:40], kind[:40], strict=True))
+
+
+def test_numbered_shingles_are_the_shingles():
+    rng = random.Random(10)
+    for size in (6, 60, 9000):
+        vocab = [f"v{i}" for i in range(size)]
+        texts = [" ".join(rng.choice(vocab) for _ in range(rng.randint(0, 400))) for _ in range(60)] + ["", "a b", "a B", "a b c", None]
+        sets = near_dups.numbered_sets(pa.array(texts))
+        want = [[tuple(w[i : i + 5]) for i in range(len(w) - 4)] if len(w) > 4 else [tuple(w)] * bool(w) for w in (WORD.findall((t or "").translate(LOWER)) for t in texts)]
+        assert [len(x) for x in sets] == [len(set(x)) for x in want]
+        for i in range(0, 64, 3):
+            assert len(np.intersect1d(sets[i], sets[i + 1])) == len(set(want[i]) & set(want[i + 1]))
+
+
+def test_line_hashes_are_independent(spark):
+    """Were the second hash a function of the first, equal first hashes with another seed would follow."""
+    got = line_dedup.line_table(spark.createDataFrame([(1, "x" * 50)], "doc_id long, text string"), "doc_id", "text", 40).first()
+    key = F.lit("x" * 50)
+    chained = spark.range(1).select(F.xxhash64(key, F.lit(1), F.lit(50)).alias("a"), F.xxhash64(F.lit(1), key).alias("b")).first()
+    assert got["_h2"] == chained["b"] != chained["a"]
+
+
+def test_near_duplicates_with_clashing_names(spark):
+    rows = [(1, "a b c d e f", 1, 2), (2, "a b c d e f", 3, 4), (3, "x", 5, 6)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _id long, _tie long")
+    assert {r["doc_id"]: (r["_id"], r["_tie"]) for r in near_dups.one_of_each(df).collect()} == {1: (1, 2), 3: (5, 6)}
+    clash = df.withColumnRenamed("_id", "n_words").withColumnRenamed("_tie", "_text").withColumn("lang", F.lit("x")).withColumn("source", F.lit("y"))
+    assert quality.keep_good(clash).columns == clash.columns
+
+
+def test_secrets_in_nested_streams_and_long_escapes():
+    import bz2
+    import lzma
+    import time
+
+    import zstandard
+
+    secret = b"password=hunter2hunter2"
+    packs = {"gz": gzip.compress, "bz2": bz2.compress, "xz": lzma.compress, "zstd": zstandard.compress, "zlib": zlib.compress}
+    cases = [f(g(secret)) for f in packs.values() for g in packs.values()]
+    cases += [gzip.compress(b"first member") + gzip.compress(b"second " + secret), b"head\xff\x00" + gzip.compress(secret), gzip.compress(b"\x00\xff" + secret), b"\x00 " + secret]
+    for raw in cases:
+        code = base64.b64encode(raw).decode()
+        text = f"vor é {code} nach"
+        full = [s for s in secrets.scan(text)[1] if s[0] == "assign"]
+        assert full and all(text.index(code) <= a < b <= text.index(code) + len(code) for _, a, b in full)
+    for head, tail in (("%" + "25" * 50_000, "70assword=hunter22"), ("\\" + "u005c" * 20_000, "u0070assword=hunter22"), ("\\" + "x5c" * 20_000, "x70assword=hunter22")):
+        began = time.process_time()
+        assert ("assign", 0, len(head + tail)) in secrets.scan(head + tail)[1] and time.process_time() - began < 1
