@@ -4,14 +4,16 @@
    minimum hashes.  Documents of equal sets are one vertex from here on.
 2. Independent trees branch the vertices: at a node one or two sketch positions are chosen by the node's own
    hash and each vertex goes to the child of the value it has there.  Members of nodes of at most
-   ``small_node`` vertices are compared with each other by sketch; larger nodes link all members to one of them and branch on.
-   The chance to lose a pair at the threshold is below 2**-30 where nodes are small at the first level and
+   ``small_node`` vertices are compared with each other by sketch; larger nodes first link all members to one of them.
+   The chance to lose a pair at the threshold is below 2**-30 where nodes are compared at the first level and
    below one in a thousand at the last.
-3. Candidate pairs are confirmed on the full sets of whole texts, first a forest of them, then, after the
-   components are known, those that still join two components.  A large node whose members are one component has no link
-   left to find and is not branched; where few members are outside the main component, and at the last level, those
-   are compared with all members of the node in tiles, so no node is cut short.
-4. Components are found by contraction: every vertex moves to its smallest neighbour, in tables.
+3. Candidate pairs are confirmed on the full sets of whole texts, compared by their words and not by hashes, first a forest of them, then, after the
+   components are known, those that still join two components.
+4. A large node whose members are one component has no link left to find.  One of at most ``tile_node`` members with several components is
+   compared exhaustively in tiles: first by sketch, which leaves the members that may have a link across components, then those by their
+   full sets; a tile gives out no more links than it has components.  A larger node is branched on, and at the last level compared in tiles too,
+   so no node is cut short.
+5. Components are found by contraction: every vertex moves to its smallest neighbour, in tables.
 
 Defined results: a null, empty or blank text has no shingles and is a component of its own; a text of fewer words
 is one shingle; null ids take part by their text but never give a component its id (a component of only null ids has a
@@ -20,10 +22,8 @@ null id and keeps all its rows); repeated rows are one vertex; an empty table gi
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-from functools import reduce
-
 import hashlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -31,17 +31,24 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from redundancy_lens.llm import words
-from redundancy_lens.llm.shared import materialise
+from redundancy_lens.llm.shared import free_name, materialise
+from redundancy_lens.shipping import ship
 
 SHINGLE, LEAST_PERCENT = 5, 75
 
-#: Sketch positions; root positions (trees of one or two first positions each); levels; largest node compared exhaustively.
-POSITIONS, ROOTS, LEVELS, SMALL_NODE = 64, 16, 6, 24
+#: Sketch positions; root positions (trees of one or two first positions each); levels; largest nodes compared by pairs, and in tiles.
+POSITIONS, ROOTS, LEVELS, SMALL_NODE, TILE_NODE = 64, 16, 6, 24, 8192
 
 #: Positions of the comparison sketch (the first ``POSITIONS`` in full, the others by one byte) and how many must agree: five
 #: deviations below the mean of a pair at the threshold.
 WIDTH, LEAST_AGREEING = 256, 157
 
+#: How many of the first ``POSITIONS`` must agree before the others are looked at: six deviations below that mean.
+FIRST_AGREEING = 27
+
+#: Members and shingles of one side of a tile.
+TILE, TILE_SHINGLES = 2048, 1 << 18
+
 #: Broadcast the wanted vertices up to this many rows (about 40 bytes each); beyond it, a shuffle join.
 BROADCAST_ROWS = 500_000
 
@@ -114,6 +121,7 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def features(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    ship(docs.sparkSession)
     text = F.coalesce(F.col(text_col), F.lit(""))
     source = docs.select(F.col(id_col).alias("id"), F.xxhash64(text).alias("tie"), text.alias("text"))
     return source.mapInArrow(_features, FEATURES.format(kind=source.schema["id"].dataType.simpleString()))
@@ -143,7 +151,8 @@ def _sized(rows: DataFrame, label: str) -> DataFrame:
     nodes = rows.groupBy("node").agg(F.count(F.lit(1)).alias("size"), *draws).where("size > 1")
     choices = [F.col(f"d{i}").bitwiseXOR(F.lit(m)) for i, m in enumerate(masks)] or [F.col("d0")]
     lead = F.element_at(F.array(*choices), (F.pmod("node", F.lit(len(choices))) + 1).cast("int"))
-    return materialise(rows.join(nodes.select("node", "size", lead.alias("lead")), "node"), label)
+    written = materialise(nodes.select("node", "size", lead.alias("lead")), f"{label}-nodes")  # both sides of the join are plain shuffles, so a hot node can be split
+    return materialise(rows.join(written, "node"), label)
 
 
 def _candidates(sized: DataFrame, small_node: int) -> DataFrame:
@@ -155,16 +164,27 @@ def _candidates(sized: DataFrame, small_node: int) -> DataFrame:
 
 
 def first_nodes(vertex: DataFrame) -> DataFrame:
+    """(k, n, root, node): the nodes of the first level and the position each comes from."""
     roots = F.array(*(_child(F.lit(-1), F.lit(i), F.col("sig")[i]) for i in range(ROOTS)))
-    return vertex.select("k", F.explode(roots).alias("node"))
+    return vertex.select("k", "n", F.posexplode(roots).alias("root", "node"))
+
+
+def _with_vertex(rows: DataFrame, vertex: DataFrame, columns: list[str]) -> DataFrame:
+    """Rows of (k, any columns of a node) with columns of the vertex.
+
+    The nodes of a vertex (a bounded number) are gathered first, so a sketch is joined once a vertex and not once a node.
+    """
+    others = [c for c in rows.columns if c != "k"]
+    held = rows.groupBy("k").agg(F.collect_list(F.struct(*others)).alias("nodes"))
+    return held.join(vertex.select("k", *columns), "k").select("k", *columns, F.explode("nodes").alias("at")).select("k", *columns, *(F.col(f"at.{c}").alias(c) for c in others))
 
 
 def children(large: DataFrame, vertex: DataFrame) -> DataFrame:
     """The next level of nodes: one or two positions a node, chosen by its hash."""
     pick = lambda salt: F.lit(ROOTS).cast("long") + F.pmod(F.xxhash64("node", F.lit(salt)), F.lit(POSITIONS - ROOTS))
     chosen = F.when(F.pmod(F.xxhash64("node", F.lit(0)), F.lit(3)) == 0, F.array(pick(1), pick(2))).otherwise(F.array(pick(1)))
-    held = large.join(vertex.select("k", "sig"), "k").select("k", "node", "sig", F.explode(F.array_distinct(chosen)).alias("c"))
-    return held.select("k", _child(F.col("node"), F.col("c"), F.get("sig", F.col("c").cast("int"))).alias("node"))
+    held = _with_vertex(large, vertex, ["sig", "n"]).select("k", "n", "node", "sig", F.explode(F.array_distinct(chosen)).alias("c"))
+    return held.select("k", "n", F.lit(-1).alias("root"), _child(F.col("node"), F.col("c"), F.get("sig", F.col("c").cast("int"))).alias("node"))
 
 
 def _agreeing(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -182,9 +202,8 @@ def alike(pairs: DataFrame, vertex: DataFrame) -> DataFrame:
     return both.select("a", "b", "sa", "sb").mapInArrow(_agreeing, f"a {kind}, b {kind}")
 
 
-def wanted_texts(docs: DataFrame, vertex: DataFrame, pairs: DataFrame, id_col: str, text_col: str, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
-    """(k, text) of the vertices in ``pairs``, written once."""
-    names = pairs.select(F.col("a").alias("k")).union(pairs.select("b")).distinct()
+def wanted_texts(docs: DataFrame, vertex: DataFrame, names: DataFrame, id_col: str, text_col: str, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
+    """(k, text) of the vertices in ``names``, written once."""
     need = materialise(vertex.select("k", "id", "tie").join(names, "k", "left_semi"), "near-wanted")
     few = need.count() <= broadcast_rows
     text = F.coalesce(F.col(text_col), F.lit(""))
@@ -193,6 +212,39 @@ def wanted_texts(docs: DataFrame, vertex: DataFrame, pairs: DataFrame, id_col: s
     return materialise(joined.select("k", "text").dropDuplicates(["k"]), "near-texts")
 
 
+def ends(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("a").alias("k")).union(pairs.select("b")).distinct()
+
+
+#: Bytes of text that are confirmed at once (or one pair).
+CONFIRMED_BYTES = 1 << 20
+
+
+def numbered_sets(texts: pa.Array, k: int = SHINGLE) -> list[np.ndarray]:
+    """Each text's sorted distinct shingles as numbers that are equal exactly where the words are, among the given texts."""
+    data, offsets = words.utf8(texts)
+    s = words.word_table(_LOWER[data], offsets)
+    names, word = words.distinct(s.data, s.starts, s.ends)
+    n = len(names)
+    if n**k < 1 << 63:
+        grams = word[: max(0, len(word) - k + 1)]
+        for i in range(1, k):
+            grams = grams * n + word[i : len(word) - k + 1 + i]
+    else:  # pairs, then pairs of pairs, are numbered anew
+        grams, taken = word, 1
+        while taken < k:
+            step = min(taken, k - taken)
+            _, grams = np.unique(grams[:-step] * len(data) + grams[step:], return_inverse=True)
+            taken += step
+    short, out = {}, []
+    for a, b in zip(s.first[:-1].tolist(), s.first[1:].tolist(), strict=True):
+        if b - a >= k:
+            out.append(np.unique(grams[a : b - k + 1]))
+        else:  # the whole sequence is one shingle
+            out.append(np.array([-1 - short.setdefault(tuple(word[a:b].tolist()), len(short))][: b - a], dtype=np.int64))
+    return out
+
+
 def _linked(x: np.ndarray, y: np.ndarray) -> bool:
     low, high = sorted((len(x), len(y)))
     if not low or 100 * low < LEAST_PERCENT * high:
@@ -204,11 +256,15 @@ def _linked(x: np.ndarray, y: np.ndarray) -> bool:
 def _confirming(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Sets are made for a few pairs at a time, whatever the size of the batch."""
     for whole in batches:
-        for lo in range(0, len(whole), 64):
-            batch = whole.slice(lo, 64)
-            sides = [[x for part in shingle_sets(batch.column(c)) for x in part] for c in (2, 3)]
-            mask = pa.array([_linked(x, y) for x, y in zip(*sides, strict=True)], pa.bool_())
+        size = np.cumsum(np.diff(words.utf8(whole.column(2))[1]) + np.diff(words.utf8(whole.column(3))[1]))
+        lo = 0
+        while lo < len(whole):
+            hi = max(lo + 1, int(np.searchsorted(size, (size[lo - 1] if lo else 0) + CONFIRMED_BYTES, side="right")))
+            batch = whole.slice(lo, hi - lo)
+            sets = numbered_sets(pa.concat_arrays([batch.column(2), batch.column(3)]))
+            mask = pa.array([_linked(x, y) for x, y in zip(sets[: len(batch)], sets[len(batch) :], strict=True)], pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], names=["a", "b"])
+            lo = hi
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, label: str) -> DataFrame:
@@ -252,96 +308,154 @@ def _across(pairs: DataFrame, labels: DataFrame | None) -> DataFrame:
     return pairs.join(a, "a", "left").join(b, "b", "left").where(F.coalesce("la", "a") != F.coalesce("lb", "b")).select("a", "b")
 
 
-def _named(large: DataFrame, labels: DataFrame | None) -> DataFrame:
-    """(node, k, label, main, inside, size): members of large nodes with the node's most frequent component and its share."""
-    row = large.select("node", "k")
-    row = row.withColumn("label", F.col("k")) if labels is None else row.join(labels, "k", "left").withColumn("label", F.coalesce("label", "k"))
-    parts = row.groupBy("node", "label").agg(F.count(F.lit(1)).alias("n"))
-    main = parts.groupBy("node").agg(F.sum("n").alias("size"), F.max(F.struct("n", "label")).alias("m"))
-    return row.join(main.select("node", "size", F.col("m.n").alias("inside"), F.col("m.label").alias("main")), "node")
+def _named(large: DataFrame, labels: DataFrame | None, label: str) -> DataFrame:
+    """(node, root, k, n, label, main, size, and how many tiles its outside and all its members fill): members of large nodes that hold several components.
 
+    ``main`` is the node's most frequent component; what is outside is compared with everything.
+    """
+    held = large.groupBy("k").agg(F.collect_list(F.struct("node", "root", "n")).alias("nodes"))
+    held = held.withColumn("label", F.col("k")) if labels is None else held.join(labels, "k", "left").withColumn("label", F.coalesce("label", "k"))
+    row = held.select("k", "label", F.explode("nodes").alias("at")).select("k", "label", "at.node", "at.root", "at.n")
+    parts = row.groupBy("node", "label").agg(F.count(F.lit(1)).alias("c"), F.sum("n").alias("s"))
+    main = parts.groupBy("node").agg(F.sum("c").alias("size"), F.sum("s").alias("s"), F.max(F.struct("c", "label", "s")).alias("m")).where("m.c < size")
+    tiles = lambda count, shingles: F.greatest(F.ceil(count / TILE), F.ceil(shingles / TILE_SHINGLES), F.lit(1)).cast("int")
+    outside = tiles(F.col("size") - F.col("m.c"), F.col("s") - F.col("m.s"))
+    mixed = materialise(main.select("node", "size", F.col("m.label").alias("main"), outside.alias("tiles_out"), tiles(F.col("size"), F.col("s")).alias("tiles_all")), f"{label}-nodes")
+    return materialise(row.join(mixed, "node"), label)
+
+
+def _tiled(rows: DataFrame, columns: list[str]) -> DataFrame:
+    """Rows of ``_named`` dealt into tiles: members outside the main component (``left``) against all members; a task holds two of about ``TILE``."""
+    place = lambda count: F.pmod(F.xxhash64("k", "node"), F.col(count)).cast("int")
+    spread = lambda count: F.explode(F.sequence(F.lit(0), F.col(count) - 1))
+    outside = F.col("label") != F.col("main")
+    left = rows.where(outside).select("node", "root", place("tiles_out").alias("x"), spread("tiles_all").alias("y"), "k", "label", F.lit(True).alias("left"), F.lit(True).alias("outside"), *columns)
+    right = rows.select("node", "root", spread("tiles_out").alias("x"), place("tiles_all").alias("y"), "k", "label", F.lit(False).alias("left"), outside.alias("outside"), *columns)
+    return left.union(right)
 
-TILE = 2048
 
+def _codes(table: pa.Table) -> tuple[list, np.ndarray, np.ndarray]:
+    """Keys, and keys and labels as ranks that compare like them."""
+    keys, labels = table.column("k").to_pylist(), table.column("label").to_pylist()
+    rank = {x: i for i, x in enumerate(sorted({*keys, *labels}))}
+    return keys, np.array([rank[x] for x in keys]), np.array([rank[x] for x in labels])
 
-def _across_tiles(kind: pa.DataType):
-    """Pairs of a tile of outside members and a tile of a node's members that lie in two components and may reach the threshold."""
+
+def _may_link(rooted: bool):
+    """The members of a tile that may have a link across components, by size and sketch.
+
+    With ``rooted`` a pair is looked at only in the node of the first root position it agrees in.
+    """
 
     def run(table: pa.Table) -> pa.Table:
-        out = table.column("outside").to_numpy()
+        left = table.column("left").to_numpy()
+        outside, n, root = table.column("outside").to_numpy(), table.column("n").to_numpy(), table.column("root")[0].as_py()
         wide, narrow = unpacked(table.column("cmp"))
-        n, keys, label = table.column("n").to_numpy(), table.column("k").to_pylist(), np.unique(np.array(table.column("label").to_pylist(), dtype=object).astype(str), return_inverse=True)[1]
-        a, b = np.flatnonzero(out), np.flatnonzero(~out)
-        agreeing = np.zeros((len(a), len(b)), dtype=np.uint16)
-        for part in (wide, narrow):
-            for i in range(part.shape[1]):
-                agreeing += part[a, i][:, None] == part[b, i][None, :]
-        low, high = np.minimum(n[a][:, None], n[b][None, :]), np.maximum(n[a][:, None], n[b][None, :])
-        x, y = np.nonzero((agreeing >= LEAST_AGREEING) & (100 * low >= LEAST_PERCENT * high) & (label[a][:, None] != label[b][None, :]))
-        pairs = [(min(keys[p], keys[q]), max(keys[p], keys[q])) for p, q in zip(a[x].tolist(), b[y].tolist(), strict=True)]
-        return pa.Table.from_arrays([pa.array([p[i] for p in pairs], kind) for i in (0, 1)], names=["a", "b"])
+        _, key, label = _codes(table)
+        every, b = np.flatnonzero(left), np.flatnonzero(~left)
+        keep = np.zeros(table.num_rows, dtype=bool)
+        for at in range(0, len(every), 256):  # the arrays of pairs follow the slice
+            a = every[at : at + 256]
+            low, high = np.minimum(n[a][:, None], n[b][None, :]), np.maximum(n[a][:, None], n[b][None, :])
+            open_pair = (100 * low >= LEAST_PERCENT * high) & (label[a][:, None] != label[b][None, :])
+            open_pair &= ~outside[b][None, :] | (key[a][:, None] < key[b][None, :])
+            for i in range(root if rooted else 0):
+                open_pair &= wide[a, i][:, None] != wide[b, i][None, :]
+            agreeing = np.zeros(open_pair.shape, dtype=np.uint8)
+            for i in range(POSITIONS):
+                agreeing += wide[a, i][:, None] == wide[b, i][None, :]
+            x, y = np.nonzero(open_pair & (agreeing >= FIRST_AGREEING))
+            for lo in range(0, len(x), 1 << 16):
+                p, q = x[lo : lo + (1 << 16)], y[lo : lo + (1 << 16)]
+                good = (narrow[a[p]] == narrow[b[q]]).sum(axis=1) + agreeing[p, q] >= LEAST_AGREEING
+                keep[a[p[good]]] = keep[b[q[good]]] = True
+        return table.select(["node", "x", "y", "k", "label", "left"]).filter(pa.array(keep))
 
     return run
 
 
-def across_components(named: DataFrame, vertex: DataFrame) -> DataFrame:
-    """Candidate pairs between members outside a node's main component and all its members, compared by sketch in tiles.
+def _tile_links(kind: pa.DataType):
+    """Links between the left and right members of a tile on full sets: only such as join two components that earlier ones have not joined."""
 
-    Members are dealt into tiles of about two thousand; a task holds two tiles and gives out only pairs that may be links.
-    """
+    def run(table: pa.Table) -> pa.Table:
+        keys, _, label = _codes(table)
+        left = table.column("left").to_numpy()
+        sets = numbered_sets(table.column("text").combine_chunks())
+        size = np.array([len(x) for x in sets])
+        right = np.flatnonzero(~left & (size > 0))
+        found = []
+        if len(right):
+            names = np.unique(np.concatenate([sets[i] for i in right]))
+            flat = np.searchsorted(names, np.concatenate([sets[i] for i in right]))
+            starts = np.cumsum(size[right]) - size[right]
+            parent = {int(x): int(x) for x in label}
+
+            def top(x: int) -> int:
+                while parent[x] != x:
+                    parent[x] = x = parent[parent[x]]
+                return x
+
+            for i in np.flatnonzero(left).tolist():
+                at = np.minimum(np.searchsorted(names, sets[i]), len(names) - 1)
+                held = np.zeros(len(names), dtype=np.int32)
+                held[at[names[at] == sets[i]]] = 1
+                shared = np.add.reduceat(held[flat], starts)
+                linked = (100 * shared >= LEAST_PERCENT * (size[i] + size[right] - shared)) & (label[right] != label[i])
+                for j in right[linked].tolist():
+                    x, y = top(int(label[i])), top(int(label[j]))
+                    if x != y:
+                        parent[max(x, y)] = min(x, y)
+                        found.append(sorted((keys[i], keys[j])))
+        return pa.Table.from_arrays([pa.array([p[i] for p in found], kind) for i in (0, 1)], names=["a", "b"])
+
+    return run
+
+
+def links_across(named: DataFrame, vertex: DataFrame, docs: DataFrame, rooted: bool, id_col: str, text_col: str, label: str) -> DataFrame:
+    """Links between components within nodes, found in tiles: by sketch, then by full sets."""
     from pyspark.sql.pandas.types import to_arrow_type
 
     kind = vertex.schema["k"].dataType
-    outside = F.col("label") != F.col("main")
-    tiles = lambda count: F.greatest(F.ceil(count / TILE), F.lit(1)).cast("int")
-    held = named.join(vertex.select("k", "cmp", "n"), "k")
-    place = lambda count: F.pmod(F.xxhash64("k", "node"), tiles(count)).cast("int")
-    rest, size = F.col("size") - F.col("inside"), F.col("size")
-    spread = lambda count: F.explode(F.sequence(F.lit(0), tiles(count) - 1))
-    left = held.where(outside).select("node", place(rest).alias("x"), spread(size).alias("y"), "k", "label", "cmp", "n", F.lit(True).alias("outside"))
-    right = held.select("node", spread(rest).alias("x"), place(size).alias("y"), "k", "label", "cmp", "n", F.lit(False).alias("outside"))
     name = kind.simpleString()
-    return left.union(right).groupBy("node", "x", "y").applyInArrow(_across_tiles(to_arrow_type(kind)), f"a {name}, b {name}").distinct()
+    rows = _tiled(_with_vertex(named.drop("n", "size"), vertex, ["cmp", "n"]), ["cmp", "n"])
+    open_rows = materialise(rows.groupBy("node", "x", "y").applyInArrow(_may_link(rooted), f"node long, x int, y int, k {name}, label {name}, left boolean"), f"{label}-open")
+    texts = wanted_texts(docs, vertex, open_rows.select("k").distinct(), id_col, text_col)
+    whole = _with_vertex(open_rows, texts, ["text"])
+    return materialise(whole.groupBy("node", "x", "y").applyInArrow(_tile_links(to_arrow_type(kind)), f"a {name}, b {name}").distinct(), f"{label}-links")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", small_node: int = SMALL_NODE, levels: int = LEVELS) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", small_node: int = SMALL_NODE, levels: int = LEVELS, tile_node: int = TILE_NODE) -> DataFrame:
     """(id, tie, n_shingles, component, kept): one row for each input row; ``tie`` is the text's 64-bit fingerprint."""
     rows = materialise(features(docs, id_col, text_col), "near-features")  # counts, digests and sketches of every row
     vertex = vertices(rows)
-    edges = labels = texts = None
-    found = []
+    edges = labels = None
     nodes = first_nodes(vertex)
     for level in range(levels):
         sized = _sized(nodes, f"near-level{level}")
-        found.append(materialise(alike(_candidates(sized, small_node), vertex), f"near-pairs{level}"))
-        large = sized.where(F.col("size") > small_node)
+        pairs = materialise(_across(alike(_candidates(sized, small_node), vertex), labels), f"near-pairs{level}")
+        if not pairs.isEmpty():
+            texts = wanted_texts(docs, vertex, ends(pairs), id_col, text_col)
+            first = confirmed(_forest(pairs), texts, f"near-forest{level}")
+            edges = first if edges is None else edges.union(first)
+            rest = materialise(_across(pairs, components(edges)), f"near-rest{level}")
+            if not rest.isEmpty():
+                edges = edges.union(confirmed(rest, texts, f"near-more{level}"))
+            labels = components(edges)
+        large = sized.where(F.col("size") > small_node).drop("lead", "size")
         if large.isEmpty():
             break
-        if level == 0:  # the largest groups of copies are one component by their stars and need no branching
-            texts = wanted_texts(docs, vertex, found[0], id_col, text_col)
-            edges = confirmed(_forest(found[0]), texts, "near-forest")
-            edges = edges.union(confirmed(_across(found[0], components(edges)), texts, "near-across"))
-            labels = components(edges)
-        named = materialise(_named(large, labels).where("inside < size"), f"near-mixed{level}")
-        main = (F.col("size") - F.col("inside")) * 8 <= F.col("size")  # mostly one component: the few outside meet all members
-        last = level + 1 == levels
-        found.append(materialise(across_components(named if last else named.where(main), vertex), f"near-across{level}"))
-        large = named.where(~main)
-        if last or large.isEmpty():
+        named, last = _named(large, labels, f"near-mixed{level}"), level + 1 == levels
+        beyond = named.where(F.col("size") > tile_node)
+        done = last or beyond.isEmpty()
+        tiled = named if last else named.where(F.col("size") <= tile_node)
+        if not tiled.isEmpty():
+            new = links_across(tiled, vertex, docs, level == 0 and done and not last, id_col, text_col, f"near-tiles{level}")
+            if not new.isEmpty():
+                edges = new if edges is None else edges.union(new)
+                labels = components(edges)
+        if done:
             break
-        nodes = children(large.select("node", "k"), vertex)
-    pairs = reduce(DataFrame.union, found).distinct()
-    if edges is None:
-        texts = wanted_texts(docs, vertex, pairs, id_col, text_col)
-        edges = confirmed(_forest(pairs), texts, "near-forest")
-        labels = components(edges)
-        pairs = materialise(_across(pairs, labels), "near-open")
-    else:
-        pairs = materialise(_across(reduce(DataFrame.union, found[1:]).distinct(), labels), "near-open") if found[1:] else None
-        texts = wanted_texts(docs, vertex, pairs, id_col, text_col) if pairs is not None else None
-    if pairs is not None and not pairs.isEmpty():
-        edges = edges.union(confirmed(pairs, texts, "near-more"))
-        labels = components(edges)
+        nodes = children(beyond.select("node", "k"), vertex)
     known = vertex.select("k", "digest", "least")
     if labels is not None:
         whole = labels.join(known.select("k", "least"), "k").groupBy("label").agg(F.min("least").alias("component"))
@@ -357,7 +471,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
     """The rows of ``docs`` that are kept, with all their columns: one document of each component."""
-    dropped = materialise(near_duplicates(docs, id_col, text_col).where(~F.col("kept")).select(F.col("id").alias("_id"), F.col("tie").alias("_tie")), "near-dropped")
+    own_id, own_tie = free_name(docs, "_id"), free_name(docs, "_tie")
+    dropped = materialise(near_duplicates(docs, id_col, text_col).where(~F.col("kept")).select(F.col("id").alias(own_id), F.col("tie").alias(own_tie)), "near-dropped")
     few = dropped.count() <= broadcast_rows
     tie = F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))
-    return docs.join(F.broadcast(dropped) if few else dropped, F.col(id_col).eqNullSafe(F.col("_id")) & (tie == F.col("_tie")), "left_anti")
+    return docs.join(F.broadcast(dropped) if few else dropped, F.col(id_col).eqNullSafe(F.col(own_id)) & (tie == F.col(own_tie)), "left_anti")
