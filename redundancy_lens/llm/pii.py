@@ -6,7 +6,8 @@ potential between neighbours, and skip potentials between strings that are equal
 apart they stand.  Loopy message passing carries the labels of base spans to their other
 spellings, so an entity has one label in the whole document.
 
-The weights are fitted on a bounded sample of documents, whose base spans are the labels.  Shape features that decide
+The unary, chain and skip weights are fitted together, by pseudo-likelihood, on a bounded sample of documents whose base spans are
+the labels, each masked in turn.  Shape features that decide
 the base patterns by themselves are left out, so the fit tells what the surroundings say.
 
 Defined results: a null or empty text has no spans; base spans always stay; a candidate is added where its
@@ -41,6 +42,7 @@ CARD_DIGITS, PHONE_DIGITS, LARGEST_PART = (12, 19), (9, 15), 255
 SAMPLE_DOCS, SAMPLE_CHARS = 2000, 20_000
 
 NUMBER = re.compile(r"\+?[0-9][0-9 ().-]{5,}[0-9]")
+UNSPACED = re.compile(r"[^ ]+")
 MAIL = re.compile(r"[^\s<>,;:()\"']+")
 CUES = re.compile(r"(?i)\b(?:tel|phone|call|fax|mobile|mail|e-mail|email|contact|card|visa|payment|ip|host|server|address)\b")
 DIGIT = re.compile(r"[0-9]")
@@ -117,7 +119,10 @@ def nodes_of(text: str, base: list[tuple[str, int, int]]) -> list[Node]:
     found = [Node(a, b, text[a:b], k == "email", KINDS.index(k) + 1) for k, a, b in base]
     more = [Node(*m.span(), m[0], True) for m in MAIL.finditer(text) if "@" in m[0][1:-1]] if "@" in text else []
     if DIGIT.search(text):
-        more += [Node(*m.span(), m[0], False) for m in NUMBER.finditer(text) if len(_digits(m[0])) >= 7]
+        for m in NUMBER.finditer(text):
+            # more digits than any kind has are several numbers side by side
+            parts = [(m.start(), m[0])] if len(_digits(m[0])) <= CARD_DIGITS[1] else [(m.start() + x.start(), x[0]) for x in UNSPACED.finditer(m[0])]
+            more += [Node(at, at + len(part), part, False) for at, part in parts if len(_digits(part)) >= 7]
     taken = sorted((a, b) for _, a, b in base)
     i = 0
     for n in sorted(more, key=lambda n: n.start):
@@ -182,7 +187,7 @@ class Field:
 
     unary: np.ndarray
     share: tuple[float, float, float]
-    least_belief: float = 0.8
+    least_belief: float = 0.5
     rounds: int = 12
 
     def beliefs(self, nodes: list[Node], links: list[tuple[int, int, int]]) -> np.ndarray:
@@ -233,41 +238,63 @@ class Field:
         return base, base + added
 
 
-def fit(texts: list[str], steps: int = 200) -> Field:
-    """Weights from a sample: softmax regression of base labels on the features, and smoothed log-odds of sharing by link kind.
+#: Log-odds of sharing a label that hold before anything is seen, by kind of link (chain, equal, similar), and how firmly: equal strings are
+#: taken for one entity, similar ones nearly so, neighbours for little.
+PRIOR_SHARE, PRIOR_WEIGHT, PRIOR_UNARY = (math.log(2), math.log(60), math.log(20)), (0.05, 0.5, 0.5), 1e-3
 
-    Sharing is counted between pairs of linked base spans, from prior counts that hold equal strings to be one entity.
+
+def fit(texts: list[str], steps: int = 300) -> Field:
+    """Unary, chain and skip weights fitted together by pseudo-likelihood on the texts' base spans.
+
+    Every base span is masked in turn and predicted from its features and the labels of its neighbours in the field; a candidate that is no
+    base span counts as 'other' unless a path of skip links joins it to one, for what it is then is what the field is to find.
+    Skip links between base spans are rare, so the weights of links are drawn to ``PRIOR_SHARE`` (a Gaussian prior).
     """
-    rows, labels = [], []
-    same, differ = [2.0, 60.0, 20.0], [2.0, 1.0, 1.0]
+    rows, labels, near = [], [], []
     for text in texts:
-        base = base_spans(text)
-        nodes = nodes_of(text, base)
-        rows += [x.features for x in nodes]
-        labels += [x.given for x in nodes]
-        for i, j, kind in links_of(nodes):
-            a, b = nodes[i].given, nodes[j].given
-            if a and b:
-                same[kind] += a == b
-                differ[kind] += a != b
-    w = np.zeros((N_FEATURES, len(LABELS)))
+        nodes = nodes_of(text, base_spans(text))
+        links = links_of(nodes)
+        joined = backed(nodes, links)
+        known = [x.given > 0 or not ok for x, ok in zip(nodes, joined, strict=True)]
+        seen = np.zeros((len(nodes), len(PRIOR_SHARE), len(LABELS)))
+        for i, j, kind in links:
+            if known[j]:
+                seen[i, kind, nodes[j].given] += 1
+            if known[i]:
+                seen[j, kind, nodes[i].given] += 1
+        for x, ok, counts in zip(nodes, known, seen, strict=True):
+            if ok:
+                rows.append(x.features)
+                labels.append(x.given)
+                near.append(counts)
+    w, share = np.zeros((N_FEATURES, len(LABELS))), np.array(PRIOR_SHARE)
     if rows:
         x = np.zeros((len(rows), N_FEATURES))
         np.put_along_axis(x, np.array(rows), 1.0, axis=1)
-        y = np.eye(len(LABELS))[labels]
+        y, c = np.eye(len(LABELS))[labels], np.stack(near)
         for _ in range(steps):
-            z = x @ w
+            z = x @ w + np.einsum("nkl,k->nl", c, share)
             p = np.exp(z - z.max(axis=1, keepdims=True))
             p /= p.sum(axis=1, keepdims=True)
-            w += 0.5 * (x.T @ (y - p) / len(rows) - 1e-3 * w)
-    return Field(w, tuple(math.log(s / d) for s, d in zip(same, differ, strict=True)))
+            rest = (y - p) / len(rows)
+            w += 0.5 * (x.T @ rest - PRIOR_UNARY * w)
+            share += 0.5 * (np.einsum("nkl,nl->k", c, rest) - np.array(PRIOR_WEIGHT) * (share - PRIOR_SHARE))
+    return Field(w, tuple(share.tolist()))
 
 
 def fit_on(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample_docs: int = SAMPLE_DOCS) -> Field:
-    """Fit on the ``sample_docs`` documents with the smallest hashed ids, of those that hold a digit or an at sign and have at most ``SAMPLE_CHARS`` characters."""
+    """Fit on the ``sample_docs`` documents with the smallest hashed ids, of those that hold a digit or an at sign and have at most ``SAMPLE_CHARS`` characters.
+
+    Their number sets a bound on the hashes that lets about one and a half times the sample through, so tasks send few texts whatever the input;
+    rows of one id and text count once for the bound, and a null id has a hash too.
+    """
     fit_for = F.col(text_col).rlike("[0-9@]") & (F.char_length(F.col(text_col)) <= SAMPLE_CHARS)
-    chosen = docs.where(fit_for).select(F.xxhash64(F.col(id_col)).alias("h"), F.col(text_col).alias("t"))
-    return fit([r["t"] for r in chosen.orderBy("h", "t").limit(sample_docs).collect()])
+    text = F.col(text_col)
+    chosen = docs.where(fit_for).select(F.xxhash64(F.coalesce(F.col(id_col).cast("string"), F.lit("")), text).alias("h"), text.alias("t"))
+    n = chosen.count()
+    share = min(1.0, (1.5 * sample_docs + 100) / max(1, n))
+    bound = int(-(1 << 63) + share * ((1 << 64) - 1)) if share < 1 else (1 << 63) - 1
+    return fit([r["t"] for r in chosen.where(F.col("h") <= F.lit(bound)).orderBy("h", "t").limit(sample_docs).collect()])
 
 
 def scan_personal(docs: DataFrame, model: Field | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
