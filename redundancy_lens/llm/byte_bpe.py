@@ -21,9 +21,14 @@ import numpy as np
 import pyarrow as pa
 import regex
 
+from redundancy_lens.shipping import ship
+
 #: Blanks that end a coarse piece: the characters that the split pattern's \s stands for.
 SPACE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
 
+# Fixed value: the split pattern that the coarse cut below is right for. Texts are cut by any other pattern itself.
+COARSE_FOR = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
+
 #: Pieces remembered in each of two generations of the memo; the older is dropped when the newer is full.
 MEMO = 400_000
 
@@ -46,7 +51,7 @@ class ByteBpe:
         self.token = {rank: token for token, rank in self.ranks.items()}
         self.top = max(self.token, default=0) + 2
         self.fine = regex.compile(pattern)
-        self.coarse = coarse_pattern()
+        self.coarse = coarse_pattern() if pattern == COARSE_FOR else None
         self.fits: dict[tuple[int, int], bool] = {}
         self.parts: dict[int, tuple[int, int]] = {}
         self.whole: dict[tuple[int, int], int] = {}
@@ -140,13 +145,14 @@ class ByteBpe:
         """Ids of a text as little-endian unsigned 32-bit integers; pieces are remembered in a memo of bounded size."""
         new, old = self.new, self.old
         out = []
-        for piece in self.coarse.findall(text):
+        pieces = self.coarse.findall(text) if self.coarse else [m[0] for m in self.fine.finditer(text)]
+        for piece in pieces:
             ids = new.get(piece)
             if ids is None:
                 ids = old.get(piece)
                 if ids is None:
                     found = []
-                    for part in self.fine.findall(piece):
+                    for part in [m[0] for m in self.fine.finditer(piece)] if self.coarse else [piece]:
                         found += self.piece(part.encode("utf-8", "surrogatepass").decode("latin-1"))
                     ids = struct.pack(f"<{len(found)}I", *found)
                 if len(piece) <= 64:
@@ -197,6 +203,7 @@ def encode_documents(docs, path: str, pattern: str, id_col: str = "doc_id", text
     """DataFrame (id, ids, decoded) of every row of ``docs``: no shuffle, one pass."""
     from pyspark.sql import functions as F
 
+    ship(docs.sparkSession)
     source = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     kind = source.schema["id"].dataType.simpleString()
     return source.mapInArrow(lambda it: encode_batches(it, path, pattern), f"id {kind}, ids binary, decoded binary")
