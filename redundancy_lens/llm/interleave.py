@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from redundancy_lens.llm.shared import materialise
+from redundancy_lens.shipping import ship
 
 #: Bytes of a payload unit: one row of samples.
 UNIT = 576
@@ -141,6 +142,7 @@ def parse_html(html: str | None) -> list[dict]:
 
 def sequences(pages: DataFrame, id_col: str, html_col: str = "html") -> DataFrame:
     """(id, sequence): ordered structs of each page."""
+    ship(pages.sparkSession)
     source = pages.select(F.col(id_col).alias("id"), F.col(html_col).alias("html"))
     item = pa.list_(pa.struct([("pos", pa.int32()), ("kind", pa.string()), ("text", pa.string()), ("digest", pa.string()), ("caption", pa.string())]))
 
@@ -153,6 +155,7 @@ def sequences(pages: DataFrame, id_col: str, html_col: str = "html") -> DataFram
 
 def media_store(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """(digest, n_bytes, media), written to the shared folder: each text's payload as an image, keyed by the text's digest."""
+    ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -206,7 +209,9 @@ def resolve(found: DataFrame, media: DataFrame) -> DataFrame:
 def document_pages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", caption_col: str = "source") -> DataFrame:
     """(id, html): a page for each document that refers to its text's payload by digest."""
     digest = F.sha2(F.coalesce(F.col(text_col), F.lit("")).cast("binary"), 256)
-    caption = F.regexp_replace(F.coalesce(F.col(caption_col).cast("string"), F.lit("")), "[<>&\"]", " ")
+    caption = F.coalesce(F.col(caption_col).cast("string"), F.lit(""))
+    for sign, escape in (("&", "&amp;"), ("<", "&lt;"), (">", "&gt;"), ("\"", "&quot;")):
+        caption = F.replace(caption, F.lit(sign), F.lit(escape))
     html = F.concat(F.lit(f'<article><p>Payload</p><figure><img src="{SCHEME}'), digest, F.lit('"><figcaption>'), caption, F.lit("</figcaption></figure></article>"))
     return docs.select(F.col(id_col).alias("id"), html.alias("html"))
 

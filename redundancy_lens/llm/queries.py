@@ -6,7 +6,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from redundancy_lens.llm import byte_bpe, interleave, line_dedup, near_dups, packing, passages, pii, quality, secrets, token_files
-from redundancy_lens.llm.shared import documents
+from redundancy_lens.llm.shared import documents, materialise
+from redundancy_lens.shipping import ship
 
 
 #: Folder-independent names of the public vocabulary files; the operators take paths.
@@ -42,6 +43,14 @@ def op4_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select(F.col("id").alias("doc_id"), "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "pos", "caption")
 
 
+def interleaved_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The raw pages as sequences: every item in its place, references resolved against the stored texts of ``documents``."""
+    pages = ship(spark).read.parquet(f"{sf_dir}/pages.parquet")
+    media = materialise(interleave.described(interleave.media_store(documents(spark, sf_dir))), "media-described")
+    found = interleave.resolve(interleave.sequences(pages, "page_id"), media)
+    return found.select(F.col("id").alias("page_id"), "pos", "kind", F.sha2("text", 256).alias("text_sha256"), "caption", "digest", "payload_sha256")
+
+
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = quality.judge_documents(documents(spark, sf_dir))
     return out.select(F.col("id").alias("doc_id"), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
@@ -99,4 +108,5 @@ QUERIES = {
     "op8_packing": op8_packing,
     "op9_near_dups": op9_near_dups,
     "op10_secrets": op10_secrets,
+    "interleaved_pages": interleaved_pages,
 }
