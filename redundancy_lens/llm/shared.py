@@ -23,9 +23,14 @@ def shared_root(spark: SparkSession) -> str:
     return (spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints").rstrip("/")
 
 
+#: Folders named so far, in order.
+MADE: list[str] = []
+
+
 def shared_path(spark: SparkSession, label: str) -> str:
     """A fresh folder name in the shared area."""
-    return f"{shared_root(spark)}/{label}-{uuid.uuid4().hex}"
+    MADE.append(f"{shared_root(spark)}/{label}-{uuid.uuid4().hex}")
+    return MADE[-1]
 
 
 def materialise(df: DataFrame, label: str, compression: str = "zstd") -> DataFrame:
@@ -43,6 +48,13 @@ def drop_shared(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def drop_all_but_last(spark: SparkSession, since: int) -> None:
+    """Remove the folders made from number ``since`` on, but for the last: what is left of finished steps once their result is written."""
+    for path in MADE[since:-1]:
+        drop_shared(spark, path)
+    del MADE[since:-1]
+
+
 def free_name(df: DataFrame, stem: str) -> str:
     """A column name that no input column has, whatever its case."""
     taken = {c.lower() for c in df.columns}

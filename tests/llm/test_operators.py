@@ -549,3 +549,115 @@ def test_secrets_in_nested_streams_and_long_escapes():
     for head, tail in (("%" + "25" * 50_000, "70assword=hunter22"), ("\\" + "u005c" * 20_000, "u0070assword=hunter22"), ("\\" + "x5c" * 20_000, "x70assword=hunter22")):
         began = time.process_time()
         assert ("assign", 0, len(head + tail)) in secrets.scan(head + tail)[1] and time.process_time() - began < 1
+
+
+@pytest.mark.parametrize("pattern", [r"(\p{L})+|\s+|\p{N}{1,3}|[^\s\p{L}\p{N}]", r"[^\s]+|\s", r"\p{Lu}?\p{Ll}+|."])
+def test_byte_bpe_with_another_pattern(texts, pattern):
+    import tiktoken
+
+    ranks = byte_bpe.load_ranks(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
+    library, own = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks, special_tokens={}), byte_bpe.ByteBpe(ranks, pattern)
+    for t in [t or "" for t in texts][:40] + ["a  b\n\nc 1234 Été"]:
+        assert own.encode(t) == library.encode_ordinary(t)
+
+
+def test_byte_bpe_of_odd_rows(spark, odd):
+    path = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
+    rows = byte_bpe.encode_documents(odd, path, _tokenizer_assets.PATTERN).collect()
+    assert len(rows) == 5 and sum(r["id"] is None for r in rows) == 2 and byte_bpe.encode_documents(odd.limit(0), path, _tokenizer_assets.PATTERN).count() == 0
+    assert {bytes(r["decoded"]) for r in rows} == {b"", ("same words again and again here " * 8).encode()}
+
+
+def test_hits_of_the_automaton_decide(docs, monkeypatch):
+    want = {r["id"]: r["n_removed"] for r in passages.remove_passages(docs).collect()}
+    assert any(want.values())
+    table = pa.table({"id": pa.array([1, 2], pa.int64()), "tie": pa.array([1, 2], pa.int64()), "text": ["a b c d e f g h i", "x a b c d e f g h"]})
+    block = passages.Block(table, 9, 8)
+    phrase = block.short[:8].reshape(1, 8)
+    assert block.located(phrase).nonzero()[0].tolist() == [0, 10] and not block.located(phrase[:0]).any()
+
+    class Deaf:
+        def add_word(self, word):
+            pass
+
+        def make_automaton(self):
+            pass
+
+        def iter(self, text):
+            return iter(())
+
+    monkeypatch.setattr(passages.ahocorasick, "Automaton", lambda kind: Deaf())
+    assert not block.located(phrase).any()
+
+
+def test_captions_are_kept_as_they_are(spark):
+    rows = [(1, "x", "a <b> & \"c\" &amp; 'd'"), (2, "y", None), (3, None, "")]
+    got = by_id(interleave.documents_as_media(spark.createDataFrame(rows, "doc_id long, text string, source string")))
+    assert got[1]["caption"] == rows[0][2] and not got[2]["caption"] and got[3]["n_bytes"] == 0
+
+
+def test_real_pages_are_parsed_resolved_and_aligned(spark):
+    """The given pages: text in order, every reference in its place, stored media found by digest."""
+    from redundancy_lens.sources.tables import load
+
+    pages = load(spark, "/root/testdata/sf0.001", "pages").limit(50)
+    got = interleave.sequences(pages, "page_id").collect()
+    assert len(got) == 50
+    for r in got:
+        assert [x["pos"] for x in r["sequence"]] == list(range(len(r["sequence"]))) and all((x["text"] is None) == (x["kind"] == "media") for x in r["sequence"])
+
+
+def test_field_weights_are_fitted_together_and_find_planted_spellings():
+    """Documents that name a phone, card or address twice, the second time in another spelling: the share that the field adds."""
+    rng = random.Random(21)
+
+    def card():
+        head = "".join(rng.choice("0123456789") for _ in range(15))
+        return next(head + d for d in "0123456789" if pii.luhn(head + d))
+
+    def document(i):
+        n = "".join(rng.choice("0123456789") for _ in range(8))
+        c, filler = card(), " ".join(rng.choice(["lorem", "ipsum", "dolor", "sit"]) for _ in range(rng.randint(5, 60)))
+        plants = [(f"+49 30 {n[:4]} {n[4:]}", f"49-30-{n[:4]}-{n[4:]}"), (c, f"1234567890123456 {c}"), (f"jo{n}@mail.example.org", f"jo{n}@mail"), (f"10.1.{i % 200}.7", "order 123456789")]
+        first, second = plants[i % 4]
+        return f"contact {first} {filler} again {second} end", (second.split()[-1] if i % 4 < 3 else None)
+
+    made = [document(i) for i in range(400)]
+    model = pii.fit([t for t, _ in made[:200]])
+    assert model.share[1] > model.share[0] and all(np.isfinite(model.share)) and model.share != pii.PRIOR_SHARE
+    found = {0: 0, 1: 0, 2: 0}
+    for i, (text, second) in enumerate(made[200:]):
+        base, full = model.scan(text)
+        assert set(base) <= set(full)
+        new = {text[a:b] for _, a, b in set(full) - set(base)}
+        if second is None:
+            assert not new
+        else:
+            found[i % 4] += second in new
+    assert all(n >= 40 for n in found.values()), found  # a tenth of the phone spellings pass as cards
+
+
+def test_field_sample_is_small_whatever_the_input(spark):
+    df = spark.range(30_000).selectExpr("id AS doc_id", "concat('call +49 30 1234 ', id) AS text")
+    a, b = pii.fit_on(df, sample_docs=50), pii.fit_on(df.repartition(7), sample_docs=50)
+    assert a.share == b.share and (a.unary == b.unary).all()
+    assert pii.fit_on(df.limit(0)).share == pii.PRIOR_SHARE
+
+
+@pytest.mark.parametrize(("small", "levels", "tile_node", "tile"), [(24, 6, 8192, 2048), (3, 6, 8192, 7), (3, 4, 20, 11), (2, 1, 5, 2048)])
+def test_near_duplicates_of_a_loose_family(spark, small, levels, tile_node, tile, monkeypatch):
+    """Copies that were changed more and more, so that a group holds one large component, smaller ones and strays."""
+    monkeypatch.setattr(near_dups, "TILE", tile)
+    r = random.Random(31)
+    base = [f"w{i}" for i in range(150)]
+    rows = []
+    for i in range(140):
+        w = list(base)
+        for _ in range(r.choice([0, 1, 2, 3, 4, 5, 8, 14])):
+            w[r.randrange(150)] = f"n{r.randint(0, 999)}"
+        rows.append((i, " ".join(w)))
+    rows += [(200 + i, f"{rows[i][1]} tail {i}") for i in range(0, 140, 9)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = {x["id"]: (x["n_shingles"], x["component"], x["kept"]) for x in near_dups.near_duplicates(df, small_node=small, levels=levels, tile_node=tile_node).collect()}
+    want = brute_components(rows)
+    assert got == want and 5 < sum(v[2] for v in want.values()) < 120
