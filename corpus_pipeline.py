@@ -1,7 +1,7 @@
 """A training corpus in five stages: quality rules, line dedup, near dedup, secret removal and packing.
 
 Each stage takes (spark, docs, sf_dir) and works on all rows the stage before it kept.  ``run`` writes every
-stage's rows as Parquet in the shared folder and reads them again for the next.  Null texts are
+stage's rows as Parquet in the shared folder, reads them again for the next and removes what the stage before left there.  Null texts are
 empty texts from the line stage on; an empty table passes through all stages.
 """
 
@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from redundancy_lens.llm import line_dedup, near_dups, quality, secrets
 from redundancy_lens.llm.queries import SHARED_MEMO, packed
-from redundancy_lens.llm.shared import documents, materialise
+from redundancy_lens.llm.shared import MADE, documents, drop_all_but_last, materialise
 from redundancy_lens.shipping import ship
 
 
@@ -66,7 +66,8 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = documents(spark, sf_dir)
+    rows, start = documents(spark, sf_dir), len(MADE)
     for name, stage in STAGES:
         rows = materialise(stage(spark, rows, sf_dir), name.replace(" ", "-"))
+        drop_all_but_last(spark, start)
     return rows
