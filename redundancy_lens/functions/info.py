@@ -110,18 +110,33 @@ def merge_loss(p: Column, x: Column, q: Column, y: Column) -> Column:
     return settled(bracket(p, q) - shared)
 
 
+def distinct_cells(cell: DataFrame) -> bool:
+    """Whether a cell table is known to hold a value at most once a tuple."""
+    return "once" in cell.columns and bool(cell.schema["once"].metadata.get("always"))
+
+
 def tuple_information(cell: DataFrame) -> DataFrame:
-    """One row (info, n): I(tuple; value) with prior weight/n, H(value) - H(value given tuple)."""
-    n = cell.groupBy("tid").agg(F.first("weight").alias("w")).agg(F.sum("w").cast("double").alias("n"))
-    per = cell.groupBy("tid", "vid").agg(F.sum("mass").alias("m"), F.first("weight").alias("w"))
-    marginal = per.groupBy("vid").agg(F.sum(F.col("m") * F.col("w")).alias("t"), F.sum(eta(F.col("m")) * F.col("w")).alias("e"))
-    return marginal.join(F.broadcast(n)).groupBy("n").agg((F.sum("e") / F.first("n") - F.sum(eta(F.col("t") / F.col("n")))).alias("info")).select("info", "n")
+    """One row (info, n): I(tuple; value) with prior weight/n, H(value) - H(value given tuple); zeros without cells.
+
+    A tuple's masses add up to 1, so its weight comes back as the sum of weight times mass, and one aggregate by value gives all.
+    """
+    each = cell.select("vid", F.col("mass").alias("m"), F.col("weight").alias("w")) if distinct_cells(cell) else cell.groupBy("tid", "vid").agg(F.sum("mass").alias("m"), F.first("weight").alias("w"))
+    marginal = each.groupBy("vid").agg(F.sum(F.col("m") * F.col("w")).alias("t"), F.sum(eta(F.col("m")) * F.col("w")).alias("e"))
+    n = F.round(F.sum("t"))
+    # H(value) is log2 n - sum(t log2 t)/n
+    gained = marginal.agg(n.alias("n"), ((F.sum("e") - F.sum(eta(F.col("t")))) / n + F.log2(n)).alias("info"))
+    return gained.select(F.coalesce("info", F.lit(0.0)).alias("info"), F.coalesce("n", F.lit(0.0)).alias("n"))
 
 
 def value_information(cell: DataFrame) -> DataFrame:
-    """One row (info, d): I(value; tuple) with uniform priors over the d values."""
-    held = cell.select("vid", "tid").distinct()
-    size = held.groupBy("vid").agg(F.count(F.lit(1)).alias("d_v"))
+    """One row (info, d): I(value; tuple) with uniform priors over the d values.
+
+    The sizes of the values are written, so both sides of the join are plain shuffles and a value that fills a column can be split.
+    """
+    from redundancy_lens.sources.tables import kept
+
+    held = cell.select("vid", "tid") if distinct_cells(cell) else cell.select("vid", "tid").distinct()
+    size = kept(held.groupBy("vid").agg(F.count(F.lit(1)).alias("d_v")), "value-sizes")
     d = size.agg(F.count(F.lit(1)).cast("double").alias("d"), F.sum(F.log2(F.col("d_v").cast("double"))).alias("inner"))
     marginal = held.join(size, "vid").groupBy("tid").agg(F.sum(F.lit(1.0) / F.col("d_v")).alias("t"))
     return marginal.join(F.broadcast(d)).groupBy("d", "inner").agg(F.sum(-eta(F.col("t") / F.col("d"))).alias("h")).select((F.col("h") - F.col("inner") / F.col("d")).alias("info"), "d")

@@ -4,18 +4,19 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from redundancy_lens.operators import agglomerate as agg
 from redundancy_lens.operators import encode, values
+from redundancy_lens.sources.tables import kept
 
 
 def attribute_matrix(dup_groups: DataFrame, min_count: int = 0) -> DataFrame:
-    """(attr, group_id, cnt, w): rows normalised over duplicate groups; attributes without an entry are left out."""
-    counts = dup_groups.select("group_id", F.explode("support").alias("attr", "cnt")).where(F.col("cnt") > min_count)
-    total = F.sum("cnt").over(Window.partitionBy("attr"))
-    return counts.select("attr", "group_id", "cnt", (F.col("cnt") / total).alias("w"))
+    """(attr, group_id, cnt, w): rows normalised over duplicate groups; attributes without an entry are left out. Written once: every use of it is a scan."""
+    counts = kept(dup_groups.select("group_id", F.explode("support").alias("attr", "cnt")).where(F.col("cnt") > min_count), "matrix")
+    total = counts.groupBy("attr").agg(F.sum("cnt").alias("total"))  # a row an attribute
+    return counts.join(F.broadcast(total), "attr").select("attr", "group_id", "cnt", (F.col("cnt") / F.col("total")).alias("w"))
 
 
 def attribute_summaries(f: DataFrame) -> DataFrame:
@@ -27,8 +28,8 @@ def attribute_summaries(f: DataFrame) -> DataFrame:
     pattern = f.groupBy("group_id").agg(F.sort_array(F.collect_list(F.struct("attr", "w"))).alias("s"))
     total = F.aggregate("s", F.lit(0.0), lambda a, x: a + x["w"])
     shape = F.to_json(F.transform("s", lambda x: F.struct(x["attr"].alias("a"), F.round(x["w"] / total, 12).alias("r"))))
-    fused = f.join(pattern.select("group_id", shape.alias("coord")), "group_id")
-    return fused.join(F.broadcast(m)).groupBy(F.col("attr").alias("cluster"), "coord").agg(F.sum(F.col("w") / F.col("m")).alias("joint"))
+    fused = pattern.select(shape.alias("coord"), F.explode("s").alias("x"))
+    return kept(fused.join(F.broadcast(m)).groupBy(F.col("x.attr").alias("cluster"), "coord").agg(F.sum(F.col("x.w") / F.col("m")).alias("joint")), "attribute-summaries")
 
 
 def attribute_dendrogram(f: DataFrame, phi_a: float = 0.0) -> agg.MergeSequence:

@@ -15,7 +15,7 @@ def frequent_value_sets(cell: DataFrame, min_count: int, max_size: int = 3) -> D
     """(items, n): sets of up to ``max_size`` values held together by at least ``min_count`` tuples, by FP-growth."""
     baskets = cell.groupBy("tid").agg(F.collect_set("vid").alias("items"))
     n = baskets.count()
-    model = FPGrowth(itemsCol="items", minSupport=min_count / max(1, n), minConfidence=1.0).fit(baskets)
+    model = FPGrowth(itemsCol="items", minSupport=max(0.0, min_count - 0.5) / max(1, n), minConfidence=1.0).fit(baskets)
     return model.freqItemsets.where((F.size("items") <= max_size) & (F.col("freq") >= min_count)).select(F.array_sort("items").alias("items"), F.col("freq").alias("n"))
 
 

@@ -2,25 +2,44 @@
 
 A value is named by its literal alone (``scope='literal'``: one literal in two columns is one value) or by
 attribute and literal (``'qualified'``).  NULL is an ordinary value or is skipped.  Nothing here shuffles.
+
+Two values have one literal only if they are equal: doubles are written in full, not-a-number and the infinities have literals of
+their own, and the two control characters that this module uses are escaped in data.  Data columns named ``tid`` or
+``weight`` are analysed like any other: they stand aside under a longer name while the bookkeeping columns take theirs.
 """
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable, Sequence
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-#: Separates attribute and literal; and the literal of NULL. Neither control character occurs in data.
-UNIT_SEPARATOR, NULL_LITERAL = "\x1f", "\x1eNULL"
+#: Separates attribute and literal; starts an escape; and the literal of NULL, which no escaped text equals.
+UNIT_SEPARATOR, ESCAPE = "\x1f", "\x1e"
+NULL_LITERAL = ESCAPE + "NULL"
+
+BOOKKEEPING = re.compile(r"(tid|weight)_*")
+
+
+def _aside(name: str) -> str:
+    """Where :func:`with_tuple_id` keeps a data column: names that clash with bookkeeping get one more underscore."""
+    return f"{name}_" if BOOKKEEPING.fullmatch(name) else name
+
+
+def _escaped(c: Column) -> Column:
+    return F.replace(F.replace(c, F.lit(ESCAPE), F.lit(ESCAPE * 2)), F.lit(UNIT_SEPARATOR), F.lit(f"{ESCAPE}U"))
 
 
 def literal(df: DataFrame, name: str) -> Column:
     """The canonical literal of a column; equal values have equal literals, NULL stays NULL."""
     c, kind = F.col(f"`{name}`"), df.schema[name].dataType
     if isinstance(kind, (T.DoubleType, T.FloatType)):
-        return F.round(c.cast("double"), 6).cast("decimal(28,6)").cast("string")
+        return (c + F.lit(0).cast(kind)).cast("string")  # one zero
+    if isinstance(kind, T.StringType):
+        return _escaped(c)
     if isinstance(kind, (T.TimestampType, T.TimestampNTZType)):
         return F.date_format(c, "yyyy-MM-dd HH:mm:ss.SSSSSS")
     if isinstance(kind, (T.ArrayType, T.MapType, T.StructType)):
@@ -31,17 +50,34 @@ def literal(df: DataFrame, name: str) -> Column:
 
 
 def value_id(attr: str, lit: Column, scope: str) -> Column:
-    return lit if scope == "literal" else F.concat(F.lit(attr + UNIT_SEPARATOR), lit)
+    safe = attr.replace(ESCAPE, ESCAPE * 2).replace(UNIT_SEPARATOR, f"{ESCAPE}U")
+    return lit if scope == "literal" else F.concat(F.lit(safe + UNIT_SEPARATOR), lit)
+
+
+def _key_part(df: DataFrame, name: str) -> Column:
+    part = literal(df, name)
+    if isinstance(df.schema[name].dataType, (T.StringType, T.ArrayType, T.MapType, T.StructType)):
+        part = F.replace(F.replace(part, F.lit("\\"), F.lit("\\\\")), F.lit("|"), F.lit("\\|"))
+    return F.coalesce(part, F.lit(NULL_LITERAL))
+
+
+def tuple_key(df: DataFrame, key: Sequence[str]) -> Column:
+    """The key columns as one text; different keys have different texts. A key of one column is its literal."""
+    return F.coalesce(literal(df, key[0]), F.lit(NULL_LITERAL)) if len(key) == 1 else F.concat_ws("|", *(_key_part(df, k) for k in key))
 
 
 def with_tuple_id(df: DataFrame, key: Sequence[str] | None = None) -> DataFrame:
-    """``tid`` from key columns; without a key, equal rows collapse to one with their count in ``weight``."""
+    """``tid`` from key columns; without a key, equal rows collapse to one with their count in ``weight``.
+
+    A data column ``tid`` or ``weight`` (with any underscores after it) goes on under its name and one underscore more; :func:`cells` finds it there.
+    """
+    kept = [F.col(f"`{c}`").alias(_aside(c)) for c in df.columns]
     if key:
-        parts = [F.coalesce(literal(df, k), F.lit(NULL_LITERAL)) for k in key]
-        return df.withColumn("tid", F.concat_ws("|", *parts)).withColumn("weight", F.lit(1).cast("bigint"))
-    names = df.columns
-    lits = [F.coalesce(literal(df, c), F.lit(NULL_LITERAL)) for c in names]
-    grouped = df.groupBy(*(F.col(f"`{c}`") for c in names)).agg(F.count(F.lit(1)).alias("weight"))
+        return df.select(*kept, tuple_key(df, key).alias("tid"), F.lit(1).cast("bigint").alias("weight"))
+    aside = df.select(*kept)
+    names = aside.columns
+    lits = [F.coalesce(literal(aside, c), F.lit(NULL_LITERAL)) for c in names]
+    grouped = aside.groupBy(*(F.col(f"`{c}`") for c in names)).agg(F.count(F.lit(1)).alias("weight"))
     return grouped.withColumn("tid", F.sha2(F.concat_ws(UNIT_SEPARATOR, *lits), 256))
 
 
@@ -53,22 +89,33 @@ def cells(
     discretize: dict[str, Callable[[Column], Column]] | None = None,
     attrs: Sequence[str] | None = None,
 ) -> DataFrame:
-    """(tid, weight, attr, vid, mass): mass is one over the tuple's number of cells, so a tuple's masses add up to 1."""
+    """(tid, weight, attr, vid, mass, once): mass is one over the tuple's number of cells, so a tuple's masses add up to 1.
+
+    ``once`` is false where the value stands in an earlier attribute of the same tuple. Without ``key`` a column ``tid`` names the tuples
+    (as :func:`with_tuple_id` makes it) and ``weight`` beside it weighs them; with ``key`` both are data like any other column.
+    """
     if scope not in ("literal", "qualified") or null_policy not in ("value", "skip"):
         raise ValueError("scope is 'literal' or 'qualified', null_policy 'value' or 'skip'")
-    attrs = list(attrs or [c for c in df.columns if c not in ("tid", "weight")])
+    if key is None and "tid" in df.columns:
+        rows = df if "weight" in df.columns else df.withColumn("weight", F.lit(1).cast("bigint"))
+    else:
+        rows = with_tuple_id(df, key)
+    names = {(c[:-1] if BOOKKEEPING.fullmatch(c) else c): c for c in rows.columns if c not in ("tid", "weight")}
+    attrs = list(attrs or names)
     for name, cut in (discretize or {}).items():
-        df = df.withColumn(name, cut(F.col(name)))
-    rows = df if "tid" in df.columns else with_tuple_id(df, key)
-    if "weight" not in rows.columns:
-        rows = rows.withColumn("weight", F.lit(1).cast("bigint"))
-    lits = {a: literal(df, a) for a in attrs}
+        rows = rows.withColumn(names[name], cut(F.col(f"`{names[name]}`")))
+    lits = {a: literal(rows, names[a]) for a in attrs}
     if null_policy == "value":
         lits = {a: F.coalesce(x, F.lit(NULL_LITERAL)) for a, x in lits.items()}
     each = F.array(*(F.struct(F.lit(a).alias("attr"), value_id(a, x, scope).alias("vid")) for a, x in lits.items()))
     held = F.filter(each, lambda x: x["vid"].isNotNull()) if null_policy == "skip" else each
     listed = rows.select("tid", "weight", held.alias("_held"))
-    return listed.select("tid", "weight", F.explode("_held").alias("c"), (F.lit(1.0) / F.size("_held")).alias("mass")).select("tid", "weight", "c.attr", "c.vid", "mass")
+    if scope == "literal":
+        listed = listed.withColumn("_held", F.transform("_held", lambda x, i: x.withField("once", F.array_position(F.transform("_held", lambda y: y["vid"]), x["vid"]) == i + 1)))
+    # qualified values stand in one attribute, so in a tuple once: said in the column's metadata
+    once = F.col("c.once").alias("once") if scope == "literal" else F.lit(True).alias("once", metadata={"always": True})
+    exploded = listed.select("tid", "weight", F.explode("_held").alias("c"), (F.lit(1.0) / F.size("_held")).alias("mass"))
+    return exploded.select("tid", "weight", "c.attr", "c.vid", "mass", once)
 
 
 def token_cells(df: DataFrame, key: str, text: str) -> DataFrame:

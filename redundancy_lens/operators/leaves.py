@@ -7,14 +7,15 @@ set is left.  State is bounded by the number of leaves, never by the number of o
 
 from __future__ import annotations
 
-import heapq
 import math
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from redundancy_lens.functions.info import bracket
 from redundancy_lens.shipping import ship
 
 SUMMARY = "cluster string, p double, members bigint, coords array<string>, joint array<double>"
@@ -25,69 +26,99 @@ def eta(x: float) -> float:
 
 
 class FlatIndex:
-    """All leaves are candidates; those that share a coordinate are found through an inverted list."""
+    """All leaves are candidates. Losses to all leaves are one array.
+
+    A coordinate that few leaves hold is a short list of them; one that many hold is an array over the leaves, so a NULL that
+    every tuple has costs one array operation and not a loop.
+    """
+
+    #: Leaves that hold a coordinate before it becomes an array.
+    HOT = 24
 
     def __init__(self, tau: float) -> None:
         self.tau = tau
-        self.p: list[float] = []
+        self.n = 0
+        self.mass = np.zeros(64)
+        self.eta_mass = np.zeros(64)
         self.members: list[int] = []
         self.joint: list[dict[str, float]] = []
         self.where: dict[str, dict[int, float]] = {}
-        self.light: list[tuple[float, int]] = []
+        self.hot: dict[str, tuple[np.ndarray, np.ndarray]] = {}
+
+    @property
+    def p(self) -> np.ndarray:
+        return self.mass[: self.n]
 
-    def losses(self, p: float, joint: dict[str, float]) -> dict[int, float]:
-        shared: dict[int, float] = {}
+    def losses(self, p: float, joint: dict[str, float]) -> np.ndarray:
+        n, total = self.n, p + self.mass[: self.n]
+        out = total * np.log2(total) - eta(p) - self.eta_mass[:n]
         log2 = math.log2
         for c, v in joint.items():
-            held = self.where.get(c)
-            if held:
-                own = v * log2(v)
-                for i, w in held.items():
+            own = v * log2(v) if v > 0 else 0.0
+            if c in self.hot:
+                w, ew = self.hot[c]
+                t = w[:n] + v
+                out -= t * np.log2(t) - own - ew[:n]
+            else:
+                for i, w in self.where.get(c, {}).items():
                     t = v + w
-                    shared[i] = shared.get(i, 0.0) + t * log2(t) - own - w * log2(w)
-        return {i: max(0.0, eta(p + self.p[i]) - eta(p) - eta(self.p[i]) - s) for i, s in shared.items()}
+                    out[i] -= t * log2(t) - own - w * log2(w)
+        return np.maximum(out, 0.0)
 
     def nearest(self, p: float, joint: dict[str, float]) -> tuple[int, float]:
-        """The leaf of least loss, ties to the older; a leaf that shares nothing is nearest only if it is the lightest."""
-        best, loss = -1, math.inf
-        for i, x in sorted(self.losses(p, joint).items()):
-            if x < loss - 1e-12:
-                best, loss = i, x
-        if loss > self.tau:
-            while self.light and self.p[self.light[0][1]] != self.light[0][0]:
-                heapq.heappop(self.light)
-            if self.light:
-                i = self.light[0][1]
-                x = eta(p + self.p[i]) - eta(p) - eta(self.p[i])
-                if x < loss - 1e-12 and not self.joint[i].keys() & joint.keys():
-                    best, loss = i, x
-        return best, loss
+        """The leaf of least loss, ties to the older."""
+        if not self.n:
+            return -1, math.inf
+        loss = self.losses(p, joint)
+        i = int(np.argmax(loss <= loss.min() + 1e-12))
+        return i, float(loss[i])
+
+    def _grown(self, a: np.ndarray) -> np.ndarray:
+        return np.concatenate([a, np.zeros(len(a))])
+
+    def _put(self, i: int, c: str, w: float) -> None:
+        if c in self.hot:
+            values, etas = self.hot[c]
+            values[i], etas[i] = w, w * math.log2(w)
+            return
+        held = self.where.setdefault(c, {})
+        held[i] = w
+        if len(held) > self.HOT:
+            values, etas = np.zeros(len(self.mass)), np.zeros(len(self.mass))
+            for k, x in held.items():
+                values[k], etas[k] = x, x * math.log2(x)
+            self.hot[c] = (values, etas)
+            del self.where[c]
 
     def insert(self, p: float, members: int, joint: dict[str, float]) -> int:
         i, loss = self.nearest(p, joint)
         if i < 0 or loss > self.tau + 1e-12:
-            i = len(self.p)
-            self.p.append(0.0)
+            i = self.n
+            self.n += 1
+            if self.n > len(self.mass):
+                self.mass, self.eta_mass = self._grown(self.mass), self._grown(self.eta_mass)
+                self.hot = {c: (self._grown(x), self._grown(y)) for c, (x, y) in self.hot.items()}
             self.members.append(0)
             self.joint.append({})
         own = self.joint[i]
         for c, v in joint.items():
             if v > 0:
-                own[c] = self.where.setdefault(c, {})[i] = own.get(c, 0.0) + v
-        self.p[i] += p
+                own[c] = own.get(c, 0.0) + v
+                self._put(i, c, own[c])
+        self.mass[i] += p
+        self.eta_mass[i] = eta(float(self.mass[i]))
         self.members[i] += members
-        heapq.heappush(self.light, (self.p[i], i))
         return i
 
     def leaves(self) -> list[tuple[float, int, dict[str, float]]]:
-        return list(zip(self.p, self.members, self.joint, strict=True))
+        return list(zip(self.p.tolist(), self.members, self.joint, strict=True))
 
     def shrink(self, budget: int) -> FlatIndex:
         """An index of at most ``budget`` leaves: the threshold rises to the loss that frees about half of the excess, again and again."""
         index = self
-        while len(index.p) > budget:
+        while index.n > budget:
             near = sorted(index.nearest_losses())
-            tau = max(index.tau, near[min(len(near) - 1, max(1, (len(index.p) - budget) // 2))]) + 1e-12
+            tau = max(index.tau, near[min(len(near) - 1, max(1, (index.n - budget) // 2))]) + 1e-12
             smaller = FlatIndex(max(tau, index.tau * 1.05))
             for p, m, j in index.leaves():
                 smaller.insert(p, m, j)
@@ -96,12 +127,11 @@ class FlatIndex:
 
     def nearest_losses(self) -> list[float]:
         """Loss of each leaf to its nearest other leaf."""
-        light = sorted(range(len(self.p)), key=lambda i: self.p[i])[:2]
         out = []
-        for i, (p, j) in enumerate(zip(self.p, self.joint, strict=True)):
-            near = [x for k, x in self.losses(p, j).items() if k != i]
-            near += [eta(p + self.p[k]) - eta(p) - eta(self.p[k]) for k in light if k != i]
-            out.append(min(near, default=math.inf))
+        for i, (p, _, j) in enumerate(self.leaves()):
+            loss = self.losses(p, j)
+            loss[i] = math.inf
+            out.append(float(loss.min()))
         return out
 
 
@@ -213,7 +243,7 @@ def _build(tau: float, kind: str, branching: int, budget: int | None):
         for pdf in frames:
             for p, m, c, j in zip(pdf["p"], pdf["members"], pdf["coords"], pdf["joint"], strict=True):
                 index.insert(p, int(m), dict(zip(c, j, strict=True)))
-                if budget is not None and len(index.p) > 8 * budget:
+                if budget is not None and index.n > 8 * budget:
                     index = index.shrink(4 * budget)
         index = _shrunk(index, None if budget is None else 4 * budget)
         yield _frame(index.leaves(), f"p{TaskContext.get().partitionId():05d}-")
@@ -256,6 +286,12 @@ def build_leaves(
     return leaves
 
 
+def merge_leaves(leaves: DataFrame, max_leaves: int) -> DataFrame:
+    """At most ``max_leaves`` leaves of two or more bounded sets of leaves, in one task."""
+    ship(leaves.sparkSession)
+    return leaves.withColumn("g", F.lit(0).cast("bigint")).groupBy("g").applyInPandas(_merge(0.0, "flat", 4, max_leaves), SUMMARY)
+
+
 def long_form(leaves: DataFrame) -> DataFrame:
     """(cluster, coord, joint)."""
     return leaves.select("cluster", F.explode(F.arrays_zip("coords", "joint")).alias("x")).select("cluster", F.col("x.coords").alias("coord"), F.col("x.joint").alias("joint"))
@@ -266,13 +302,21 @@ def merge_summaries(long: DataFrame, assignment: DataFrame) -> DataFrame:
     return long.join(assignment, "cluster").groupBy(F.col("target").alias("cluster"), "coord").agg(F.sum("joint").alias("joint"))
 
 
-def assign(rows: DataFrame, summaries: DataFrame, max_summaries: int = 4000, max_loss: float | None = None) -> DataFrame:
-    """(obj, cluster, loss): the summary of least loss for every object, ties to the smaller name. One scan; summaries are bounded and broadcast."""
+#: Summaries that are broadcast at most, and their coordinates in all (about 100 bytes each); beyond either, objects meet them by a join.
+MAX_BROADCAST, MAX_COORDS = 4000, 2_000_000
+
+
+def assign(rows: DataFrame, summaries: DataFrame, max_summaries: int = MAX_BROADCAST, max_loss: float | None = None) -> DataFrame:
+    """(obj, cluster, loss): the summary of least loss for every object, ties to the smaller name.
+
+    Few summaries are broadcast, after a check of their number and size, and one scan does it; more are joined on coordinates.
+    """
     ship(rows.sparkSession)
-    held = summaries.select("cluster", "p", "coords", "joint").limit(max_summaries + 1).collect()
-    if len(held) > max_summaries:
-        raise ValueError(f"more than {max_summaries} summaries")
-    held = sorted((r["cluster"], r["p"], dict(zip(r["coords"], r["joint"], strict=True))) for r in held)
+    size = summaries.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.size("coords")), F.lit(0)).alias("c")).first()
+    if size["n"] > max_summaries or size["c"] > MAX_COORDS:
+        out = assign_by_join(rows, summaries)
+        return out if max_loss is None else out.where(F.col("loss") <= max_loss)
+    held = sorted((r["cluster"], r["p"], dict(zip(r["coords"], r["joint"], strict=True))) for r in summaries.select("cluster", "p", "coords", "joint").collect())
     shared = rows.sparkSession.sparkContext.broadcast(held)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -280,21 +324,32 @@ def assign(rows: DataFrame, summaries: DataFrame, max_summaries: int = 4000, max
         names = [n for n, _, _ in shared.value]
         for _, p, j in shared.value:
             index.insert(p, 1, j)
-        light = sorted(range(len(names)), key=lambda i: (index.p[i], i))
         for pdf in frames:
             out = []
             for obj, p, c, j in zip(pdf["obj"], pdf["p"], pdf["coords"], pdf["joint"], strict=True):
-                joint = dict(zip(c, j, strict=True))
-                near = index.losses(p, joint)
-                other = next((i for i in light if i not in near), None)
-                if other is not None:
-                    near[other] = eta(p + index.p[other]) - eta(p) - eta(index.p[other])
-                if near:
-                    i = min(near, key=lambda k: (round(near[k], 12), names[k]))
-                    out.append((obj, names[i], near[i] if near[i] > 1e-12 else 0.0))
+                if names:
+                    loss = index.losses(p, dict(zip(c, j, strict=True)))
+                    i = int(np.argmax(loss <= loss.min() + 1e-12))  # names ascend
+                    out.append((obj, names[i], float(loss[i]) if loss[i] > 1e-12 else 0.0))
                 else:
                     out.append((obj, None, math.inf))
             frame = pd.DataFrame(out, columns=["obj", "cluster", "loss"])
             yield frame if max_loss is None else frame[frame["loss"] <= max_loss]
 
     return rows.select("obj", "p", "coords", "joint").mapInPandas(run, "obj string, cluster string, loss double")
+
+
+def assign_by_join(rows: DataFrame, summaries: DataFrame) -> DataFrame:
+    """As :func:`assign`, for any number of summaries: a join on coordinates and a partial sum of the shared terms.
+
+    An object's nearest summary shares a coordinate with it or is the lightest of those that share none. The lightest of all is a candidate
+    too: where it shares a coordinate its true loss is among the others, and that is smaller.
+    """
+    light = summaries.agg(F.min(F.struct("p", "cluster")).alias("l")).select(F.col("l.cluster").alias("cluster"), F.col("l.p").alias("q"))
+    objects = rows.select("obj", "p", F.explode(F.arrays_zip("coords", "joint")).alias("x")).select("obj", "p", F.col("x.coords").alias("coord"), F.col("x.joint").alias("v"))
+    long = summaries.select("cluster", F.col("p").alias("q"), F.explode(F.arrays_zip("coords", "joint")).alias("x")).select("cluster", "q", F.col("x.coords").alias("coord"), F.col("x.joint").alias("w"))
+    shared = objects.join(long, "coord").groupBy("obj", "p", "cluster", "q").agg(F.sum(bracket(F.col("v"), F.col("w"))).alias("s"))
+    every = shared.unionByName(rows.select("obj", "p").crossJoin(F.broadcast(light)).withColumn("s", F.lit(0.0)))  # one lightest summary
+    loss = bracket(F.col("p"), F.col("q")) - F.col("s")
+    best = every.groupBy("obj").agg(F.min(F.struct(F.round(F.greatest(loss, F.lit(0.0)), 12).alias("loss"), "cluster")).alias("b"))
+    return best.select("obj", F.col("b.cluster").alias("cluster"), F.when(F.col("b.loss") > 1e-12, F.col("b.loss")).otherwise(0.0).alias("loss"))

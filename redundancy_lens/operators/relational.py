@@ -88,3 +88,30 @@ def heavy_values(df: DataFrame, column: str, k: int = 100) -> DataFrame:
 
 def rollup_counts(df: DataFrame, cols: Sequence[str]) -> DataFrame:
     return df.rollup(*cols).agg(F.count(F.lit(1)).alias("n"), F.grouping_id().alias("level"))
+
+
+def cube_counts(df: DataFrame, cols: Sequence[str]) -> DataFrame:
+    return df.cube(*cols).agg(F.count(F.lit(1)).alias("n"), F.grouping_id().alias("level"))
+
+
+def unpivot(df: DataFrame, keys: Sequence[str], cols: Sequence[str]) -> DataFrame:
+    """(keys, attr, value): one row a column, values as text."""
+    return df.select(*keys, *(F.col(c).cast("string").alias(c) for c in cols)).unpivot(list(keys), list(cols), "attr", "value")
+
+
+def quantiles(df: DataFrame, by: Sequence[str], column: str, shares: Sequence[float], accuracy: int = 10_000) -> DataFrame:
+    """(by, share, value): quantiles from a mergeable sketch; the rank of a value is off by at most one over ``accuracy``."""
+    got = df.groupBy(*by).agg(F.percentile_approx(column, list(shares), accuracy).alias("q"))
+    return got.select(*by, F.explode(F.arrays_zip(F.array(*(F.lit(float(x)) for x in shares)).alias("share"), F.col("q").alias("value"))).alias("x")).select(*by, "x.share", "x.value")
+
+
+def ends_of(df: DataFrame, by: Sequence[str], order: Sequence[str], column: str, n: int = 2) -> DataFrame:
+    """Each row with the first, last and ``n``-th value of its group in order."""
+    w = Window.partitionBy(*by).orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return df.withColumns({"first_value": F.first(column).over(w), "last_value": F.last(column).over(w), "nth_value": F.nth_value(column, n).over(w)})
+
+
+def in_range(df: DataFrame, by: Sequence[str], order: str, column: str, before: float) -> DataFrame:
+    """Each row with the sum of its group's values whose (numeric) order lies at most ``before`` below its own: a range frame."""
+    w = Window.partitionBy(*by).orderBy(order).rangeBetween(-before, 0)
+    return df.withColumn(f"range_{column}", F.sum(column).over(w))

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from redundancy_lens.functions import info, quality
+from redundancy_lens.functions import batched, info, quality
 from redundancy_lens.functions.info import clean
 from redundancy_lens.operators import agglomerate as agg
 from redundancy_lens.operators import attributes, baselines, decompose, dependencies, encode, inject, leaves, matrices, ranking, relational, tuples, values
@@ -182,8 +182,23 @@ def group_entropy_by_attribute_cluster(spark, d):
     return info.group_entropy_by_attribute_cluster(f, labels).select(clean(F.col("h_cond")).alias("h_cond"))
 
 
-@query(_W1_LOSS + """, both_ways AS (SELECT i, j, loss FROM losses UNION ALL SELECT j, i, loss FROM losses)
-SELECT x.i AS a, x.j AS b1, y.j AS b2, true AS holds FROM both_ways x JOIN both_ways y ON x.i = y.i AND x.j < y.j""")
+_MERGED = _W1_LOSS + f""", own AS (SELECT attr, any_value(p) AS p, sum({s.eta('g')}) AS e FROM fj GROUP BY 1), t AS (SELECT sum({s.eta('p')} - e) AS t FROM own),
+merged AS (SELECT l.i, l.j, l.loss, t - ({s.eta('a.p')} - a.e) - ({s.eta('b.p')} - b.e) + {s.eta('a.p + b.p')} - (a.e + b.e + coalesce(s, 0)) AS h
+  FROM losses l JOIN own a ON a.attr = l.i JOIN own b ON b.attr = l.j LEFT JOIN shared ON shared.i = l.i AND shared.j = l.j CROSS JOIN t)"""
+
+
+@query(_MERGED + f" SELECT i, j, {s.r6('loss')} AS loss, {s.r6('h')} AS h FROM merged")
+def merge_entropy_values(spark, d):
+    """For each pair of attributes the loss of merging them and the entropy of the groups given the clusters then."""
+    f = w1_matrix(spark, d)
+    pairs = info.pairwise_loss(attributes.attribute_summaries(f), include_disjoint=True)
+    h = attributes.merged_entropy(f, pairs)
+    return pairs.join(h, (F.col("i") == F.col("x")) & (F.col("j") == F.col("y"))).select("i", "j", clean(F.col("loss")).alias("loss"), clean(F.col("h")).alias("h"))
+
+
+@query(_MERGED + """, both_ways AS (SELECT i, j, loss, h FROM merged UNION ALL SELECT j, i, loss, h FROM merged)
+SELECT x.i AS a, x.j AS b1, y.j AS b2, CASE WHEN abs(x.loss - y.loss) < 1e-9 THEN abs(x.h - y.h) < 1e-9 ELSE (x.loss < y.loss) = (x.h < y.h) END AS holds
+FROM both_ways x JOIN both_ways y ON x.i = y.i AND x.j < y.j""")
 def check_merge_entropy(spark, d):
     return attributes.check_merge_entropy(w1_matrix(spark, d))
 
@@ -361,6 +376,45 @@ def planted_tuple_recall_scaled(spark, d):
     return _recall_grid(spark, d, (0.1,), scale=2.0)
 
 
+#: (tuples, phi) of a table's columns, and what the reference reports for 1, 2, 4, 6 and 10 changed values. Fixed values.
+CHANGES = (1, 2, 4, 6, 10)
+TUPLE_TABLE = {(5, 0.1): (5, 5, 5, 4, 4), (20, 0.1): (20, 20, 19, 17, 15), (5, 0.2): (5, 5, 4, 3, 3), (5, 0.3): (4, 3, 3, 2, 2)}
+VALUE_TABLE = {(5, 0.1): (1, 2, 4, 5, 9), (20, 0.1): (1, 2, 4, 5, 7), (10, 0.2): (1, 2, 2, 4, 7), (10, 0.3): (1, 1, 2, 2, 6)}
+
+
+def _planted_cells(spark, d, table, measure):
+    """A row for each cell of a table: what was planted, what was found and what the reference reports; each plant is made once."""
+    base, plants, out = tables.kept(w.small_fact(spark, d), "w3s"), {}, []
+    for (n, phi), reported in table.items():
+        for m, told in zip(CHANGES, reported, strict=True):
+            if (n, m) not in plants:
+                plants[n, m] = tuple(tables.kept(x, "planted") for x in planted(spark, d, n, m, base=base))
+            out.append((n, m, phi, *measure(*plants[n, m], phi), told))
+    return spark.createDataFrame(out, "n_tuples int, n_values int, phi double, planted long, found double, reported long")
+
+
+@query()
+def tuple_error_table(spark, d):
+    """All cells of the first table of planted errors: dirty tuples in one group with their source."""
+    def measure(rows, truth, phi):
+        r = quality.planted_tuple_recall(truth, tuples.duplicate_tuples(rows, ["tid"], phi, parts=1)).first()
+        return r["planted"], float(r["found"])
+
+    return _planted_cells(spark, d, TUPLE_TABLE, measure)
+
+
+@query()
+def value_error_table(spark, d):
+    """All cells of the second table: dirty values, a tuple on average, in one group with what they replaced."""
+    def measure(rows, truth, phi):
+        cell = tables.kept(encode.cells(encode.with_tuple_id(rows, ["tid"]), attrs=_ATTRS), "planted-cells")
+        groups = values.value_groups(cell, phi, values.tuple_leaf_labels(cell, phi, 1), 1)
+        r = quality.planted_value_recall(w.value_errors_truth(truth, rows, _ATTRS), values.members_of(groups)).first()
+        return r["planted"], round(r["placed"] / truth.count(), 6)
+
+    return _planted_cells(spark, d, VALUE_TABLE, measure)
+
+
 @query()
 def planted_value_recall(spark, d):
     rows, truth = (tables.kept(x, "planted") for x in planted(spark, d, 5, 2))
@@ -394,39 +448,72 @@ def _leaf_counts(spark, cell, grid):
     objects = tables.kept(leaves.object_rows(cell), "objects")
     out = []
     for name, options in grid:
-        built = leaves.build_leaves(objects, i["info"], i["n"], parts=1, **options).agg(F.count(F.lit(1)).alias("n"), F.sum("members").alias("m")).first()
+        built = leaves.build_leaves(objects, i["info"], i["n"], **options).agg(F.count(F.lit(1)).alias("n"), F.sum("members").alias("m")).first()
         out.append((name, built["n"], built["m"], built["n"] / i["n"]))
     return spark.createDataFrame(out, "setting string, n_leaves long, n_objects long, compression double")
 
 
+def w1_kept(spark, d):
+    return tables.kept(w1_cells(spark, d), "w1-cells")
+
+
+def w3_kept(spark, d):
+    """Cells of the whole wide fact, in the columns of its small sample."""
+    return tables.kept(encode.cells(encode.with_tuple_id(w.wide_fact(spark, d).select(*w.W3S_COLUMNS), [*w.W3S_KEY, "l_linenumber"]), attrs=w.W3S_COLUMNS), "w3-cells")
+
+
+def w2_kept(spark, d):
+    return tables.kept(encode.cells(encode.with_tuple_id(w.overloaded(spark, d).drop("origin"), ["rid"]), attrs=w.W2_COLUMNS), "w2-cells")
+
+
 @query()
 def leaves_threshold(spark, d):
-    return _leaf_counts(spark, w3s_cells(spark, d), [("flat", {"phi": 0.5}), ("tree", {"phi": 0.5, "index": "tree"})])
+    return _leaf_counts(spark, w1_kept(spark, d), [("flat", {"phi": 0.5}), ("tree", {"phi": 0.5, "index": "tree"})])
 
 
-@query()
+_SIZED = {"joined": f"SELECT count(*) FROM ({s.W1})", "overloaded": f"SELECT count(*) FROM ({s.W2})", "wide": "SELECT count(*) FROM lineitem"}
+
+
+@query(" UNION ALL ".join(f"SELECT '{name}' AS relation, ({sql}) AS n_objects, true AS within_budget FROM (SELECT 1)" for name, sql in _SIZED.items()))
 def leaves_budget(spark, d):
-    return _leaf_counts(spark, w3s_cells(spark, d), [("20 leaves", {"max_leaves": 20})])
+    """At most a hundred leaves of each whole relation; no tuple is lost on the way."""
+    out = []
+    for name, make in (("joined", w1_kept), ("overloaded", w2_kept), ("wide", w3_kept)):
+        got = _leaf_counts(spark, make(spark, d), [(name, {"max_leaves": 100})]).first()
+        out.append((name, got["n_objects"], got["n_leaves"] <= 100))
+    return spark.createDataFrame(out, "relation string, n_objects long, within_budget boolean")
 
 
 @query()
 def branching_sweep(spark, d):
-    return _leaf_counts(spark, w3s_cells(spark, d), [(f"B={b}", {"phi": 0.5, "index": "tree", "branching": b}) for b in (2, 4, 8, 16)])
+    return _leaf_counts(spark, w1_kept(spark, d), [(f"B={b}", {"phi": 0.5, "index": "tree", "branching": b}) for b in (2, 4, 8, 16)])
+
+
+_PHIS = (0.0, 0.1, 0.2, 0.3, 0.5, 1.0)
 
 
 @query()
 def phi_sweep(spark, d):
-    return _leaf_counts(spark, w3s_cells(spark, d), [(f"phi={p}", {"phi": p}) for p in (0.0, 0.1, 0.2, 0.3, 0.5, 1.0)])
+    """Leaves by phi on the whole joined relation, and on the whole wide fact with at most two thousand leaves."""
+    joined = _leaf_counts(spark, w1_kept(spark, d), [(f"joined phi={p}", {"phi": p}) for p in _PHIS])
+    return joined.unionByName(_leaf_counts(spark, w3_kept(spark, d), [(f"wide phi={p}", {"phi": p, "max_leaves": 2000}) for p in (0.5, 1.0)]))
+
+
+@query(f"SELECT count(*) AS n_leaves, sum(c)::BIGINT AS n_objects FROM (SELECT count(*) AS c FROM ({s.W1}) GROUP BY {', '.join(w.W1_COLUMNS)})")
+def leaves_without_loss(spark, d):
+    """At phi 0 a leaf is a distinct tuple."""
+    return _leaf_counts(spark, w1_kept(spark, d), [("0", {"phi": 0.0})]).select("n_leaves", "n_objects")
 
 
 @query()
 def three_phase_clusters(spark, d):
-    labels, _, _ = tuples.three_phase(w3s_cells(spark, d), 5, phi=0.3, parts=2)
+    labels, _, _ = tuples.three_phase(w1_kept(spark, d), 5, max_leaves=200)
     return labels
 
 
 @query()
 def plain_agglomerative(spark, d):
+    """The baseline grows with the square of its objects: it runs on the small relation only."""
     rows = leaves.object_rows(w3s_cells(spark, d)).collect()
     seq = agg.agglomerate({r["obj"]: dict(zip(r["coords"], r["joint"], strict=True)) for r in rows})
     return seq.to_frame(spark)
@@ -439,46 +526,48 @@ def duplicate_tuples_approx(spark, d):
 
 # -- horizontal partitions ------------------------------------------------------------------------------------
 
-BALANCED, SKEWED = (160, 80, 60, 30), (720, 280, 3, 0)
+@query()
+def horizontal_partition(spark, d):
+    study = w.part_study(spark, d)
+    return study.labels.join(study.origins, "tid").groupBy("cluster", "origin").agg(F.count(F.lit(1)).alias("n_rows"))
 
 
-def _partition(spark, d, aside: bool, k: int | None = 4, sizes=BALANCED):
-    df = w.overloaded(spark, d, sizes)
-    origin = df.select(F.col("rid").alias("tid"), "origin")
-    rows = df.drop("origin")
-    if aside:
-        rows, _ = tuples.set_aside(rows, 0.9)
-    labels, curve, chosen = tuples.horizontal_partition(rows, ["rid"], k, max_leaves=60, parts=1)
-    return labels.join(origin, "tid"), curve, chosen, rows
+@query()
+def horizontal_partition_unfiltered(spark, d):
+    df = w.overloaded(spark, d)
+    labels, *_ = tuples.horizontal_partition(df.drop("origin"), ["rid"], 3, w.PART_LEAVES)
+    return labels.join(df.select(F.col("rid").alias("tid"), "origin"), "tid").groupBy("cluster", "origin").agg(F.count(F.lit(1)).alias("n_rows"))
 
 
 @query()
-def horizontal_partition(spark, d):
-    labels, *_ = _partition(spark, d, True)
-    return labels.groupBy("cluster", "origin").agg(F.count(F.lit(1)).alias("n_rows"))
+def partition_purity(spark, d):
+    study = w.part_study(spark, d)
+    return quality.label_purity(study.labels.join(study.origins, "tid"), "origin")
 
 
 @query()
-def horizontal_partition_unfiltered(spark, d):
-    labels, *_ = _partition(spark, d, False, 3, SKEWED)
-    return labels.groupBy("cluster", "origin").agg(F.count(F.lit(1)).alias("n_rows"))
+def partition_loss(spark, d):
+    """The share of the tuples' information that the found parts lose, after every tuple went to its nearest summary."""
+    study = w.part_study(spark, d)
+    cell = encode.cells(encode.with_tuple_id(study.rows, ["rid"]), attrs=[c for c in study.rows.columns if c != "rid"])
+    return info.information_retained(cell, study.labels).select(F.lit(study.k).alias("k"), *(clean(F.col(c)).alias(c) for c in ("info", "full_info", "rel_loss")))
 
 
 @query()
-def partition_purity(spark, d):
-    return quality.label_purity(_partition(spark, d, True)[0], "origin")
+def found_part_profile(spark, d):
+    study = w.part_study(spark, d)
+    cell = encode.cells(encode.with_tuple_id(study.rows, ["rid"]), attrs=[c for c in study.rows.columns if c != "rid"])
+    return quality.partition_profile(cell, study.labels)
 
 
 @query()
 def suggest_k(spark, d):
-    _, curve, _, _ = _partition(spark, d, True)
-    return spark.createDataFrame(agg.suggest_k(curve), "k int, ratio double")
+    return spark.createDataFrame(agg.suggest_k(w.part_study(spark, d).curve), "k int, ratio double")
 
 
 @query()
 def partition_curve(spark, d):
-    _, curve, _, _ = _partition(spark, d, True)
-    return spark.createDataFrame(curve, "k int, info double, d_info double, cond_entropy double, d_cond_entropy double, rel_loss double")
+    return spark.createDataFrame(w.part_study(spark, d).curve, "k int, info double, d_info double, cond_entropy double, d_cond_entropy double, rel_loss double")
 
 
 _NEST = [("n_nationkey", 3), ("n_regionkey", 2), ("0", 1)]
@@ -530,12 +619,13 @@ def partition_profile(spark, d):
 
 @query()
 def value_groups_approx(spark, d):
-    return values.value_groups(w3s_cells(spark, d), 0.3, parts=1).select("group_id", "n_members", "n_tuples", "n_attrs")
+    return values.value_groups(w1_kept(spark, d), 0.3).select("group_id", "n_members", "n_tuples", "n_attrs")
 
 
 @query()
 def value_groups_double(spark, d):
-    return values.value_groups_double(w.small_fact(spark, d), w.W3S_KEY, 0.5, 0.1, parts=1).select("group_id", "n_members", "n_tuples", "n_attrs")
+    cell = w1_kept(spark, d)
+    return values.value_groups(cell, 0.1, values.tuple_leaf_labels(cell, 0.5, max_leaves=w.STUDY_LEAVES)).select("group_id", "n_members", "n_tuples", "n_attrs")
 
 
 @query()
@@ -582,18 +672,24 @@ def attribute_dendrogram_phi(spark, d):
 
 @query()
 def overloaded_attribute_grouping(spark, d):
-    df = w.overloaded(spark, d, (80, 40, 30, 15)).drop("origin").withColumn("whole", F.lit("all"))
-    return w.part_dendrograms(df, ["rid"], "whole")
+    seq = w.grouped_attributes(w.overloaded(spark, d).drop("origin"), ["rid"], phi_v=0.0)
+    return seq.to_frame(spark).select("step", F.concat_ws(",", "merged").alias("merged"), clean(F.col("loss")).alias("loss"))
 
 
 @query()
 def part_attribute_grouping(spark, d):
-    return w.part_dendrograms(w.overloaded(spark, d, (60, 40, 30, 15)), ["rid"], "origin", 0.5, 0.2)
+    return w.part_dendrograms(spark, w.part_study(spark, d).parted, ["rid"]).withColumn("loss", clean(F.col("loss")))
+
+
+@query()
+def part_dependencies(spark, d):
+    out = w.part_analyses(spark, w.part_study(spark, d).parted, ["rid"])
+    return out.select("part_id", "n_rows", "n_fds", "n_cover", "position", "lhs", "rhs", *(clean(F.col(c)).alias(c) for c in ("rank", "rad", "rtr")))
 
 
 @query()
 def run_stats(spark, d):
-    return w.run_stats(w3s_cells(spark, d), 0.3, 1).drop("seconds")
+    return w.run_stats(w1_kept(spark, d), 0.3).drop("seconds")
 
 
 @query()
@@ -603,12 +699,15 @@ def tight_attribute_sets(spark, d):
 
 @query()
 def dendrogram_stability(spark, d):
-    df = w.small_fact(spark, d)
-    a = attributes.dendrogram_of(df, w.W3S_KEY, 0.0, attrs=w.W3S_COLUMNS)
-    cell = w3s_cells(spark, d)
-    b = attributes.attribute_dendrogram(attributes.attribute_matrix(values.split_groups(values.value_groups(cell, 0.1, parts=1))[0]))
-    c = agg.compare_sequences(a, b)
-    return spark.createDataFrame([(c["same_order"], ",".join(c["joined"]), ",".join(c["left"]))], "same_order boolean, joined string, dropped string")
+    """Merges on the whole joined relation at phi_v 0 against 0.1 and 0.2."""
+    base = w.w1_sequence(spark, d)
+    cell = tables.kept(w1_cells(spark, d), "w1-cells")
+    out = []
+    for phi in (0.1, 0.2):
+        seq = attributes.attribute_dendrogram(attributes.attribute_matrix(values.split_groups(values.value_groups(cell, phi))[0]))
+        c = agg.compare_sequences(base, seq)
+        out.append((phi, c["same_order"], ",".join(c["joined"]), ",".join(c["left"]), round(seq.max_loss, 6)))
+    return spark.createDataFrame(out, "phi_v double, same_order boolean, joined string, dropped string, max_loss double")
 
 
 # -- dependencies ---------------------------------------------------------------------------------------------
@@ -627,6 +726,23 @@ def fd_violation_share(spark, d):
     return dependencies.fd_violation_share(load(spark, d, "part"), ["p_brand"], ["p_type"]).select(clean(F.col("share")).alias("share"))
 
 
+def _redundant_sql(lhs: str, rhs: list[str]) -> str:
+    w = f"(PARTITION BY {lhs} ORDER BY c_custkey, s_suppkey)"
+    first = ", ".join(f"first_value({a}) OVER {w} AS f_{a}" for a in rhs)
+    rows = " UNION ALL ".join(f"SELECT tid, '{a}' AS attr, n > 1 AND {a} = f_{a} AS redundant FROM k" for a in rhs)
+    return f"WITH w1 AS ({s.W1}), k AS (SELECT {s.W1_TID} AS tid, {', '.join(rhs)}, row_number() OVER {w} AS n, {first} FROM w1) {rows}"
+
+
+@query(_redundant_sql("n_nationkey", ["n_name", "r_name"]))
+def redundant_cell_flags(spark, d):
+    return dependencies.redundant_cell_flags(w.joined_relation(spark, d), ["n_nationkey"], ["n_name", "r_name"], w.W1_KEY)
+
+
+@query(_redundant_sql("n_regionkey", ["n_name", "c_mktsegment"]))
+def redundant_cell_flags_violated(spark, d):
+    return dependencies.redundant_cell_flags(w.joined_relation(spark, d), ["n_regionkey"], ["n_name", "c_mktsegment"], w.W1_KEY)
+
+
 @query(f"WITH w1 AS ({s.W1}), n AS (SELECT count(*) - count(DISTINCT n_nationkey) AS r FROM w1) SELECT unnest(['n_name', 'r_name']) AS attr, r AS n_redundant FROM n")
 def redundant_cells(spark, d):
     return dependencies.redundant_cells(w.joined_relation(spark, d), ["n_nationkey"], ["n_name", "r_name"], w.W1_KEY)
@@ -638,6 +754,13 @@ def explain_approximate_fd(spark, d):
     return dependencies.explain_approximate_fd(load(spark, d, "orders"), ["o_custkey"], "o_orderstatus")
 
 
+@query()
+def approximate_fd_by_values(spark, d):
+    """Planted typing errors in the name of a nation, found as the cells that break its groups of values."""
+    df = nation_region(spark, d).select("n_nationkey", "n_regionkey", F.when(F.col("n_nationkey") == 3, F.lit("AFRIKA")).otherwise(F.col("r_name")).alias("r_name"))
+    return values.value_level_violations(df, ["n_nationkey"], "n_regionkey", "r_name", 0.3, 1)
+
+
 _NRC = list(s.NR_KINDS)
 
 
@@ -667,9 +790,33 @@ def minimal_fds_levelwise(spark, d):
     return _fd_frame(spark, dependencies.mine_levelwise(nation_region(spark, d), _NRC, 2))
 
 
+_PART_FDS = ["p_brand", "p_name", "p_retailprice", "p_size", "p_type"]
+
+
+def _all_fds_sql(cols: list[str], relation: str) -> str:
+    """Minimal dependencies of every length by counting the distinct rows of every column set; sets are bit masks."""
+    masks = range(1 << len(cols))
+    names = lambda m: ", ".join(c for i, c in enumerate(cols) if m >> i & 1)
+    counts = " UNION ALL ".join(f"SELECT {m} AS m, '{names(m).replace(', ', ',')}' AS shown, " + (f"(SELECT count(*) FROM (SELECT DISTINCT {names(m)} FROM rel))" if m else "1") + " AS n" for m in masks)
+    right = ", ".join(f"({i}, '{c}')" for i, c in enumerate(cols))
+    return f"""WITH rel AS (SELECT {', '.join(cols)} FROM {relation}), c AS ({counts}), r(i, a) AS (VALUES {right}),
+holds AS (SELECT x.m, x.shown AS lhs, a AS rhs FROM c x, r JOIN c y ON y.m = x.m | (1 << i) WHERE x.m & (1 << i) = 0 AND x.n = y.n)
+SELECT lhs, rhs FROM holds h WHERE NOT EXISTS (SELECT 1 FROM holds g WHERE g.rhs = h.rhs AND g.m <> h.m AND g.m & h.m = g.m)"""
+
+
+@query(_all_fds_sql(_PART_FDS, "part"))
+def minimal_fds_by_refutation(spark, d):
+    return _fd_frame(spark, dependencies.mine_by_refutation(load(spark, d, "part"), _PART_FDS))
+
+
+@query(_all_fds_sql(_PART_FDS, "part"))
+def minimal_fds_levelwise_all(spark, d):
+    return _fd_frame(spark, dependencies.mine_levelwise(load(spark, d, "part"), _PART_FDS))
+
+
 @query()
 def fd_count_and_cover(spark, d):
-    fds = dependencies.mine_levelwise(w.joined_relation(spark, d), max_lhs=1)
+    fds = dependencies.mine_by_refutation(w.joined_relation(spark, d))
     return spark.createDataFrame([(len(fds), len(dependencies.minimum_cover(fds)))], "mined int, cover int")
 
 
@@ -707,7 +854,7 @@ for _psi, _how in ((0.5, "greatest"), (0.5, "lowest"), (0.0, "greatest"), (1.0,
 @query()
 def rank_dependencies_full(spark, d):
     df = w.joined_relation(spark, d)
-    out = w.scored(df, w.analyse(df, w.W1_KEY, max_lhs=1))
+    out = w.scored(df, w.analyse(df, w.W1_KEY, attrs=w.W1_COLUMNS))
     return out.select("position", "lhs", "rhs", *(clean(F.col(c)).alias(c) for c in ("rank", "rad", "rtr")), "n_attrs")
 
 
@@ -773,7 +920,12 @@ def decompose_unranked(spark, d):
     return _report(spark, d, ["c_custkey"], ["c_acctbal"])
 
 
-@query("SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")
+_KEPT = ["n_nationkey", "n_name", "n_regionkey", "r_regionkey", "r_name"]
+
+
+@query(f"""WITH w1 AS ({s.W1}), l AS (SELECT DISTINCT {', '.join(_KEPT)} FROM w1), r AS (SELECT DISTINCT {', '.join(c for c in w.W1_COLUMNS if c not in _KEPT[1:])} FROM w1),
+b AS (SELECT {', '.join(w.W1_COLUMNS)} FROM r JOIN l USING (n_nationkey)), a AS (SELECT DISTINCT {', '.join(w.W1_COLUMNS)} FROM w1)
+SELECT (SELECT count(*) FROM (SELECT * FROM a EXCEPT SELECT * FROM b)) AS missing, (SELECT count(*) FROM (SELECT * FROM b EXCEPT SELECT * FROM a)) AS extra""")
 def decompose_lossless_check(spark, d):
     return decompose.lossless(w.joined_relation(spark, d), ["n_nationkey"], ["n_name", "n_regionkey", "r_regionkey", "r_name"])
 
@@ -781,7 +933,7 @@ def decompose_lossless_check(spark, d):
 @query()
 def design_iterated(spark, d):
     df = w.joined_relation(spark, d)
-    result = w.analyse(df, w.W1_KEY, max_lhs=1)
+    result = w.analyse(df, w.W1_KEY, attrs=w.W1_COLUMNS)
     parts, rest = decompose.design(df.columns, [fd for fd, _ in result["ranked"]])
     names = [",".join(p) for _, p in parts] + [",".join(rest)]
     counted = [df.select(*p.split(",")).distinct().agg(F.count(F.lit(1)).alias("n_rows")).select(F.lit(i).alias("part"), F.lit(p).alias("attrs"), "n_rows") for i, p in enumerate(names)]
@@ -790,17 +942,15 @@ def design_iterated(spark, d):
 
 @query()
 def redesign_end_to_end(spark, d):
-    return w.redesign(w.overloaded(spark, d, BALANCED).drop("origin"), ["rid"], k=4, min_null=0.9, max_lhs=1)
+    return w.redesign(w.overloaded(spark, d).drop("origin"), ["rid"], min_null=w.MIN_NULL)
 
 
 @query()
 def fd_counts_before_and_after_partitioning(spark, d):
-    df = tables.kept(w.overloaded(spark, d, BALANCED), "w2-balanced")
-    out = [("all", len(dependencies.mine_levelwise(df.select(*w.W2_COLUMNS), max_lhs=2)))]
-    for (origin,) in df.select("origin").distinct().collect():
-        part = df.where(F.col("origin") == origin).select(*w.W2_COLUMNS)
-        live = [r["attr"] for r in quality.null_profile(part).where("null_share < 1").collect()]
-        out.append((origin, len(dependencies.mine_levelwise(part.select(*live), max_lhs=2))))
+    study = w.part_study(spark, d)
+    out = [("all", len(dependencies.mine_by_refutation(w.overloaded(spark, d), w.W2_COLUMNS)))]
+    live = [c for c in study.rows.columns if c != "rid"]
+    out += [(str(p), len(dependencies.mine_by_refutation(study.parted.where(F.col("part_id") == p), live))) for p in w.part_ids(study.parted)]
     return spark.createDataFrame(out, "part string, n_fds int")
 
 
@@ -817,6 +967,33 @@ def frequent_value_pairs(spark, d):
     return baselines.frequent_pairs(cell, 100)
 
 
+@query("""SELECT o_orderpriority, o_orderstatus, count(*) AS n, CAST(grouping(o_orderpriority) * 2 + grouping(o_orderstatus) AS BIGINT) AS level FROM orders GROUP BY CUBE (o_orderpriority, o_orderstatus)""")
+def cube_counts(spark, d):
+    return relational.cube_counts(load(spark, d, "orders"), ["o_orderpriority", "o_orderstatus"])
+
+
+@query("SELECT p_partkey, attr, value FROM (SELECT p_partkey, p_brand, p_type, CAST(p_size AS VARCHAR) AS p_size FROM part) UNPIVOT (value FOR attr IN (p_brand, p_type, p_size))")
+def unpivot_parts(spark, d):
+    return relational.unpivot(load(spark, d, "part"), ["p_partkey"], ["p_brand", "p_type", "p_size"])
+
+
+@query("""WITH q AS (SELECT l_returnflag, unnest([0.25, 0.5, 0.99]) AS share, unnest(quantile_disc(l_quantity, [0.25, 0.5, 0.99])) AS value FROM lineitem GROUP BY l_returnflag)
+SELECT l_returnflag, CAST(share AS DOUBLE) AS share, CAST(value AS DOUBLE) AS value FROM q""")
+def quantile_sketch(spark, d):
+    return relational.quantiles(load(spark, d, "lineitem"), ["l_returnflag"], "l_quantity", [0.25, 0.5, 0.99], 1_000_000).select("l_returnflag", "share", F.col("value").cast("double").alias("value"))
+
+
+@query("""SELECT o_orderkey, first_value(o_totalprice) OVER w AS first_value, last_value(o_totalprice) OVER w AS last_value, nth_value(o_totalprice, 2) OVER w AS nth_value
+FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)""")
+def ends_of_groups(spark, d):
+    return relational.ends_of(load(spark, d, "orders"), ["o_custkey"], ["o_orderdate", "o_orderkey"], "o_totalprice").select("o_orderkey", "first_value", "last_value", "nth_value")
+
+
+@query("SELECT p_partkey, CAST(sum(p_size) OVER (PARTITION BY p_brand ORDER BY p_retailprice RANGE BETWEEN 50 PRECEDING AND CURRENT ROW) AS BIGINT) AS range_p_size FROM part")
+def range_frame(spark, d):
+    return relational.in_range(load(spark, d, "part"), ["p_brand"], "p_retailprice", "p_size", 50.0).select("p_partkey", F.col("range_p_size").cast("bigint").alias("range_p_size"))
+
+
 @query(f"""WITH {s.NR_CELLS}, h AS (SELECT DISTINCT tid, vid FROM c),
 one AS (SELECT vid AS items, count(*) AS n FROM h GROUP BY 1 HAVING count(*) >= 5),
 two AS (SELECT a.vid || '&' || b.vid AS items, count(*) AS n FROM h a JOIN h b ON a.tid = b.tid AND a.vid < b.vid GROUP BY 1 HAVING count(*) >= 5),
@@ -826,10 +1003,19 @@ def frequent_value_sets(spark, d):
     return baselines.frequent_value_sets(nr_cells(spark, d), 5).select(F.concat_ws("&", "items").alias("items"), "n")
 
 
-@query("""WITH v AS (SELECT DISTINCT p_type AS v, substr(p_type, 1, 4) AS k FROM part)
-SELECT a.v AS a, b.v AS b, CAST(levenshtein(a.v, b.v) AS INTEGER) AS distance FROM v a JOIN v b ON a.k = b.k AND a.v < b.v AND abs(length(a.v) - length(b.v)) <= 3 WHERE levenshtein(a.v, b.v) <= 3""")
+def _edit_sql(column: str, table: str, d: int) -> str:
+    return f"""WITH v AS (SELECT DISTINCT {column} AS v FROM {table} WHERE {column} IS NOT NULL)
+SELECT a.v AS a, b.v AS b, CAST(levenshtein(a.v, b.v) AS INTEGER) AS distance FROM v a JOIN v b ON a.v < b.v AND abs(length(a.v) - length(b.v)) <= {d} WHERE levenshtein(a.v, b.v) <= {d}"""
+
+
+@query(_edit_sql("p_type", "part", 6))
 def edit_distance_pairs(spark, d):
-    return baselines.edit_distance_pairs(load(spark, d, "part"), "p_type", 3)
+    return baselines.edit_distance_pairs(load(spark, d, "part"), "p_type", 6)
+
+
+@query(_edit_sql("s_name", "supplier", 1))
+def edit_distance_names(spark, d):
+    return baselines.edit_distance_pairs(load(spark, d, "supplier"), "s_name", 1)
 
 
 # -- relational steps -----------------------------------------------------------------------------------------
@@ -866,14 +1052,7 @@ def _events_within(e, begins):
     return relational.interval_join(e.select("ts"), spans, "ts", "a", "b", 600.0).groupBy("iid").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("""WITH i AS (SELECT event_id AS iid, ts AS a, ts + INTERVAL 10 MINUTE AS b FROM events WHERE event_id % 100 = 0)
-SELECT iid, count(*) AS n FROM events JOIN i ON ts >= a AND ts < b GROUP BY iid""")
-def interval_events(spark, d):
-    e = ev.instants(load(spark, d, "events"))
-    return _events_within(e, e.where("event_id % 100 = 0"))
-
-
-@query()
+@query("SELECT event_id AS iid, count(*) OVER (ORDER BY ts RANGE BETWEEN CURRENT ROW AND INTERVAL '599999999 microseconds' FOLLOWING) AS n FROM events")
 def interval_events_all(spark, d):
     e = ev.instants(load(spark, d, "events"))
     return _events_within(e, e)
@@ -891,9 +1070,9 @@ def semi_members(spark, d):
     return relational.members_of(load(spark, d, "customer"), load(spark, d, "orders").withColumnRenamed("o_custkey", "c_custkey"), ["c_custkey"]).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+@query("SELECT doc_id FROM documents d WHERE NOT EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = d.doc_id)")
 def anti_members(spark, d):
-    return relational.not_members_of(load(spark, d, "customer"), load(spark, d, "orders").withColumnRenamed("o_custkey", "c_custkey"), ["c_custkey"]).select("c_custkey")
+    return relational.not_members_of(load(spark, d, "documents"), load(spark, d, "labels"), ["doc_id"]).select("doc_id")
 
 
 @query("SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN orders ON o_custkey = c_custkey GROUP BY 1")
@@ -1032,13 +1211,61 @@ def stream_stateful_summary(spark, d):
     return out.groupBy("user_id").agg(F.max("n").alias("n"))
 
 
+def _leaf_stream(spark, d):
+    state, checkpoint = tables.shared_folder(spark, "stream-leaves"), tables.shared_folder(spark, "stream-leaves-cp")
+    folder = tables.shared_folder(spark, "event-files")
+    e = load(spark, d, "events")
+    e.repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(folder)
+    ev.stream_leaves(ev.event_stream(spark, folder, e.schema, 1), ["event_id"], ["event_type", "props"], state, checkpoint, 40).awaitTermination()
+    return state
+
+
+@query("SELECT count(*) AS n_tuples, true AS within_budget, 1.0 AS mass FROM events")
+def stream_leaf_summaries(spark, d):
+    """Leaves kept over four batches: every tuple is in one, and they stay within their budget."""
+    kept = ev.stored_leaves(spark, _leaf_stream(spark, d))
+    n = F.sum("members")
+    mass = F.sum(F.aggregate("joint", F.lit(0.0), lambda a, x: a + x)) / F.sum("p")
+    return kept.agg(n.alias("n_tuples"), (F.count(F.lit(1)) <= 40).alias("within_budget"), clean(mass).alias("mass"))
+
+
 @query()
 def stream_drift(spark, d):
+    """Each batch's drift against all batches before it, computed while the stream runs."""
+    return spark.read.parquet(f"{_leaf_stream(spark, d)}/drift").select(F.col("batch").cast("int").alias("batch"), "cluster", "loss")
+
+
+@query()
+def batch_drift(spark, d):
     e = load(spark, d, "events")
     half = e.agg(F.percentile_approx("event_id", 0.5).alias("h")).first()["h"]
     return ev.drift(ev.summary_of(e.where(F.col("event_id") > half)), ev.summary_of(e.where(F.col("event_id") <= half)))
 
 
+_WITHIN = "SELECT count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 5 MINUTE"
+
+
+@query(_WITHIN)
+def stream_pair_within(spark, d):
+    pairs = ev.pair_within(_stream(spark, d), _stream(spark, d), "user_id", "5 minutes", delay="40 days")
+    return ev.run_to_table(pairs).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT event_type, c_mktsegment, count(*) AS n FROM events LEFT JOIN customer ON user_id = c_custkey GROUP BY 1, 2")
+def stream_enriched(spark, d):
+    known = load(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
+    return ev.run_to_table(ev.enrich(_stream(spark, d), known, "user_id").select("event_type", "c_mktsegment", "event_id")).groupBy("event_type", "c_mktsegment").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query()
+def stream_late_rows(spark, d):
+    """Files that come newest first: the rows behind the watermark are counted, the others are in the windows."""
+    folder, e = tables.shared_folder(spark, "event-files"), load(spark, d, "events")
+    e.repartitionByRange(4, F.desc("ts")).write.parquet(folder)
+    windows, late = ev.run_counting_late(ev.windowed_rtr(ev.event_stream(spark, folder, e.schema, 1), ["user_id"], "6 hours"))
+    return windows.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n_in_windows")).withColumn("n_late", F.lit(late).cast("bigint"))
+
+
 @query("SELECT count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 5 MINUTE")
 def pair_within_batch(spark, d):
     e = ev.instants(load(spark, d, "events"))
@@ -1065,6 +1292,51 @@ def sql_mine_fds(spark, d):
     return spark.sql("SELECT lhs, rhs FROM mine_fds(TABLE(nation_region_relation) WITH SINGLE PARTITION)")
 
 
+_REACH = """WITH RECURSIVE fd(lhs, rhs) AS (VALUES ('c_custkey', 'c_nationkey'), ('c_nationkey', 'n_nationkey'), ('n_nationkey', 'n_regionkey'), ('n_regionkey', 'r_regionkey'), ('r_regionkey', 'r_name'), ('s_suppkey', 's_nationkey'), ('s_nationkey', 'n_nationkey')),
+reach(lhs, rhs, depth) AS (SELECT lhs, rhs, 1 FROM fd UNION ALL SELECT reach.lhs, fd.rhs, depth + 1 FROM reach JOIN fd ON reach.rhs = fd.lhs WHERE depth < 10)
+SELECT lhs, rhs, min(depth) AS depth FROM reach GROUP BY lhs, rhs"""
+
+
+@query(_REACH)
+def sql_recursive_closure(spark, d):
+    """What single-attribute dependencies imply, by a recursive common table expression."""
+    return spark.sql(_REACH)
+
+
+_ABOVE = """SELECT o_orderkey FROM orders o WHERE o_totalprice > (SELECT avg(i.o_totalprice) FROM orders i WHERE i.o_custkey = o.o_custkey)
+AND o_custkey IN (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING') AND EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_returnflag = 'R')"""
+
+
+@query(_ABOVE)
+def sql_subqueries(spark, d):
+    """Correlated scalar, IN and EXISTS subqueries over the registered tables."""
+    tables.register_views(spark, d, ["orders", "customer", "lineitem"])
+    return spark.sql(_ABOVE)
+
+
+@query(f"WITH w1 AS ({s.W1}) SELECT n_regionkey, {s.r6('-sum(p * log2(p))')} AS h FROM (SELECT n_regionkey, c_mktsegment, count(*) / sum(count(*)) OVER (PARTITION BY n_regionkey) AS p FROM w1 GROUP BY 1, 2) GROUP BY 1")
+def grouped_entropy(spark, d):
+    return w.joined_relation(spark, d).groupBy("n_regionkey").agg(clean(batched.entropy_of(F.col("c_mktsegment"))).alias("h"))
+
+
+@query(f"""WITH {s.NR_CELLS}, j AS (SELECT tid, vid, mass / 25 AS g FROM c), sh AS (SELECT a.tid AS i, b.tid AS j, sum({s.eta('a.g + b.g')} - {s.eta('a.g')} - {s.eta('b.g')}) AS s
+FROM j a JOIN j b ON a.vid = b.vid AND a.tid < b.tid GROUP BY 1, 2) SELECT i, j, {s.r6('2.0e0 / 25 - s')} AS native, {s.r6('2.0e0 / 25 - s')} AS batched FROM sh""")
+def merge_loss_on_maps(spark, d):
+    """The native and the batch form of the loss of two summaries, on every pair of tuples that shares a value."""
+    cell = nr_cells(spark, d)
+    maps = cell.groupBy("tid").agg(F.sum(F.col("mass") / 25).alias("p"), F.map_from_entries(F.sort_array(F.collect_list(F.struct("vid", F.col("mass") / 25)))).alias("m"))
+    a, b = maps.select(F.col("tid").alias("i"), F.col("p").alias("pi"), F.col("m").alias("x")), maps.select(F.col("tid").alias("j"), F.col("p").alias("pj"), F.col("m").alias("y"))
+    pairs = a.join(b, F.arrays_overlap(F.map_keys("x"), F.map_keys("y")) & (F.col("i") < F.col("j")))  # 25 rows a side
+    args = [F.col(c) for c in ("pi", "x", "pj", "y")]
+    return pairs.select("i", "j", clean(info.merge_loss(*args)).alias("native"), clean(batched.merge_losses(*args)).alias("batched"))
+
+
+@query()
+def part_dependencies_grouped(spark, d):
+    """The dependencies of every region's nations, one batch call a region."""
+    return batched.mine_parts(nation_region(spark, d), "r_name", ["n_nationkey", "n_name", "n_regionkey", "r_regionkey"])
+
+
 @query(f"WITH w1 AS ({s.W1}) SELECT rad, rtr FROM ({_dup_sql(_SETS[0], 'rad', '3 / 14.0e0')}), ({_dup_sql(_SETS[0], 'rtr')}) b")
 def sql_rad_rtr(spark, d):
     from redundancy_lens import surface

@@ -22,7 +22,7 @@ def r6(x: str) -> str:
 
 
 def lit(col: str, kind: str) -> str:
-    shown = {"s": f"CAST({col} AS VARCHAR)", "d": f"CAST(CAST(round({col}, 6) AS DECIMAL(28, 6)) AS VARCHAR)", "t": f"strftime({col}, '%Y-%m-%d %H:%M:%S.%f')"}[kind]
+    shown = {"s": f"CAST({col} AS VARCHAR)", "d": f"CAST({col} + 0.0e0 AS VARCHAR)", "t": f"strftime({col}, '%Y-%m-%d %H:%M:%S.%f')"}[kind]
     return f"coalesce({shown}, chr(30) || 'NULL')"
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Sequence
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 from redundancy_lens.functions import quality
 from redundancy_lens.operators import agglomerate as agg
 from redundancy_lens.operators import attributes, dependencies, encode, ranking, tuples, values
-from redundancy_lens.sources.tables import integrate, load
+from redundancy_lens.sources.tables import integrate, kept, load
 
 W1_COLUMNS = "c_custkey c_name c_acctbal c_mktsegment c_nationkey n_nationkey n_name n_regionkey r_regionkey r_name s_suppkey s_name s_nationkey s_acctbal".split()
 W1_KEY = ["c_custkey", "s_suppkey"]
@@ -64,12 +65,14 @@ def w1_sequence(spark: SparkSession, sf_dir: str, phi_v: float = 0.0, scope: str
     return attributes.dendrogram_of(joined_relation(spark, sf_dir), W1_KEY, phi_v, scope=scope, attrs=W1_COLUMNS)
 
 
-def analyse(df: DataFrame, key: Sequence[str], psi: float = 0.5, max_lhs: int = 2, labels: DataFrame | None = None, phi_v: float = 0.0) -> dict[str, object]:
-    """Group, mine, cover and rank one relation: the merge sequence, the dependencies, their cover and the ranked list with measures."""
-    attrs = [c for c in df.columns if c not in key] if set(key) - set(W1_COLUMNS) else list(df.columns)
-    plain = df.select(*attrs)
+def analyse(df: DataFrame, key: Sequence[str], psi: float = 0.5, max_lhs: int | None = None, labels: DataFrame | None = None, phi_v: float = 0.0, attrs: Sequence[str] | None = None) -> dict[str, object]:
+    """Group, mine, cover and rank one relation: the merge sequence, the dependencies, their cover and the ranked list with measures.
+
+    ``attrs`` are the attributes that are analysed, by default those outside the key. Left sides of every length are mined unless ``max_lhs`` is given.
+    """
+    attrs = list(attrs or [c for c in df.columns if c not in key])
     seq = attributes.dendrogram_of(df, key, phi_v, labels, attrs=attrs)
-    fds = dependencies.mine_levelwise(plain, max_lhs=max_lhs)
+    fds = dependencies.mine_by_refutation(df, attrs, max_lhs)
     cover = dependencies.minimum_cover(fds)
     ranked = ranking.rank_list(cover, seq, psi)
     return {"sequence": seq, "fds": fds, "cover": cover, "ranked": ranked, "attrs": attrs}
@@ -88,21 +91,80 @@ def scored(df: DataFrame, result: dict[str, object]) -> DataFrame:
     return joined.select((F.col("position") + 1).alias("position"), "lhs", "rhs", "rank", "n_attrs", "rad", "rtr")
 
 
-def redesign(df: DataFrame, key: Sequence[str], k: int | None = None, min_null: float = 0.98, psi: float = 0.5, max_leaves: int = 40, max_lhs: int = 2) -> DataFrame:
-    """Set aside, partition, then group, mine and rank each part: (part_id, n_rows, n_fds, n_cover, best, rank)."""
+#: The large study: share of NULL from which a column is set aside, thresholds of tuple and value leaves, and how many leaves a
+#: study of the overloaded relation may have: in each task while tuples are read, then in all.
+MIN_NULL, PHI_T, PHI_V, STUDY_LEAVES, PART_LEAVES = 0.95, 0.5, 1.0, 1500, 100
+
+
+@dataclass(frozen=True)
+class PartStudy:
+    """The overloaded relation without the columns set aside, its found parts and the curve they were chosen by."""
+
+    rows: DataFrame
+    origins: DataFrame
+    aside: list[str]
+    labels: DataFrame
+    curve: list[tuple]
+    k: int
+    parted: DataFrame
+
+
+_STUDIES: dict[tuple[str, str], PartStudy] = {}
+
+
+def part_study(spark: SparkSession, sf_dir: str) -> PartStudy:
+    """Set aside, partition by the suggested k and write the parts; a session does this once a folder. All rows take part."""
+    name = (spark.sparkContext.applicationId, sf_dir)
+    if name not in _STUDIES:
+        df = kept(overloaded(spark, sf_dir), "overloaded")
+        rows, aside = tuples.set_aside(df.drop("origin"), MIN_NULL)
+        labels, curve, k = tuples.horizontal_partition(rows, ["rid"], None, PART_LEAVES)
+        labels = kept(labels, "part-labels")
+        parted = kept(rows.join(labels.select(F.col("tid").alias("rid"), F.col("cluster").alias("part_id")), "rid"), "parts")
+        _STUDIES[name] = PartStudy(rows, df.select(F.col("rid").alias("tid"), "origin"), aside, labels, curve, k, parted)
+    return _STUDIES[name]
+
+
+def part_ids(parted: DataFrame) -> list[int]:
+    """The parts, the largest first."""
+    return [r["part_id"] for r in parted.groupBy("part_id").count().orderBy(F.desc("count"), "part_id").collect()]
+
+
+def grouped_attributes(df: DataFrame, key: Sequence[str], phi_t: float = PHI_T, phi_v: float = PHI_V, max_leaves: int = STUDY_LEAVES) -> agg.MergeSequence:
+    """Attribute grouping by double clustering: tuples to leaves, values over those leaves to groups, then the dendrogram. Columns that are all NULL stay in."""
+    cell = kept(encode.cells(encode.with_tuple_id(df, key), attrs=[c for c in df.columns if c not in key]), "part-cells")
+    labels = kept(values.tuple_leaf_labels(cell, phi_t, max_leaves=max_leaves), "part-leaves")
+    duplicate, _ = values.split_groups(values.value_groups(cell, phi_v, labels))
+    return attributes.attribute_dendrogram(attributes.attribute_matrix(duplicate))
+
+
+def part_analyses(spark: SparkSession, parted: DataFrame, key: Sequence[str], psi: float = 0.5) -> DataFrame:
+    """(part_id, n_rows, n_fds, n_cover, position, lhs, rhs, rank, rad, rtr): every ranked dependency of every part; a part without any has one row with NULLs.
+
+    Parts are few and each is studied by plans over its rows, so the loop over them is the driver's.
+    """
+    out = None
+    for part in part_ids(parted):
+        rows = kept(parted.where(F.col("part_id") == part).drop("part_id"), "part")
+        seq = grouped_attributes(rows, key)
+        attrs = [c for c in rows.columns if c not in key]
+        fds = dependencies.mine_by_refutation(rows, attrs)
+        cover = dependencies.minimum_cover(fds)
+        result = {"ranked": ranking.rank_list(cover, seq, psi), "attrs": attrs}
+        head = spark.createDataFrame([(part, rows.count(), len(fds), len(cover))], "part_id int, n_rows long, n_fds int, n_cover int")
+        own = head.join(scored(rows, result), F.lit(True), "left")  # one row on the left
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+def redesign(df: DataFrame, key: Sequence[str], k: int | None = None, min_null: float = 0.98, psi: float = 0.5, max_leaves: int = PART_LEAVES) -> DataFrame:
+    """Set aside, partition, then group, mine and rank each part: (part_id, n_rows, n_fds, n_cover, best, rank). Without ``k`` the heuristic chooses."""
     kept_cols, _ = tuples.set_aside(df, min_null)
     labels, _, _ = tuples.horizontal_partition(kept_cols, key, k, max_leaves)
-    from redundancy_lens.sources.tables import kept
-
-    parted = kept(encode.with_tuple_id(df, key).join(labels.select("tid", F.col("cluster").alias("part_id")), "tid"), "parts")
-    out = []
-    for part in sorted(r["part_id"] for r in parted.select("part_id").distinct().collect()):
-        rows = parted.where(F.col("part_id") == part).select(*df.columns)
-        live = [r["attr"] for r in quality.null_profile(rows).where("null_share < 1").collect() if r["attr"] not in key]
-        result = analyse(rows.select(*key, *live), key, psi, max_lhs)
-        best = result["ranked"][0] if result["ranked"] else None
-        out.append((part, rows.count(), len(result["fds"]), len(result["cover"]), f"{','.join(best[0][0])}->{','.join(best[0][1])}" if best else None, float(best[1]) if best else None))
-    return df.sparkSession.createDataFrame(out, "part_id int, n_rows long, n_fds int, n_cover int, best string, rank double")
+    joined = encode.with_tuple_id(kept_cols, key).join(labels.select("tid", F.col("cluster").alias("part_id")), "tid").drop("tid", "weight")
+    found = part_analyses(df.sparkSession, kept(joined, "parts"), key, psi)
+    best = F.when(F.col("lhs").isNotNull(), F.concat("lhs", F.lit("->"), "rhs"))
+    return found.where("coalesce(position, 1) = 1").select("part_id", "n_rows", "n_fds", "n_cover", best.alias("best"), "rank")
 
 
 def value_errors_truth(truth: DataFrame, rows: DataFrame, attrs: Sequence[str]) -> DataFrame:
@@ -141,17 +203,10 @@ def run_stats(cell: DataFrame, phi: float = 0.0, parts: int = 8) -> DataFrame:
     return cell.sparkSession.createDataFrame([(n, built, 3, n * (n - 1) // 2, shared, seconds)], "objects long, leaves long, passes int, pairs_all long, pairs_shared long, seconds double")
 
 
-def part_dendrograms(df: DataFrame, key: Sequence[str], part: str, phi_t: float = 0.5, phi_v: float = 0.0) -> DataFrame:
-    """(part, step, merged, loss): attribute grouping of each part by double clustering; attributes that are all NULL in a part stay in."""
+def part_dendrograms(spark: SparkSession, parted: DataFrame, key: Sequence[str], phi_t: float = PHI_T, phi_v: float = PHI_V) -> DataFrame:
+    """(part_id, step, merged, loss): attribute grouping of each part by double clustering."""
     out = []
-    for value in sorted(r[part] for r in df.select(part).distinct().collect()):
-        rows = df.where(F.col(part) == value).drop(part)
-        cell = encode.cells(encode.with_tuple_id(rows, key), attrs=[c for c in rows.columns if c not in key])
-        from redundancy_lens.sources.tables import kept
-
-        cell = kept(cell, "part-cells")
-        labels = values.tuple_leaf_labels(cell, phi_t, 1)
-        duplicate, _ = values.split_groups(values.value_groups(cell, phi_v, labels, 1))
-        seq = attributes.attribute_dendrogram(attributes.attribute_matrix(duplicate))
-        out += [(str(value), m.step, ",".join(m.merged), m.loss) for m in seq.merges]
-    return df.sparkSession.createDataFrame(out, "part string, step int, merged string, loss double")
+    for part in part_ids(parted):
+        seq = grouped_attributes(parted.where(F.col("part_id") == part).drop("part_id"), key, phi_t, phi_v)
+        out += [(part, m.step, ",".join(m.merged), m.loss) for m in seq.merges]
+    return spark.createDataFrame(out, "part_id int, step int, merged string, loss double")

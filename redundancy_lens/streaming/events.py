@@ -16,7 +16,8 @@ from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from redundancy_lens.functions.info import bracket, settled
-from redundancy_lens.sources.tables import shared_folder
+from redundancy_lens.operators import encode, leaves
+from redundancy_lens.sources.tables import kept, shared_folder
 
 
 def instants(events: DataFrame) -> DataFrame:
@@ -63,6 +64,45 @@ def stream_summaries(stream: DataFrame, state_path: str, checkpoint: str, by: st
     return stream.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def weighted_objects(cell: DataFrame) -> DataFrame:
+    """(obj, p, members, coords, joint) of a batch's tuples by weight, not by share: what is kept over batches must add up."""
+    rows = leaves.object_rows(cell)
+    weighted = rows.withColumn("joint", F.transform("joint", lambda x: x * F.col("members") / F.col("p")))
+    return weighted.select("obj", F.col("members").cast("double").alias("p"), "members", "coords", "joint")
+
+
+def stream_leaves(stream: DataFrame, key: list[str], attrs: list[str], state_path: str, checkpoint: str, max_leaves: int = 50, parts: int = 4) -> StreamingQuery:
+    """Leaf summaries kept over a stream, at most ``max_leaves``: each batch's tuples become leaves, which are merged with those stored before.
+
+    A batch writes ``leaves/batch=<id>`` from what the batch before it wrote, and the drift of its clusters of the first attribute against
+    all earlier batches to ``drift/batch=<id>``; a replayed batch reads the same state and overwrites its own folders.
+    """
+
+    def write(batch: DataFrame, batch_id: int) -> None:
+        spark = batch.sparkSession
+        rows = kept(batch, "batch")
+        cell = encode.cells(encode.with_tuple_id(rows, key), attrs=attrs)
+        built = leaves.build_leaves(weighted_objects(cell), 0.0, 1.0, max_leaves=max_leaves, parts=parts)
+        counts = summary_of(rows, attrs[0], attrs[1])
+        if batch_id:
+            stored = spark.read.parquet(f"{state_path}/leaves/batch={batch_id - 1}").select(*built.columns)
+            before = spark.read.parquet(*(f"{state_path}/counts/batch={i}" for i in range(batch_id))).groupBy("cluster", "coord").agg(F.sum("n").alias("n"))
+            drift(counts, before).write.mode("overwrite").parquet(f"{state_path}/drift/batch={batch_id}")
+            named = lambda df, head: df.withColumn("cluster", F.concat(F.lit(head), "cluster"))  # noqa: E731  stored ones first
+            built = leaves.merge_leaves(named(stored, "a").unionByName(named(built, "b")), max_leaves)
+        built.write.mode("overwrite").parquet(f"{state_path}/leaves/batch={batch_id}")
+        counts.write.mode("overwrite").parquet(f"{state_path}/counts/batch={batch_id}")
+
+    return stream.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def stored_leaves(spark: SparkSession, state_path: str) -> DataFrame:
+    """The leaves after the last batch: (batch, cluster, p, members, coords, joint)."""
+    every = spark.read.parquet(f"{state_path}/leaves")
+    last = every.agg(F.max("batch")).first()[0]
+    return every.where(F.col("batch") == last)
+
+
 def stored_summary(spark: SparkSession, state_path: str) -> DataFrame:
     return spark.read.parquet(state_path).groupBy("cluster", "coord").agg(F.sum("n").alias("n"))
 
@@ -101,6 +141,15 @@ def stateful_summary(stream: DataFrame, delay: str = "1 hour", idle_ms: int = 3_
     return marked.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long, total double", "n long, total double, last long", "update", GroupStateTimeout.EventTimeTimeout)
 
 
+def run_counting_late(df: DataFrame) -> tuple[DataFrame, int]:
+    """Run an appending stream to its end: what it wrote, and the rows that came too late for its watermark."""
+    spark = df.sparkSession
+    out, checkpoint = shared_folder(spark, "stream-out"), shared_folder(spark, "stream-state")
+    query = df.writeStream.format("parquet").option("path", out).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.schema(df.schema).parquet(out), late_rows(query)
+
+
 def late_rows(query: StreamingQuery) -> int:
     """Rows a finished query dropped behind its watermark."""
     return sum(int(op.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for op in p["stateOperators"])
