@@ -114,12 +114,12 @@ class FlatIndex:
         return list(zip(self.p.tolist(), self.members, self.joint, strict=True))
 
     def shrink(self, budget: int) -> FlatIndex:
-        """An index of at most ``budget`` leaves: the threshold rises to the loss that frees about half of the excess, again and again."""
+        """An index of at most ``budget`` leaves: the threshold rises, by a tenth at least, to the loss that merges as many leaves as are beyond nine tenths of the budget."""
         index = self
         while index.n > budget:
             near = sorted(index.nearest_losses())
-            tau = max(index.tau, near[min(len(near) - 1, max(1, (index.n - budget) // 2))]) + 1e-12
-            smaller = FlatIndex(max(tau, index.tau * 1.05))
+            tau = near[min(len(near) - 1, index.n - budget * 9 // 10)] + 1e-12
+            smaller = FlatIndex(max(tau, index.tau * 1.1))
             for p, m, j in index.leaves():
                 smaller.insert(p, m, j)
             index = smaller

@@ -111,7 +111,7 @@ def ends_of(df: DataFrame, by: Sequence[str], order: Sequence[str], column: str,
     return df.withColumns({"first_value": F.first(column).over(w), "last_value": F.last(column).over(w), "nth_value": F.nth_value(column, n).over(w)})
 
 
-def in_range(df: DataFrame, by: Sequence[str], order: str, column: str, before: float) -> DataFrame:
+def in_range(df: DataFrame, by: Sequence[str], order: str, column: str, before: int) -> DataFrame:
     """Each row with the sum of its group's values whose (numeric) order lies at most ``before`` below its own: a range frame."""
     w = Window.partitionBy(*by).orderBy(order).rangeBetween(-before, 0)
     return df.withColumn(f"range_{column}", F.sum(column).over(w))

@@ -74,23 +74,30 @@ def set_aside(df: DataFrame, min_null: float = 0.98) -> tuple[DataFrame, list[st
     return df.drop(*gone), sorted(gone)
 
 
-def three_phase(cell: DataFrame, k: int, phi: float | None = None, max_leaves: int | None = None, parts: int = 8, index: str = "flat") -> tuple[DataFrame, agg.MergeSequence, list[tuple]]:
-    """Labels (tid, cluster, loss), the merge sequence of the leaves and its curve over k."""
-    i = info.tuple_information(cell).first()
-    objects = leaves.object_rows(cell)
+def summarised(cell: DataFrame, phi: float | None = None, max_leaves: int | None = None, parts: int = 8, index: str = "flat") -> tuple[DataFrame, DataFrame, agg.MergeSequence, list[tuple]]:
+    """Phases 1 and 2: the objects, their leaves, the merge sequence of the leaves and its curve over k."""
     from redundancy_lens.sources.tables import kept
 
+    i = info.tuple_information(cell).first()
+    objects = kept(leaves.object_rows(cell), "objects")
     built = kept(leaves.build_leaves(objects, i["info"], i["n"], phi or 0.0, max_leaves, parts=parts, index=index), "phase1")
     held = agg.collect_summaries(leaves.long_form(built))
     seq = agg.agglomerate(held)
-    curve = agg.partition_curve(seq, {n: sum(v.values()) for n, v in held.items()}, i["info"])
-    label = seq.cut(k)
-    names = df_of_labels(cell, label)
-    merged = leaves.merge_summaries(leaves.long_form(built), names)
+    return objects, built, seq, agg.partition_curve(seq, {n: sum(v.values()) for n, v in held.items()}, i["info"])
+
+
+def placed_in(objects: DataFrame, built: DataFrame, seq: agg.MergeSequence, k: int) -> DataFrame:
+    """Phase 3: (tid, cluster, loss), every tuple in the nearest of the ``k`` merged summaries."""
+    merged = leaves.merge_summaries(leaves.long_form(built), df_of_labels(built, seq.cut(k)))
     rolled = merged.groupBy("cluster").agg(F.sum("joint").alias("p"), F.lit(0).cast("bigint").alias("members"), F.collect_list(F.struct("coord", "joint")).alias("s"))
     summaries = rolled.select("cluster", "p", "members", F.col("s.coord").alias("coords"), F.col("s.joint").alias("joint"))
-    placed = leaves.assign(objects, summaries)
-    return placed.select(F.col("obj").alias("tid"), F.col("cluster").cast("int").alias("cluster"), "loss"), seq, curve
+    return leaves.assign(objects, summaries).select(F.col("obj").alias("tid"), F.col("cluster").cast("int").alias("cluster"), "loss")
+
+
+def three_phase(cell: DataFrame, k: int, phi: float | None = None, max_leaves: int | None = None, parts: int = 8, index: str = "flat") -> tuple[DataFrame, agg.MergeSequence, list[tuple]]:
+    """Labels (tid, cluster, loss), the merge sequence of the leaves and its curve over k."""
+    objects, built, seq, curve = summarised(cell, phi, max_leaves, parts, index)
+    return placed_in(objects, built, seq, k), seq, curve
 
 
 def df_of_labels(like: DataFrame, label: dict[str, int]) -> DataFrame:
@@ -103,9 +110,8 @@ def horizontal_partition(df: DataFrame, key: Sequence[str], k: int | None = None
     from redundancy_lens.sources.tables import kept
 
     cell = kept(encode.cells(rows, scope=scope, null_policy=null_policy, attrs=[c for c in df.columns if c not in key]), "cells")
+    objects, built, seq, curve = summarised(cell, None, max_leaves, parts)
     if k is None:
-        _, seq, curve = three_phase(cell, 2, max_leaves=max_leaves, parts=parts)
         best = agg.suggest_k(curve)
         k = best[0][0] if best else 1
-    labels, _, curve = three_phase(cell, k, max_leaves=max_leaves, parts=parts)
-    return labels, curve, k
+    return placed_in(objects, built, seq, k), curve, k

@@ -471,7 +471,7 @@ def leaves_threshold(spark, d):
     return _leaf_counts(spark, w1_kept(spark, d), [("flat", {"phi": 0.5}), ("tree", {"phi": 0.5, "index": "tree"})])
 
 
-_SIZED = {"joined": f"SELECT count(*) FROM ({s.W1})", "overloaded": f"SELECT count(*) FROM ({s.W2})", "wide": "SELECT count(*) FROM lineitem"}
+_SIZED = {"joined": f"SELECT count(*) FROM ({s.W1})", "overloaded": f"SELECT count(*) FROM ({s.W2})", "wide": "SELECT count(DISTINCT (l_orderkey, l_partkey, l_suppkey, l_linenumber)) FROM lineitem"}
 
 
 @query(" UNION ALL ".join(f"SELECT '{name}' AS relation, ({sql}) AS n_objects, true AS within_budget FROM (SELECT 1)" for name, sql in _SIZED.items()))
@@ -494,9 +494,9 @@ _PHIS = (0.0, 0.1, 0.2, 0.3, 0.5, 1.0)
 
 @query()
 def phi_sweep(spark, d):
-    """Leaves by phi on the whole joined relation, and on the whole wide fact with at most two thousand leaves."""
+    """Leaves by phi on the whole joined relation, and on the whole wide fact with at most two hundred leaves."""
     joined = _leaf_counts(spark, w1_kept(spark, d), [(f"joined phi={p}", {"phi": p}) for p in _PHIS])
-    return joined.unionByName(_leaf_counts(spark, w3_kept(spark, d), [(f"wide phi={p}", {"phi": p, "max_leaves": 2000}) for p in (0.5, 1.0)]))
+    return joined.unionByName(_leaf_counts(spark, w3_kept(spark, d), [(f"wide phi={p}", {"phi": p, "max_leaves": 200}) for p in (0.5, 1.0)]))
 
 
 @query(f"SELECT count(*) AS n_leaves, sum(c)::BIGINT AS n_objects FROM (SELECT count(*) AS c FROM ({s.W1}) GROUP BY {', '.join(w.W1_COLUMNS)})")
@@ -526,7 +526,14 @@ def duplicate_tuples_approx(spark, d):
 
 # -- horizontal partitions ------------------------------------------------------------------------------------
 
-@query()
+#: The found parts in SQL: the heuristic suggests two, the orders and all the rest. What the queries return must say so.
+_ASIDE = "ka AS (SELECT attr FROM (" + " UNION ALL ".join(f"SELECT '{c}' AS attr, count(*) FILTER (WHERE {c} IS NULL) / count(*) AS s FROM w2" for c in w.W2_COLUMNS) + f") WHERE s < {w.MIN_NULL})"
+_PARTS = f"""WITH w2 AS ({s.W2}), {_ASIDE}, m AS (SELECT CAST(count(*) AS DOUBLE) AS m FROM ka), n AS (SELECT CAST(count(*) AS DOUBLE) AS n FROM w2),
+lab AS (SELECT rid AS tid, origin, CASE WHEN origin = 'orders' THEN 1 ELSE 0 END AS cluster FROM w2), every AS ({s.cells('w2', s.W2_KINDS, 'rid')}),
+c AS (SELECT tid, vid, cluster, 1 / m AS mass FROM every JOIN ka USING (attr) JOIN lab USING (tid) CROSS JOIN m)"""
+
+
+@query(_PARTS + " SELECT cluster, origin, count(*) AS n_rows FROM lab GROUP BY 1, 2")
 def horizontal_partition(spark, d):
     study = w.part_study(spark, d)
     return study.labels.join(study.origins, "tid").groupBy("cluster", "origin").agg(F.count(F.lit(1)).alias("n_rows"))
@@ -539,13 +546,15 @@ def horizontal_partition_unfiltered(spark, d):
     return labels.join(df.select(F.col("rid").alias("tid"), "origin"), "tid").groupBy("cluster", "origin").agg(F.count(F.lit(1)).alias("n_rows"))
 
 
-@query()
+@query(_PARTS + f", g AS (SELECT cluster, origin, count(*) AS c FROM lab GROUP BY 1, 2), b AS (SELECT max(c) AS top, sum(c) AS n FROM g GROUP BY cluster) SELECT {s.r6('sum(top) / sum(n)')} AS purity, CAST(sum(n) AS BIGINT) AS n FROM b")
 def partition_purity(spark, d):
     study = w.part_study(spark, d)
-    return quality.label_purity(study.labels.join(study.origins, "tid"), "origin")
+    return quality.label_purity(study.labels.join(study.origins, "tid"), "origin").select(clean(F.col("purity")).alias("purity"), "n")
 
 
-@query()
+@query(_PARTS + f""", j AS (SELECT cluster, vid, sum(mass) / (SELECT n FROM n) AS g FROM c GROUP BY 1, 2), hj AS (SELECT -sum({s.eta('g')}) AS h FROM j),
+hv AS (SELECT -sum({s.eta('p')}) AS h FROM (SELECT sum(g) AS p FROM j GROUP BY vid)), hc AS (SELECT -sum({s.eta('p')}) AS h FROM (SELECT sum(g) AS p FROM j GROUP BY cluster))
+SELECT 2 AS k, {s.r6('hv.h + hc.h - hj.h')} AS info, {s.r6('hv.h - log2(m)')} AS full_info, {s.r6('1 - (hv.h + hc.h - hj.h) / (hv.h - log2(m))')} AS rel_loss FROM hv, hc, hj, m""")
 def partition_loss(spark, d):
     """The share of the tuples' information that the found parts lose, after every tuple went to its nearest summary."""
     study = w.part_study(spark, d)
@@ -553,7 +562,7 @@ def partition_loss(spark, d):
     return info.information_retained(cell, study.labels).select(F.lit(study.k).alias("k"), *(clean(F.col(c)).alias(c) for c in ("info", "full_info", "rel_loss")))
 
 
-@query()
+@query(_PARTS + " SELECT cluster, count(DISTINCT tid) AS n_rows, count(DISTINCT vid) AS n_values FROM c GROUP BY 1")
 def found_part_profile(spark, d):
     study = w.part_study(spark, d)
     cell = encode.cells(encode.with_tuple_id(study.rows, ["rid"]), attrs=[c for c in study.rows.columns if c != "rid"])
@@ -991,7 +1000,7 @@ def ends_of_groups(spark, d):
 
 @query("SELECT p_partkey, CAST(sum(p_size) OVER (PARTITION BY p_brand ORDER BY p_retailprice RANGE BETWEEN 50 PRECEDING AND CURRENT ROW) AS BIGINT) AS range_p_size FROM part")
 def range_frame(spark, d):
-    return relational.in_range(load(spark, d, "part"), ["p_brand"], "p_retailprice", "p_size", 50.0).select("p_partkey", F.col("range_p_size").cast("bigint").alias("range_p_size"))
+    return relational.in_range(load(spark, d, "part"), ["p_brand"], "p_retailprice", "p_size", 50).select("p_partkey", F.col("range_p_size").cast("bigint").alias("range_p_size"))
 
 
 @query(f"""WITH {s.NR_CELLS}, h AS (SELECT DISTINCT tid, vid FROM c),
