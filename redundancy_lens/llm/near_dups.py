@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from redundancy_lens.llm import words
-from redundancy_lens.llm.shared import free_name, materialise
+from redundancy_lens.llm.shared import free_name, lighten, materialise
 from redundancy_lens.shipping import ship
 
 SHINGLE, LEAST_PERCENT = 5, 75
@@ -100,6 +100,7 @@ FEATURES = "id {kind}, tie long, n long, digest binary, sig array<int>, cmp bina
 
 
 def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    lighten()
     for batch in batches:
         at = 0
         for sets in shingle_sets(batch.column(2)):

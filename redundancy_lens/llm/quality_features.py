@@ -8,6 +8,7 @@ import numpy as np
 import pyarrow as pa
 
 from redundancy_lens.llm import words
+from redundancy_lens.llm.shared import lighten
 
 SYMBOL = np.zeros(256, dtype=bool)
 SYMBOL[[ord(c) for c in "#*$%&|<>"]] = True
@@ -54,6 +55,7 @@ def count_column(texts: pa.Array) -> list[pa.Array]:
 
 def with_counts(batches: Iterator[pa.RecordBatch], text_at: int, keep_text: bool = False) -> Iterator[pa.RecordBatch]:
     """The columns before ``text_at``, the text column where it is kept, then its counts."""
+    lighten()
     held = text_at + keep_text
     for batch in batches:
         yield pa.RecordBatch.from_arrays([*batch.columns[:held], *count_column(batch.column(text_at))], names=[*batch.schema.names[:held], *COUNTS])

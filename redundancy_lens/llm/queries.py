@@ -17,7 +17,7 @@ PACK_VOCABULARY = "word_bpe_49k.json"
 END_ID = 2
 
 #: Pieces remembered in a generation where packing has the workers to itself; in the pipeline it shares them with other stages.
-PACK_MEMO, SHARED_MEMO = 600_000, 250_000
+PACK_MEMO, SHARED_MEMO = 600_000, 150_000
 
 
 def vocabulary(name: str) -> str:

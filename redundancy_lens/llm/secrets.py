@@ -27,6 +27,7 @@ from collections.abc import Iterator
 
 import zstandard
 
+from redundancy_lens.llm.shared import lighten
 from redundancy_lens.llm.spans import masked, scan_documents
 from redundancy_lens.shipping import ship
 
@@ -338,6 +339,7 @@ def redact(docs, text_col: str = "text", mask: str = "[SECRET]"):
     place = docs.columns.index(text_col)
 
     def run(batches):
+        lighten()
         for batch in batches:
             texts = [None if t is None else masked(t, scan(t)[1], mask) for t in batch.column(place).to_pylist()]
             columns = batch.columns

@@ -23,6 +23,22 @@ def shared_root(spark: SparkSession) -> str:
     return (spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints").rstrip("/")
 
 
+def lighten() -> None:
+    """Give back what other operators remember in this worker process, and memory that is free but still held."""
+    import ctypes
+    import sys
+
+    import pyarrow as pa
+
+    for name in ("piece_ids", "byte_bpe"):
+        for coder in getattr(sys.modules.get(f"redundancy_lens.llm.{name}"), "_LOADED", {}).values():
+            coder.new, coder.old = {}, {}
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 #: Folders named so far, in order.
 MADE: list[str] = []
 
