@@ -122,7 +122,7 @@ def token_cells(df: DataFrame, key: str, text: str) -> DataFrame:
     """Set-valued objects: the distinct tokens of a text, each with equal mass."""
     tokens = F.array_distinct(F.filter(F.split(F.coalesce(F.col(text), F.lit("")), r"\s+"), lambda x: x != ""))
     rows = df.select(F.col(key).cast("string").alias("tid"), tokens.alias("_t")).where(F.size("_t") > 0)
-    return rows.select("tid", F.lit(1).cast("bigint").alias("weight"), F.lit(text).alias("attr"), F.explode("_t").alias("vid"), (F.lit(1.0) / F.size("_t")).alias("mass"))
+    return rows.select("tid", F.lit(1).cast("bigint").alias("weight"), F.lit(text).alias("attr"), F.explode("_t").alias("vid"), (F.lit(1.0) / F.size("_t")).alias("mass"), F.lit(True).alias("once", metadata={"always": True}))
 
 
 def tuple_rows(cell: DataFrame) -> DataFrame:

@@ -651,6 +651,25 @@ def token_duplicates(spark, d):
     return keyed.groupBy("token_md5", "n_tokens").agg(F.count(F.lit(1)).alias("n_docs"), F.min("doc_id").alias("first_doc")).where("n_docs > 1")
 
 
+_TOKENS = """c AS (SELECT tid, 'text' AS attr, unnest(list_distinct(list_filter(regexp_split_to_array(coalesce(text, ''), '[ \t\n\x0B\f\r]+'), lambda x: x <> ''))) AS vid FROM (SELECT CAST(item_id AS VARCHAR) AS tid, text FROM benchmark))"""
+
+
+@query(f"WITH {_TOKENS}, {s.VALUE_GROUPS} SELECT * FROM vg")
+def benchmark_token_groups(spark, d):
+    """Words of the benchmark's passages that stand in exactly the same passages."""
+    return _shown_groups(values.exact_value_groups(encode.token_cells(load(spark, d, "benchmark"), "item_id", "text")))
+
+
+_TURNS = {"role": "s", "turn": "s", "text": "s"}
+
+
+@query(f"WITH c AS ({s.cells('conversations', _TURNS, 'CAST(conv_id AS VARCHAR)')}), {s.VALUE_GROUPS} SELECT * FROM vg WHERE n_members > 1")
+def conversation_value_groups(spark, d):
+    """Roles, turns and texts that stand in exactly the same conversations; a conversation is a tuple with many values in an attribute."""
+    cell = encode.cells(encode.with_tuple_id(load(spark, d, "conversations"), ["conv_id"]), attrs=list(_TURNS))
+    return _shown_groups(values.exact_value_groups(cell.withColumn("once", F.lit(True)).groupBy("tid", "attr", "vid").agg(F.sum("weight").alias("weight"), F.lit(True).alias("once")))).where("n_members > 1")
+
+
 # -- attributes -----------------------------------------------------------------------------------------------
 
 @query()
@@ -943,9 +962,8 @@ def decompose_lossless_check(spark, d):
 def design_iterated(spark, d):
     df = w.joined_relation(spark, d)
     result = w.analyse(df, w.W1_KEY, attrs=w.W1_COLUMNS)
-    parts, rest = decompose.design(df.columns, [fd for fd, _ in result["ranked"]])
-    names = [",".join(p) for _, p in parts] + [",".join(rest)]
-    counted = [df.select(*p.split(",")).distinct().agg(F.count(F.lit(1)).alias("n_rows")).select(F.lit(i).alias("part"), F.lit(p).alias("attrs"), "n_rows") for i, p in enumerate(names)]
+    frames = decompose.apply_design(df, [fd for fd, _ in result["ranked"]])
+    counted = [f.agg(F.count(F.lit(1)).alias("n_rows")).select(F.lit(i).alias("part"), F.lit(",".join(f.columns)).alias("attrs"), "n_rows") for i, f in enumerate(frames)]
     return union_rows(counted)
 
 

@@ -179,10 +179,6 @@ def value_errors_truth(truth: DataFrame, rows: DataFrame, attrs: Sequence[str])
     return new.join(old, ["source_tid", "attr"]).select("new_vid", "old_vid")
 
 
-def values_of(df: DataFrame, key: Sequence[str], scope: str = "qualified") -> DataFrame:
-    return values.exact_value_groups(encode.cells(encode.with_tuple_id(df, key), scope=scope, attrs=list(df.columns)))
-
-
 def run_stats(cell: DataFrame, phi: float = 0.0, parts: int = 8) -> DataFrame:
     """One row (objects, leaves, passes, pairs_all, pairs_shared, seconds): the cost of summarising a relation.
 

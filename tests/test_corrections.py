@@ -263,3 +263,18 @@ def test_near_pairs_with_a_value_all_tuples_share(spark):
 def test_rendering_shows_every_merge():
     seq = agg.agglomerate({"a": {"x": 0.25}, "b": {"x": 0.25}, "c": {"y": 0.5}})
     assert seq.render().splitlines() == [f"[{seq.max_loss:.4f}] 3", "  [0.0000] 2", "    a", "    b", "  c"]
+
+
+def test_pruned_values_never_take_part_in_a_loss(spark):
+    cell = encode.cells(spark.createDataFrame([(1, "a", "p"), (2, "a", "q"), (3, "b", "q")], "k int, x string, y string"), key=["k"], attrs=["x", "y"])
+    losses = lambda c: {(r["i"], r["j"]): r["s"] for r in c.alias("a").join(c.alias("b"), "vid").where("a.tid < b.tid").groupBy(F.col("a.tid").alias("i"), F.col("b.tid").alias("j")).agg(F.sum(F.col("a.mass") * F.col("b.mass")).alias("s")).collect()}
+    pruned = encode.prune_unique(cell)
+    assert losses(cell) == losses(pruned) and {r["vid"] for r in pruned.collect()} == {"x\x1fa", "y\x1fq"}
+
+
+def test_found_parts_are_studied_whole(spark):
+    """The partition by the suggested k covers every row; each part's dependencies hold in it."""
+    study = w.part_study(spark, TINY)
+    total = sum(tables.load(spark, TINY, t).count() for t in ("orders", "events", "documents", "conversations"))
+    assert study.labels.count() == study.parted.count() == total and study.labels.select("cluster").distinct().count() == study.k
+    assert set(study.aside).isdisjoint(study.parted.columns)
