@@ -661,3 +661,36 @@ def test_near_duplicates_of_a_loose_family(spark, small, levels, tile_node, tile
     got = {x["id"]: (x["n_shingles"], x["component"], x["kept"]) for x in near_dups.near_duplicates(df, small_node=small, levels=levels, tile_node=tile_node).collect()}
     want = brute_components(rows)
     assert got == want and 5 < sum(v[2] for v in want.values()) < 120
+
+
+def test_pipeline_of_an_empty_table_and_of_odd_rows(spark):
+    import corpus_pipeline
+
+    text = "a clean document with plain words that nobody has seen before number "
+    rows = [(i, text + " ".join(f"w{i}x{j}" for j in range(40)), "en", "s", 0, i) for i in range(6)] + [(None, None, None, None, None, None), (7, "", "en", None, 0, 1), (7, "", "en", None, 0, 1)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, _pos int")
+    for docs in (df, df.limit(0)):
+        for _, stage in corpus_pipeline.STAGES[:-1]:
+            docs = stage(spark, docs, "")
+            assert docs.columns == df.columns
+        assert corpus_pipeline.STAGES[-1][1](spark, docs, "").select("doc_id").distinct().count() == docs.count()
+
+
+def test_clashing_names_in_scans_and_packing(spark):
+    rows = [(1, "mail jo@x.org password=hunter2hunter2", 5, "a", 1), (2, None, 6, None, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, id long, base string, spans int")
+    assert sorted(r["n_email"] for r in pii.scan_personal(df).collect()) == [0, 1] and sorted(r["n_assign"] for r in secrets.scan_secrets(df).collect()) == [0, 1]
+    assert secrets.redact(df).columns == df.columns
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    clash = df.withColumnRenamed("base", "length").withColumnRenamed("spans", "offset")
+    assert {r["id"] for r in packing.pack_documents(clash, path, 2).collect()} == {1, 2}
+    lang = df.withColumn("lang", F.lit("en")).withColumn("source", F.lit(None).cast("string"))
+    assert {r["id"] for r in quality.judge_documents(lang).collect()} == {1, 2}
+
+
+def test_near_duplicates_with_ties(spark):
+    """Rows of one id with different texts, equal texts under several ids, ids in any order."""
+    t = [" ".join(f"w{i}" for i in range(k, k + 40)) for k in (0, 500, 1000)]
+    rows = [(5, t[0]), (5, t[1]), (3, t[0]), (9, t[1]), (9, t[1]), (1, t[2])]
+    got = sorted((r["id"], r["component"], r["kept"]) for r in near_dups.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == [(1, 1, True), (3, 3, True), (5, 3, False), (5, 5, True), (9, 5, False), (9, 5, False)]
