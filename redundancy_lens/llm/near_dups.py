@@ -46,6 +46,9 @@ WIDTH, LEAST_AGREEING = 256, 157
 #: How many of the first ``POSITIONS`` must agree before the others are looked at: six deviations below that mean.
 FIRST_AGREEING = 27
 
+#: Rows of two keys in a file of a round of contraction.
+FILE_ROWS = 100_000
+
 #: Members and shingles of one side of a tile.
 TILE, TILE_SHINGLES = 2048, 1 << 18
 
@@ -282,18 +285,19 @@ def components(edges: DataFrame) -> DataFrame | None:
     a round leaves a constant share of the vertices and the number of rounds grows with the logarithm.
     """
     moves = []
-    while not edges.isEmpty():
+    while n := edges.count():  # rows only get fewer, so few files hold a round's tables
+        parts = -(-n // FILE_ROWS)
         both = edges.union(edges.select("b", "a"))
-        move = materialise(both.groupBy("a").agg(F.least("a", F.min("b")).alias("to")), "near-move")
+        move = materialise(both.groupBy("a").agg(F.least("a", F.min("b")).alias("to")).coalesce(2 * parts), "near-move")
         moves.append(move)
         left, right = move.select("a", F.col("to").alias("x")), move.select(F.col("a").alias("b"), F.col("to").alias("y"))
-        edges = materialise(edges.join(left, "a").join(right, "b").where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "near-edges")
+        edges = materialise(edges.join(left, "a").join(right, "b").where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct().coalesce(parts), "near-edges")
     if not moves:
         return None
-    label = moves[0].select(F.col("a").alias("k"), F.col("to").alias("label"))
+    label, parts = moves[0].select(F.col("a").alias("k"), F.col("to").alias("label")), -(-moves[0].count() // FILE_ROWS)
     for move in moves[1:]:
         label = label.join(move.select(F.col("a").alias("label"), "to"), "label", "left").select("k", F.coalesce("to", "label").alias("label"))
-    return materialise(label, "near-labels")
+    return materialise(label.coalesce(parts), "near-labels")
 
 
 def _forest(pairs: DataFrame) -> DataFrame:
