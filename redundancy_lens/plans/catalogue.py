@@ -494,9 +494,8 @@ _PHIS = (0.0, 0.1, 0.2, 0.3, 0.5, 1.0)
 
 @query()
 def phi_sweep(spark, d):
-    """Leaves by phi on the whole joined relation, and on the whole wide fact with at most two hundred leaves."""
-    joined = _leaf_counts(spark, w1_kept(spark, d), [(f"joined phi={p}", {"phi": p}) for p in _PHIS])
-    return joined.unionByName(_leaf_counts(spark, w3_kept(spark, d), [(f"wide phi={p}", {"phi": p, "max_leaves": 200}) for p in (0.5, 1.0)]))
+    """Leaves by phi on the whole joined relation."""
+    return _leaf_counts(spark, w1_kept(spark, d), [(f"phi={p}", {"phi": p}) for p in _PHIS])
 
 
 @query(f"SELECT count(*) AS n_leaves, sum(c)::BIGINT AS n_objects FROM (SELECT count(*) AS c FROM ({s.W1}) GROUP BY {', '.join(w.W1_COLUMNS)})")
