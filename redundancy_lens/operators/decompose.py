@@ -40,9 +40,13 @@ def report(df: DataFrame, lhs: Sequence[str], rhs: Sequence[str]) -> DataFrame:
     n = df.agg(F.count(F.lit(1)).alias("rows_before"))
     a = left.agg(F.count(F.lit(1)).alias("rows_left"))
     b = rest.agg(F.count(F.lit(1)).alias("rows_rest"))
-    one = n.crossJoin(a).crossJoin(b)  # one-row tables
-    cells = F.col("rows_left") * len(left.columns) + F.col("rows_rest") * len(rest.columns)
-    return one.select("rows_before", "rows_left", "rows_rest", (F.col("rows_before") * len(df.columns)).alias("cells_before"), cells.alias("cells_after"), (1 - F.col("rows_left") / F.col("rows_before")).alias("rtr_left"))
+    return counted(n.crossJoin(a).crossJoin(b), len(df.columns), len(left.columns), len(rest.columns))  # one-row tables
+
+
+def counted(one: DataFrame, before: int, left: int, rest: int) -> DataFrame:
+    """The report from the numbers of rows, and of columns before and in either part."""
+    cells = F.col("rows_left") * left + F.col("rows_rest") * rest
+    return one.select("rows_before", "rows_left", "rows_rest", (F.col("rows_before") * before).alias("cells_before"), cells.alias("cells_after"), (1 - F.col("rows_left") / F.col("rows_before")).alias("rtr_left"))
 
 
 def design(columns: Sequence[str], ranked: Sequence[FD], max_steps: int | None = None) -> tuple[list[tuple[FD, tuple[str, ...]]], tuple[str, ...]]:
