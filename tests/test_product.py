@@ -71,3 +71,13 @@ def test_joined_groups_make_no_joined_rows(spark, monkeypatch):
     assert product.tuple_information(sides).first()["n"] > 0 and product.information_retained(sides, "n_regionkey").first()["info"] > 0
     assert product.check_matrices(sides).first()["least_by_attr"] > 0
     assert product.report(sides, ["n_nationkey"], ["n_name"]).first()["rows_left"] > 0 and product.lossless(sides, ["n_nationkey"], ["n_name"]).first()["missing"] == 0
+
+
+def test_ranked_dependencies_read_the_joined_relation(spark, monkeypatch):
+    """Ranks come from the merges of the given tables: losses of a folder's own sequence and nothing else."""
+    from redundancy_lens.plans import catalogue
+
+    seq, seen = w.w1_sequence(spark, TINY), []
+    monkeypatch.setattr(w, "w1_sequence", lambda spark, d: seen.append(d) or seq)
+    ranks = {round(r["rank"], 6) for r in catalogue.QUERIES["rank_dependencies_greatest_psi100"](spark, TINY).collect()}
+    assert seen == [TINY] and ranks and ranks <= {round(m.loss, 6) for m in seq.merges}
