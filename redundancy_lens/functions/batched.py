@@ -50,11 +50,11 @@ def merge_losses(p: Column, x: Column, q: Column, y: Column) -> Column:
 
 def mine_parts(df: DataFrame, part: str, attrs: Sequence[str], max_rows: int = PART_ROWS) -> DataFrame:
     """(part, lhs, rhs): the minimal dependencies of every part, one call a part. Refused where a part has more distinct rows than ``max_rows``."""
-    from redundancy_lens.operators.dependencies import _named, _shown, minimal_hits
+    from redundancy_lens.operators.dependencies import _named, minimal_hits, shown
 
     ship(df.sparkSession)
     attrs = sorted(attrs)
-    rows = df.select(F.col(part).cast("string").alias("part"), *(_shown(df, a).alias(f"c{i}") for i, a in enumerate(attrs))).distinct()
+    rows = df.select(F.col(part).cast("string").alias("part"), *(shown(df, a).alias(f"c{i}") for i, a in enumerate(attrs))).distinct()
     largest = rows.groupBy("part").count().agg(F.max("count")).first()[0] or 0
     if largest > max_rows:
         raise ValueError(f"a part has more than {max_rows} distinct rows")

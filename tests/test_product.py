@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from redundancy_lens.functions import info
-from redundancy_lens.operators import decompose, encode, matrices, product, values
+from redundancy_lens.operators import decompose, dependencies, encode, matrices, product, values
 from redundancy_lens.plans import workloads as w
 
 TINY = "/root/testdata/sf0.001"
@@ -81,3 +81,34 @@ def test_ranked_dependencies_read_the_joined_relation(spark, monkeypatch):
     monkeypatch.setattr(w, "w1_sequence", lambda spark, d: seen.append(d) or seq)
     ranks = {round(r["rank"], 6) for r in catalogue.QUERIES["rank_dependencies_greatest_psi100"](spark, TINY).collect()}
     assert seen == [TINY] and ranks and ranks <= {round(m.loss, 6) for m in seq.merges}
+
+
+@pytest.mark.parametrize("seed", [2, 3, 5, 7])
+def test_dependencies_of_the_sides_are_those_of_the_join(spark, seed, monkeypatch):
+    p = sides(spark, seed)
+    expected = dependencies.mine_by_refutation(p.rows(), p.columns)
+    monkeypatch.setattr(product.Product, "rows", lambda self: pytest.fail("joined rows"))
+    assert product.mine(p) == expected
+
+
+def test_dependencies_across_join_keys(spark):
+    """A left side of columns of both relations, neither of which names the join key."""
+    left = spark.createDataFrame([(1, "x", "0", 0), (2, "x", "1", 1), (3, "y", "0", 0), (4, "y", "2", 2)], "a int, b string, c string, k int")
+    right = spark.createDataFrame([(1, "u", 0), (2, "u", 1), (3, "w", 2), (4, "v", 0)], "p int, q string, j int")
+    p = product.Product(left, right, ("k", "j"), (["a"], ["p"]))
+    found = product.mine(p)
+    assert found == dependencies.mine_by_refutation(p.rows(), p.columns) and (("b", "q"), ("c",)) not in found
+
+
+def test_dependencies_beyond_what_a_task_holds_come_from_the_joined_rows(spark, monkeypatch):
+    p = sides(spark, 2)
+    expected = product.mine(p)
+    monkeypatch.setattr(product, "MINED_ROWS", 1)
+    assert product.mine(p) == expected
+
+
+def test_the_design_makes_no_joined_rows(spark, monkeypatch):
+    from redundancy_lens.plans import catalogue
+
+    monkeypatch.setattr(product.Product, "rows", lambda self: pytest.fail("joined rows"))
+    assert catalogue.QUERIES["design_iterated"](spark, TINY).count() > 1
