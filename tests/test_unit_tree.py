@@ -77,3 +77,14 @@ def test_the_sweep_makes_no_cells_of_the_joined_rows(spark, monkeypatch):
     n = w.joined_relation(spark, TINY).count()
     found = catalogue.QUERIES["branching_sweep"](spark, TINY).collect()
     assert [r["setting"] for r in found] == ["B=2", "B=4", "B=8", "B=16"] and all(r["n_objects"] == n and 0 < r["n_leaves"] <= n for r in found)
+
+
+def test_trees_of_one_pass_are_those_of_a_pass_each(spark):
+    pdf = objects(300, 4)
+    rows = spark.createDataFrame([(f"{i}", p, m, list(c), j.tolist()) for i, (p, m, c, j) in enumerate(pdf.itertuples(index=False))], "obj string, p double, members long, coords array<string>, joint array<double>")
+    found = leaves.build_trees(rows, 3.0, 300.0, 0.6, (2, 4)).collect()
+    assert {r["setting"] for r in found} == {0, 1}
+    for k, b in enumerate((2, 4)):
+        one = leaves.build_leaves(rows, 3.0, 300.0, 0.6, branching=b, index="tree").collect()
+        own = [r for r in found if r["setting"] == k]
+        assert sum(r["members"] for r in own) == 300 and sorted((r["members"], sorted(r["coords"])) for r in own) == sorted((r["members"], sorted(r["coords"])) for r in one)
